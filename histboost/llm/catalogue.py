@@ -8,9 +8,11 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .code_search import code_search
+from .kn_quality import quality_scores
 from .near_vectors import near_vectors
 from .quote_threads import reply_ordered
 from .secret_scan import secret_spans
+from .slack_packing import packed_sequences
 from .source_mixing import mix_sources, word_tokens
 from .token_counts import token_counts
 from .url_rules import url_verdicts
@@ -65,12 +67,20 @@ def op6_secret_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_spans(table(spark, sf_dir, "documents"))
 
 
+def op7_slack_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packed_sequences(table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"))
+
+
 def op8_quote_threads(spark: SparkSession, sf_dir: str) -> DataFrame:
     return reply_ordered(table(spark, sf_dir, "conversations"))
 
 
+def op10_kn_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = (op1_near_vectors, op2_code_search, op3_source_mixing, op4_url_rules, op5_token_counts, op6_secret_spans, op8_quote_threads)
+    found = (op1_near_vectors, op2_code_search, op3_source_mixing, op4_url_rules, op5_token_counts, op6_secret_spans, op7_slack_packing, op8_quote_threads, op10_kn_quality)
     return {f.__name__: f for f in found}
 
 
@@ -99,7 +109,8 @@ def mixing_sql(epochs: int = 4, seed: int = 11) -> str:
 WITH d AS (
   SELECT doc_id, CASE WHEN n IS NULL THEN 'other' {domain} END AS domain, lang, source, n_tokens FROM (
     SELECT doc_id, coalesce(lang, '') AS lang, coalesce(source, '') AS source, try_cast(regexp_extract(source, '([0-9]+)$', 1) AS INTEGER) AS n,
-      len(regexp_extract_all(coalesce(text, ''), '[^ 	-]+'))::BIGINT AS n_tokens FROM documents)
+      len(regexp_extract_all(coalesce(text, ''), '[^ 	-
+]+'))::BIGINT AS n_tokens FROM documents)
 ), leaf AS (SELECT domain, lang, source, sum(n_tokens)::BIGINT AS tokens, (sum(n_tokens) * {epochs})::BIGINT AS capacity FROM d GROUP BY ALL),
 n1 AS (SELECT domain, sum(capacity)::BIGINT AS capacity, ({weight("domain")})::BIGINT AS weight, (SELECT sum(tokens)::BIGINT * 6 // 10 FROM leaf) AS budget FROM leaf GROUP BY domain),
 {level("l1", "n1", "", "domain")},
@@ -140,7 +151,8 @@ WITH RECURSIVE m AS (SELECT row_number() OVER () AS rid, conv_id, turn, role, co
 raw AS (SELECT rid, generate_subscripts(l, 1) AS i, unnest(l) AS x FROM (SELECT rid, string_split(translate(text, chr(1) || chr(2) || chr(13), '  '), chr(10)) AS l FROM m)),
 lines AS (
   SELECT rid, i, length(regexp_replace(regexp_extract(x, '^[ 	]*>[ 	>]*'), '[ 	]', '', 'g')) AS level,
-    trim(regexp_replace(regexp_replace(x, '^[ 	]*>[ 	>]*', ''), '[ 	-]+', ' ', 'g')) AS line FROM raw
+    trim(regexp_replace(regexp_replace(x, '^[ 	]*>[ 	>]*', ''), '[ 	-
+]+', ' ', 'g')) AS line FROM raw
 ), kept AS (SELECT * FROM lines WHERE NOT (level = 0 AND regexp_matches(line, '^On .+ wrote:[ 	]*$'))),
 flags AS (SELECT *, CASE WHEN line = '' THEN 0 WHEN level IS DISTINCT FROM lag(level) OVER w OR lag(line) OVER w = '' THEN 1 ELSE 0 END AS starts FROM kept WINDOW w AS (PARTITION BY rid ORDER BY i)),
 runs AS (SELECT *, sum(starts) OVER (PARTITION BY rid ORDER BY i) AS run FROM flags),
@@ -155,7 +167,9 @@ up AS (
   SELECT u.conv_id, u.turn, l.parent_turn, u.depth + 1 FROM up u JOIN links l ON l.conv_id = u.conv_id AND l.turn = u.root_turn
 ), threads AS (SELECT conv_id, turn, min(root_turn) AS root_turn, max(depth) AS depth FROM up GROUP BY ALL),
 bodies AS (
-  SELECT rid, regexp_replace(coalesce(string_agg(x, chr(10) ORDER BY i), ''), '^[ 	-]+|[ 	-]+$', '', 'g') AS body FROM (
+  SELECT rid, regexp_replace(coalesce(string_agg(x, chr(10) ORDER BY i), ''), '^[ 	-
+]+|[ 	-
+]+$', '', 'g') AS body FROM (
     SELECT rid, generate_subscripts(l, 1) AS i, unnest(l) AS x FROM (SELECT rid, string_split(translate(text, chr(13), ''), chr(10)) AS l FROM m))
   WHERE NOT regexp_matches(x, '^[ 	]*>') AND NOT regexp_matches(x, '^On .+ wrote:[ 	]*$') GROUP BY rid
 ), all_ AS (
