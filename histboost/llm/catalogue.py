@@ -12,6 +12,7 @@ from .kn_quality import quality_scores
 from .near_vectors import near_vectors
 from .quote_threads import reply_ordered
 from .secret_scan import secret_spans
+from .shingle_join import shingle_components
 from .slack_packing import packed_sequences
 from .source_mixing import mix_sources, word_tokens
 from .token_counts import token_counts
@@ -75,12 +76,16 @@ def op8_quote_threads(spark: SparkSession, sf_dir: str) -> DataFrame:
     return reply_ordered(table(spark, sf_dir, "conversations"))
 
 
+def op9_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shingle_components(table(spark, sf_dir, "documents"), width=4, percent=85)
+
+
 def op10_kn_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = (op1_near_vectors, op2_code_search, op3_source_mixing, op4_url_rules, op5_token_counts, op6_secret_spans, op7_slack_packing, op8_quote_threads, op10_kn_quality)
+    found = (op1_near_vectors, op2_code_search, op3_source_mixing, op4_url_rules, op5_token_counts, op6_secret_spans, op7_slack_packing, op8_quote_threads, op9_shingle_join, op10_kn_quality)
     return {f.__name__: f for f in found}
 
 
