@@ -9,10 +9,12 @@ tile a hashed bitmap per set bounds the overlap from above (common bits, plus wh
 hide); pairs that pass are settled by intersecting the sorted arrays.
 
 Only components are asked for, so a tile never lists its pairs.  Equal sets are one representative.
-Round one tests neighbours along each tile and joins what links.  Round two looks only at tiles whose
-members are still in different components, each set of members once, in chunk pairs of bounded size,
-and tests only pairs across components: bitmap first, survivors exactly.  Every link is then either
-tested or inside a component, so the components are exact.
+Round one tests each set against one other, the first set of a tile (of those, the one that it shares
+most tiles with), and joins what links.  Rounds two and three look only at tiles whose members are
+still in different components, each set of members once, in chunk pairs of bounded size, and only at
+pairs across components: bitmap first, survivors exactly.  Round two takes of each task's survivors a
+spanning forest; round three takes all that are left, which is what exact tests refused and what hid
+behind it.  Every link is then either tested or inside a component, so the components are exact.
 """
 
 from __future__ import annotations
@@ -21,18 +23,16 @@ import math
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
-import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ._support import column_of, materialise, texts_of
+from ._support import column_of, materialise, small, texts_of
 from .components import connected_components
 
 _A, _B, _C = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB))
-#: Bits of a bitmap, rows of a chunk in round two, spare slices against empty ones, ratio of a band's ends.
-BITS, CHUNK, SPARE, BAND = 1024, 2048, 3, 1.5
+#: Rows of a chunk in round two, spare slices against empty ones, ratio of a band's ends, least bits of a bitmap.
+CHUNK, SPARE, BAND, LEAST_BITS = 2048, 3, 1.5, 256
 
 
 def mixed(x: np.ndarray) -> np.ndarray:
@@ -42,29 +42,77 @@ def mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-class _WordHashes(dict):
-    def __missing__(self, word: bytes) -> int:
-        if len(self) > 2_000_000:
-            self.clear()
-        value = self[word] = xxhash.xxh3_64_intdigest(word)
-        return value
-
-
-_words = _WordHashes()
+_BYTE = mixed(np.arange(256, dtype=np.uint64) * _A + _B)
+_SPACE = np.zeros(256, bool)
+_SPACE[[32, 9, 10, 11, 12, 13]] = True
+_LOWER = np.arange(256, dtype=np.uint8)
+_LOWER[65:91] += 32
+
+
+def _powers(n: int) -> np.ndarray:
+    """_A ** 0 .. _A ** (n - 1), modulo 2 ** 64."""
+    out = np.full(n, _A, np.uint64)
+    out[0] = 1
+    return np.multiply.accumulate(out)
+
+
+_POWER = _powers(4096)
+
+
+def word_hashes(data: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """(64-bit hash, first byte) of every word: runs without ASCII white space, A-Z lower-cased.
+    A word's hash is a polynomial over scrambled bytes, and its length; all words of ``data`` at once."""
+    chars = np.frombuffer(data, np.uint8)
+    inside = ~_SPACE[chars]
+    edge = np.diff(inside, prepend=False, append=False)
+    at = np.nonzero(edge)[0]
+    starts, ends = at[::2], at[1::2]
+    if not len(starts):
+        return np.zeros(0, np.uint64), starts
+    size = ends - starts
+    where = np.nonzero(inside)[0]
+    within = where - np.repeat(starts, size)
+    power = _POWER if size.max() <= len(_POWER) else _powers(int(size.max()))
+    first = np.concatenate([[0], np.cumsum(size)[:-1]])
+    sums = np.add.reduceat(_BYTE[_LOWER[chars[where]]] * power[within], first)
+    return mixed(sums + size.astype(np.uint64) * _C), starts
+
+
+#: Bytes of text that are hashed at once.
+BLOCK = 1 << 19
+
+
+def shingle_sets(texts: list[str], width: int) -> Iterator[np.ndarray]:
+    """For each text the sorted distinct 64-bit hashes of its word shingles; of the whole sequence if that is
+    shorter; none without words.  Texts are hashed in blocks of about ``BLOCK`` bytes, a longer one by itself."""
+    raw = [t.encode("utf-8", "surrogatepass") for t in texts]
+    lo = 0
+    while lo < len(raw):
+        hi, size = lo + 1, len(raw[lo])
+        while hi < len(raw) and size + len(raw[hi]) < BLOCK:
+            size += len(raw[hi])
+            hi += 1
+        words, starts = word_hashes(b" ".join(raw[lo:hi]))
+        edges = np.concatenate([[0], np.cumsum([len(x) + 1 for x in raw[lo:hi]])])
+        cut = np.searchsorted(starts, edges)
+        full = np.full(max(0, len(words) - width + 1), np.uint64(width), np.uint64)
+        for k in range(width):
+            full = mixed(full * _A + words[k : k + len(full)])
+        for a, b in zip(cut[:-1], cut[1:]):
+            if b - a >= width:
+                yield np.unique(full[a : b - width + 1])
+            elif b > a:
+                one = np.full(1, np.uint64(b - a), np.uint64)
+                for k in range(a, b):
+                    one = mixed(one * _A + words[k : k + 1])
+                yield one
+            else:
+                yield np.zeros(0, np.uint64)
+        lo = hi
 
 
 def shingles(text: str, width: int) -> np.ndarray:
-    """Sorted distinct 64-bit hashes of the word shingles; of the whole sequence if it is shorter; none without words.
-    Words are runs without ASCII white space, A-Z lower-cased: just what bytes.lower and bytes.split do."""
-    words = text.encode("utf-8", "surrogatepass").lower().split()
-    if not words:
-        return np.zeros(0, np.uint64)
-    h = np.fromiter(map(_words.__getitem__, words), np.uint64, len(words))
-    k = min(width, len(h))
-    out = np.full(len(h) - k + 1, np.uint64(k), np.uint64)
-    for at in range(k):
-        out = mixed(out * _A + h[at : at + len(out)])
-    return np.unique(out)
+    return next(shingle_sets([text], width))
 
 
 def band_of(n: np.ndarray | int) -> np.ndarray:
@@ -106,9 +154,18 @@ def tile_keys(found: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def bitmap(found: np.ndarray) -> np.ndarray:
-    bits = np.zeros(BITS, np.uint8)
-    bits[(mixed(found + _C) % np.uint64(BITS)).astype(np.int64)] = 1
-    return np.packbits(bits)
+    """One bit per element at its hash, in four to eight times as many bits as elements (a power of two), as words."""
+    size = max(LEAST_BITS, 1 << (4 * len(found) - 1).bit_length())
+    bits = np.zeros(size, np.uint8)
+    bits[(mixed(found + _C) & np.uint64(size - 1)).astype(np.int64)] = 1
+    return np.packbits(bits, bitorder="little").view(np.uint64)
+
+
+def folded(bits: np.ndarray, words: int) -> np.ndarray:
+    """The bitmap of the same elements in fewer words (powers of two)."""
+    while len(bits) > words:
+        bits = bits[: len(bits) // 2] | bits[len(bits) // 2 :]
+    return bits
 
 
 def set_id(found: np.ndarray) -> int:
@@ -119,8 +176,8 @@ def set_id(found: np.ndarray) -> int:
 
 def _sets(width: int, id_col: str, text_col: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            found = [shingles(t, width) for t in texts_of(batch, text_col)]
+        for batch in small(batches):
+            found = list(shingle_sets(texts_of(batch, text_col), width))
             yield pa.RecordBatch.from_arrays(
                 [column_of(batch, id_col).cast(pa.int64()), pa.array([len(f) for f in found], pa.int64()), pa.array([set_id(f) if len(f) else None for f in found], pa.int64())], names=["doc_id", "n_shingles", "sid"]
             )
@@ -132,11 +189,10 @@ def _keys(width: int, percent: int, text_col: str):
     """One row (key, set) per tile of each set that a batch has not had before."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in small(batches):
             seen: set[int] = set()
             keys, heads = [], []
-            for text in texts_of(batch, text_col):
-                found = shingles(text, width)
+            for found in shingle_sets(texts_of(batch, text_col), width):
                 if len(found) and (name := set_id(found)) not in seen:
                     seen.add(name)
                     _, own = tile_keys(found, percent)
@@ -152,78 +208,200 @@ def _keys(width: int, percent: int, text_col: str):
 
 
 def _arrays(width: int, text_col: str):
-    """(sid, n, bits, shingles) of the texts that have the set they are asked for."""
+    """(sid, hub, n, bits, shingles) of the texts that have the set they are asked for."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            sids = column_of(batch, "sid").to_pylist()
-            found = [(s, f) for s, t in zip(sids, texts_of(batch, text_col)) if len(f := shingles(t, width)) and set_id(f) == s]
+        for batch in small(batches):
+            sids = zip(column_of(batch, "sid").to_pylist(), column_of(batch, "hub").to_pylist())
+            found = [(*s, f) for s, f in zip(sids, shingle_sets(texts_of(batch, text_col), width)) if len(f) and set_id(f) == s[0]]
             yield pa.RecordBatch.from_arrays(
-                [pa.array([s for s, _ in found], pa.int64()), pa.array([len(f) for _, f in found], pa.int64()), pa.array([bitmap(f).tobytes() for _, f in found], pa.binary()), pa.array([f.tobytes() for _, f in found], pa.binary())],
-                names=["sid", "n", "bits", "shingles"],
+                [pa.array([s for s, _, _ in found], pa.int64()), pa.array([h for _, h, _ in found], pa.int64()), pa.array([len(f) for *_, f in found], pa.int64()), pa.array([bitmap(f).tobytes() for *_, f in found], pa.binary()), pa.array([f.tobytes() for *_, f in found], pa.binary())],
+                names=["sid", "hub", "n", "bits", "shingles"],
             )
 
     return run
 
 
-_ONES = np.array([bin(x).count("1") for x in range(256)], np.uint8)
-
-
 def overlap_bound(n: np.ndarray, ones: np.ndarray, m: np.ndarray, others: np.ndarray, common: np.ndarray) -> np.ndarray:
     """Most common elements of sets with n and m elements, ``ones`` and ``others`` bits set, ``common`` of them shared.
-    An element of one set whose bit the other lacks is not common, and each such bit stands for one element at least."""
+    A bit that only one set has stands for an element at least that the other lacks."""
     return np.minimum(n - (ones - common), m - (others - common))
 
 
-def _settle(percent: int):
-    """Which of the pairs (a, b) link: bitmap bound, then sorted-array intersection."""
+def _likely(percent: int):
+    """Which of the pairs (a, b) the sizes and bitmaps allow."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            cols = [column_of(batch, c).to_pylist() for c in ("a", "b", "a_n", "b_n", "a_bits", "b_bits", "a_set", "b_set")]
             out = []
-            for a, b, n, m, x, y, s, t in zip(*cols):
-                u, v = np.frombuffer(x, np.uint8), np.frombuffer(y, np.uint8)
+            for a, b, n, m, x, y in zip(*(column_of(batch, c).to_pylist() for c in ("a", "b", "a_n", "b_n", "a_bits", "b_bits"))):
                 need = -(-(percent * (n + m)) // (100 + percent))
-                if min(n, m) < need or overlap_bound(n, _ONES[u].sum(dtype=int), m, _ONES[v].sum(dtype=int), _ONES[u & v].sum(dtype=int)) < need:
-                    continue
-                common = len(np.intersect1d(np.frombuffer(s, np.uint64), np.frombuffer(t, np.uint64), assume_unique=True))
-                if 100 * common >= percent * (n + m - common):
+                if min(n, m) >= need:
+                    u, v = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
+                    words = min(len(u), len(v))
+                    u, v = folded(u, words), folded(v, words)
+                    ones, others, common = (int(np.bitwise_count(z).sum()) for z in (u, v, u & v))
+                    if min(n - ones + common, m - others + common) >= need:
+                        out.append((a, b))
+            yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in out], pa.int64()) for k in (0, 1)], names=["a", "b"])
+
+    return run
+
+
+def _settle(percent: int):
+    """Which of the pairs (a, b) link, by intersection of the sorted arrays."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out = []
+            for a, b, s, t in zip(*(column_of(batch, c).to_pylist() for c in ("a", "b", "a_set", "b_set"))):
+                u, v = np.frombuffer(s, np.uint64), np.frombuffer(t, np.uint64)
+                common = len(np.intersect1d(u, v, assume_unique=True))
+                if 100 * common >= percent * (len(u) + len(v) - common):
                     out.append((a, b))
             yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in out], pa.int64()) for k in (0, 1)], names=["a", "b"])
 
     return run
 
 
-def _open_pairs(percent: int):
-    """Pairs across components of one chunk pair that the sizes and the bitmaps allow."""
+class _Forest:
+    """Which rows of a task are joined so far, by pairs that are likely to link."""
+
+    def __init__(self) -> None:
+        self.up: dict[int, int] = {}
+
+    def root(self, x: int) -> int:
+        while (y := self.up.get(x, x)) != x:
+            self.up[x] = x = self.up.get(y, y)
+        return x
+
+    def join(self, x: int, y: int) -> bool:
+        x, y = self.root(x), self.root(y)
+        self.up[max(x, y)] = min(x, y)
+        return x != y
+
+
+def _few_pairs(percent: int, rows: list[tuple], forest: _Forest | None, out: list[tuple[int, int]]) -> None:
+    """The pairs of a small task, one by one, on Python's integers.  Rows: (side, sid, comp, n, bits)."""
+    words = min(len(r[4]) for r in rows) // 8
+    rows = [(*r, int.from_bytes(r[4] if len(r[4]) == words * 8 else folded(np.frombuffer(r[4], np.uint64), words).tobytes(), "little")) for r in rows]
+    diagonal = all(r[0] == 0 for r in rows)
+    for k, (side, sid, comp, n, _, x) in enumerate(rows):
+        for other, sid2, comp2, m, _, y in rows[k + 1 :]:
+            need = -(-(percent * (n + m)) // (100 + percent))
+            if comp != comp2 and (diagonal or side != other) and min(n, m) >= need and (forest is None or forest.root(comp) != forest.root(comp2)):
+                common = (x & y).bit_count()
+                if min(n - x.bit_count() + common, m - y.bit_count() + common) >= need:
+                    out.append((min(sid, sid2), max(sid, sid2)))
+                    if forest is not None:
+                        forest.join(comp, comp2)
+
+
+def _many_pairs(percent: int, rows: list[tuple], forest: _Forest | None, out: list[tuple[int, int]]) -> None:
+    """The pairs of a task, a left row against all right rows at once."""
+    words = min(len(r[4]) for r in rows) // 8
+    diagonal = all(r[0] == 0 for r in rows)
+    left = [r for r in rows if r[0] == 0]
+    right = left if diagonal else [r for r in rows if r[0] == 1]
+    sides = []
+    for part in (left, right):
+        bits = np.array([folded(np.frombuffer(r[4], np.uint64), words) for r in part]).reshape(len(part), words)
+        sides.append((*(np.array([r[c] for r in part], np.int64) for c in (1, 2, 3)), bits, np.bitwise_count(bits).sum(axis=1, dtype=np.int64)))
+    (sid, comp, n, bits, ones), (sid2, comp2, m, bits2, others) = sides
+    now, now2 = comp.copy(), comp2.copy()  # components under the forest
+    for k in range(len(left)):
+        need = least_common(n[k], m, percent)
+        ok = (now2 != now[k]) & (np.minimum(n[k], m) >= need)
+        if diagonal:
+            ok[: k + 1] = False
+        at = np.nonzero(ok)[0]
+        if len(at):
+            common = np.bitwise_count(bits[k] & bits2[at]).sum(axis=1, dtype=np.int64)
+            at = at[overlap_bound(n[k], ones[k], m[at], others[at], common) >= need[at]]
+            if forest is not None and len(at):
+                at = at[np.unique(now2[at], return_index=True)[1]]  # one pair per component is enough
+                joined = np.append(now2[at], now[k])
+                for labels in (now, now2):
+                    labels[np.isin(labels, joined)] = joined.min()
+            out += zip(np.minimum(sid[k], sid2[at]).tolist(), np.maximum(sid[k], sid2[at]).tolist())
+
+
+def _open_pairs(percent: int, spanning: bool):
+    """Pairs across components that the sizes and the bitmaps allow; tasks (key, i, j) come one after the other.
+    ``spanning``: only as many as join what the allowed pairs of the task join."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        task, rows = None, []
+
+        def finish(out: list[tuple[int, int]]) -> None:
+            if len(rows) > 1:
+                (_few_pairs if len(rows) <= 12 else _many_pairs)(percent, rows, _Forest() if spanning else None, out)
+
+        def found(out: list[tuple[int, int]]) -> pa.RecordBatch:
+            out = list(set(out))
+            return pa.RecordBatch.from_arrays([pa.array([p[k] for p in out], pa.int64()) for k in (0, 1)], names=["a", "b"])
 
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        left, right = (pdf[pdf["side"] == s] for s in (0, 1))
-        right = left if bool(pdf["diagonal"].iloc[0]) else right
+        for batch in batches:
+            out: list[tuple[int, int]] = []
+            for key, i, j, *row in zip(*(column_of(batch, c).to_pylist() for c in ("key", "i", "j", "side", "sid", "comp", "n", "bits"))):
+                if (key, i, j) != task:
+                    finish(out)
+                    task, rows = (key, i, j), []
+                rows.append(tuple(row))
+            yield found(out)
         out = []
-        if len(left) and len(right):
-            bits = [np.unpackbits(np.frombuffer(b"".join(p["bits"]), np.uint8).reshape(len(p), -1), axis=1).astype(np.float32) for p in (left, right)]
-            n, m = left["n"].to_numpy(), right["n"].to_numpy()
-            comp, other = left["comp"].to_numpy(), right["comp"].to_numpy()
-            sid, sid2 = left["sid"].to_numpy(), right["sid"].to_numpy()
-            ones, others = bits[0].sum(axis=1), bits[1].sum(axis=1)
-            for lo in range(0, len(left), 256):
-                s = slice(lo, lo + 256)
-                common = bits[0][s] @ bits[1].T
-                need = least_common(n[s][:, None], m[None, :], percent)
-                bound = overlap_bound(n[s][:, None], ones[s][:, None], m[None, :], others[None, :], common)
-                i, j = np.nonzero((bound >= need) & (np.minimum(n[s][:, None], m[None, :]) >= need) & (comp[s][:, None] != other[None, :]))
-                out.append(pd.DataFrame({"a": np.minimum(sid[s][i], sid2[j]), "b": np.maximum(sid[s][i], sid2[j])}))
-        return pd.concat(out).drop_duplicates() if out else pd.DataFrame({"a": pd.Series(dtype="int64"), "b": pd.Series(dtype="int64")})
+        finish(out)
+        yield found(out)
 
     return run
 
 
+def _slim(sets: DataFrame, c: str) -> DataFrame:
+    return sets.select(F.col("sid").alias(c), F.col("n").alias(f"{c}_n"), F.col("bits").alias(f"{c}_bits"))
+
+
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    side = lambda c: sets.select(F.col("sid").alias(c), F.col("n").alias(f"{c}_n"), F.col("bits").alias(f"{c}_bits"), F.col("shingles").alias(f"{c}_set"))
-    full = pairs.join(side("a"), "a").join(side("b"), "b")
-    return materialise(full.select("a", "b", "a_n", "b_n", "a_bits", "b_bits", "a_set", "b_set").mapInArrow(_settle(percent), "a long, b long"), "shingle-links")
+    """The pairs that link.  Only arrays that some pair needs are moved."""
+    pairs = materialise(pairs, "likely-pairs")
+    ids = pairs.select(F.explode(F.array("a", "b")).alias("sid")).distinct()
+    needed = materialise(sets.select("sid", "shingles").join(ids, "sid", "left_semi"), "needed-arrays")
+    side = lambda c: needed.select(F.col("sid").alias(c), F.col("shingles").alias(f"{c}_set"))
+    return materialise(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "a_set", "b_set").mapInArrow(_settle(percent), "a long, b long"), "shingle-links")
+
+
+def _shared_tiles(df: DataFrame, width: int, percent: int, text_col: str) -> DataFrame:
+    """(key, sid) of the tiles with two sets or more; (key, hub) is the tile's first set."""
+    keys = df.select(text_col).mapInArrow(_keys(width, percent, text_col), "key long, sid long")
+    in_key = Window.partitionBy("key").orderBy("sid")
+    rows = keys.select("key", "sid", F.lag("sid").over(in_key).alias("before"), F.lead("sid").over(in_key).alias("after"), F.first("sid").over(in_key).alias("hub"))
+    # A set shows in a tile once: at its last row there; alone if it is both the first set and the last.
+    last = (F.col("after").isNull() & (F.col("hub") != F.col("sid"))) | (F.col("after").isNotNull() & (F.col("after") != F.col("sid")))
+    return materialise(rows.filter(last).select("key", "sid", "hub"), "tiles")
+
+
+def _set_arrays(df: DataFrame, tiles: DataFrame, named: DataFrame, width: int, id_col: str, text_col: str) -> DataFrame:
+    """The arrays of all sets in tiles, each with the hub that it shares most tiles with."""
+    shares = tiles.groupBy("sid", "hub").agg(F.count("*").alias("n"))
+    best = shares.groupBy("sid").agg(F.max(F.struct(F.when(F.col("hub") != F.col("sid"), F.col("n")).otherwise(0).alias("n"), "hub")).alias("best"))
+    wanted = best.join(named.filter("least_id is not null"), "sid").select("sid", F.col("best.hub").alias("hub"), F.col("least_id").alias("_id"))
+    texts = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("text")).join(wanted, "_id").select("sid", "hub", "text")
+    sets = materialise(texts.mapInArrow(_arrays(width, "text"), "sid long, hub long, n long, bits binary, shingles binary"), "shingle-arrays")
+    if sets.groupBy("sid").count().filter("count > 1").isEmpty():
+        return sets
+    return materialise(sets.dropDuplicates(["sid"]), "shingle-arrays")  # an id's rows repeat
+
+
+def _open_links(tiles: DataFrame, sets: DataFrame, comps: DataFrame, percent: int, spanning: bool) -> DataFrame:
+    """Links between sets that share a tile and are in different components so far."""
+    held = tiles.select("key", "sid").join(comps.select(F.col("node").alias("sid"), "label"), "sid", "left").withColumn("comp", F.coalesce("label", "sid")).drop("label")
+    mark = F.sum(F.xxhash64("sid").cast("decimal(38,0)"))
+    open_ = held.groupBy("key").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.count("*").alias("members"), mark.alias("mark")).filter("low <> high")
+    open_ = open_.groupBy("members", "mark").agg(F.min("key").alias("key")).withColumn("chunks", F.ceil(F.col("members") / CHUNK).cast("int"))
+    member = held.join(open_.select("key", "chunks"), "key").join(sets.select("sid", "n", "bits"), "sid").withColumn("own", F.pmod(F.xxhash64("sid"), F.col("chunks")).cast("int"))
+    tasks = F.expr("transform(sequence(0, chunks - 1), j -> if(j < own, named_struct('i', j, 'j', own, 'side', 1), named_struct('i', own, 'j', j, 'side', 0)))")
+    dealt = member.withColumn("t", F.explode(tasks)).select("key", "t.i", "t.j", "t.side", "sid", "comp", "n", "bits")
+    pairs = dealt.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j").mapInArrow(_open_pairs(percent, spanning), "a long, b long").distinct()
+    return _verified(pairs, sets, percent)
 
 
 def shingle_components(df: DataFrame, width: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -236,32 +414,15 @@ def shingle_components(df: DataFrame, width: int = 5, percent: int = 80, id_col:
     chance that any two share one stays below a thousandth.
     """
     docs = materialise(df.select(id_col, text_col).mapInArrow(_sets(width, id_col, text_col), "doc_id long, n_shingles long, sid long"), "shingle-sets")
-    keys = df.select(text_col).mapInArrow(_keys(width, percent, text_col), "key long, sid long")
-    in_key = Window.partitionBy("key").orderBy("sid")
-    rows = keys.withColumn("before", F.lag("sid").over(in_key)).withColumn("after", F.lead("sid").over(in_key))
-    shared = rows.filter((F.col("before").isNotNull() & (F.col("before") != F.col("sid"))) | (F.col("after").isNotNull() & (F.col("after") != F.col("sid"))))
-    tiles = materialise(shared.select("key", "sid", F.when(F.col("before") != F.col("sid"), F.col("before")).alias("before")), "tiles")
-
+    tiles = _shared_tiles(df, width, percent, text_col)
     named = materialise(docs.filter("sid is not null").groupBy("sid").agg(F.min("doc_id").alias("least_id")), "shingle-representatives")
-    wanted = tiles.select("sid").distinct().join(named.filter("least_id is not null"), "sid").select("sid", F.col("least_id").alias("_id"))
-    texts = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("text")).join(wanted, "_id").select("sid", "text")
-    sets = materialise(texts.mapInArrow(_arrays(width, "text"), "sid long, n long, bits binary, shingles binary").dropDuplicates(["sid"]), "shingle-arrays")
-
-    first = tiles.filter("before is not null").select(F.col("before").alias("a"), F.col("sid").alias("b")).distinct()
-    links = _verified(first, sets, percent)
+    sets = _set_arrays(df, tiles, named, width, id_col, text_col)
+    to_hub = sets.select(F.col("hub").alias("a"), F.col("sid").alias("b"), F.col("n").alias("b_n"), F.col("bits").alias("b_bits")).filter("a <> b").join(_slim(sets, "a"), "a")
+    links = _verified(to_hub.select("a", "b", "a_n", "b_n", "a_bits", "b_bits").mapInArrow(_likely(percent), "a long, b long"), sets, percent)
+    for spanning in (True, False):
+        links = links.unionByName(_open_links(tiles, sets, connected_components(links, "a", "b"), percent, spanning))
     comps = connected_components(links, "a", "b")
 
-    held = tiles.select("key", "sid").distinct().join(comps.select(F.col("node").alias("sid"), "label"), "sid", "left").withColumn("comp", F.coalesce("label", "sid")).drop("label")
-    mark = F.sum(F.xxhash64("sid").cast("decimal(38,0)"))
-    open_ = held.groupBy("key").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.count("*").alias("members"), mark.alias("mark")).filter("low <> high and members > 2")
-    open_ = open_.groupBy("members", "mark").agg(F.min("key").alias("key")).withColumn("chunks", F.ceil(F.col("members") / CHUNK).cast("int"))
-    member = held.join(open_.select("key", "chunks"), "key").join(sets.select("sid", "n", "bits"), "sid").withColumn("own", F.pmod(F.xxhash64("sid"), F.col("chunks")).cast("int"))
-    tasks = F.expr("transform(sequence(0, chunks - 1), j -> if(j < own, named_struct('i', j, 'j', own, 'side', 1), named_struct('i', own, 'j', j, 'side', 0)))")
-    dealt = member.withColumn("t", F.explode(tasks)).select("key", "t.i", "t.j", "t.side", (F.col("t.i") == F.col("t.j")).alias("diagonal"), "sid", "comp", "n", "bits")
-    second = dealt.groupBy("key", "i", "j").applyInPandas(_open_pairs(percent), "a long, b long").distinct()
-    more = _verified(second, sets, percent)
-    comps = connected_components(links.unionByName(more), "a", "b")
-
     full = named.join(comps.select(F.col("node").alias("sid"), "label"), "sid", "left").withColumn("label", F.coalesce("label", "sid"))
     least = full.groupBy("label").agg(F.min("least_id").alias("component_id"))
     by_set = full.join(least, "label").select("sid", "component_id")
