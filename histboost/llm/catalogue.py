@@ -182,7 +182,7 @@ bodies AS (
     (SELECT count(*) FROM passage p WHERE p.rid = m.rid AND p.level > 0) AS n_quotes, coalesce(l.n_linked, 0)::BIGINT AS n_linked, coalesce(b.body, '') AS body
   FROM m LEFT JOIN bodies b USING (rid) LEFT JOIN links l ON l.conv_id = m.conv_id AND l.turn = m.turn LEFT JOIN threads t ON t.conv_id = m.conv_id AND t.turn = m.turn
 )
-SELECT conv_id, turn, role, (row_number() OVER (PARTITION BY conv_id ORDER BY root_turn, turn, role, body) - 1)::BIGINT AS position, root_turn, parent_turn, depth, n_quotes, n_linked, body,
+SELECT conv_id, turn, role, (row_number() OVER (PARTITION BY conv_id ORDER BY root_turn NULLS FIRST, turn NULLS FIRST, role NULLS FIRST, body) - 1)::BIGINT AS position, root_turn, parent_turn, depth, n_quotes, n_linked, body,
   '<|' || coalesce(role, '') || '|>' || chr(10) || body || chr(10) || '<|end|>' AS formatted
 FROM all_
 """
