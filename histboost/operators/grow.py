@@ -77,12 +77,15 @@ def summaries_of(edges: np.ndarray | None, features: list[str], tree: Tree, stat
             names=["worker_id", "feature", "leaf", "rows", "h"],
         )
 
+    position = np.zeros(max(n_leaves) + 1, np.int64)
+    position[list(n_leaves)] = list(n_leaves.values())
+
     def micro(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[int, np.ndarray] = {}
         for frame in batches:
             x = matrix(frame, features, fill)
             r = state.response(frame, x)
-            leaf = np.vectorize(n_leaves.get, otypes=[np.int64])(tree.route(x)) if len(x) else np.zeros(0, np.int64)
+            leaf = position[tree.route(x)]
             workers = frame.column(frame.schema.names.index("worker_id")).to_numpy(zero_copy_only=False)
             for w in np.unique(workers):
                 mine = workers == w
@@ -158,13 +161,38 @@ def best_of_histogram(p: np.ndarray, m: np.ndarray, r: np.ndarray, candidates: i
 
 
 def _scored(bins: int, candidates: int, whole: dict[int, float]):
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        one = _merged(bins)(pdf).iloc[0]
-        p, m, r = (np.array([b[c] for b in one["h"]]) for c in "pmr")
-        scale = whole.get(int(one["leaf"]), one["rows"]) / one["rows"] if whole else 1.0
+    """Merges and scores (leaf, feature) by (leaf, feature), rows sorted by these and the worker: groups come one
+    after the other, so a task holds one histogram at a time."""
+    names = [c.split()[0] for c in BEST.split(", ")]
+
+    def finish(leaf: int, feature: int, rows: float, h: Histogram, out: list[tuple]) -> None:
+        p, m, r = (np.array(v) for v in (h.p, h.m, h.r))
+        scale = whole.get(leaf, rows) / rows if whole else 1.0
         best = best_of_histogram(p, m, r, candidates, scale) if len(p) > 1 else None
-        columns = ["leaf", "feature", "s", "gain", "m", "l", "m_all", "l_all"]
-        return pd.DataFrame([[one["leaf"], one["feature"], best[1], best[0], best[2], best[3], m.sum() * scale, r.sum() * scale]] if best else [], columns=columns)
+        if best:
+            out.append((leaf, feature, best[1], best[0], best[2], best[3], m.sum() * scale, r.sum() * scale))
+
+    def batch_of(out: list[tuple]) -> pa.RecordBatch:
+        kinds = [pa.int32(), pa.int32()] + [pa.float64()] * 6
+        return pa.RecordBatch.from_arrays([pa.array([row[k] for row in out], t) for k, t in enumerate(kinds)], names=names)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, h, rows = None, Histogram(bins), 0.0
+        for frame in batches:
+            out: list[tuple] = []
+            for leaf, feature, n, bars in zip(*(frame.column(frame.schema.names.index(c)).to_pylist() for c in ("leaf", "feature", "rows", "h"))):
+                if (leaf, feature) != key:
+                    if key:
+                        finish(*key, rows, h, out)
+                    key, h, rows = (leaf, feature), Histogram(bins), 0.0
+                rows += n
+                for b in bars:
+                    h.add(b["p"], b["m"], b["r"])
+            yield batch_of(out)
+        out = []
+        if key:
+            finish(*key, rows, h, out)
+        yield batch_of(out)
 
     return run
 
@@ -226,7 +254,8 @@ class HistogramGrower:
             rows = found.groupBy("leaf", "worker_id").agg(F.max("rows").alias("n")).groupBy("leaf").agg(F.sum("n").alias("n"))
             whole = {r["leaf"]: r["n"] for r in rows.collect()}  # one row a leaf
         merged = self.merged(found, self.workers or 64)
-        best = merged.groupBy("leaf", "feature").applyInPandas(_scored(self.bins, self.candidates or self.bins, whole), BEST)
+        dealt = merged.repartition("leaf", "feature").sortWithinPartitions("leaf", "feature", "worker_id")
+        best = dealt.mapInArrow(_scored(self.bins, self.candidates or self.bins, whole), BEST)
         return splits.best_per_leaf(best)
 
     def grow(self, df: DataFrame, state: State = State(), edges: np.ndarray | None = None, number: int = 0) -> Tree:
