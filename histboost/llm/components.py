@@ -21,7 +21,7 @@ def _fingerprint(edges: DataFrame) -> tuple[int, int]:
 def _large_star(edges: DataFrame) -> DataFrame:
     both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
     least = both.groupBy("u").agg(F.min("v").alias("w")).select("u", F.least("u", "w").alias("m"))
-    return both.filter("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
+    return both.filter("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v")
 
 
 def _small_star(edges: DataFrame) -> DataFrame:
@@ -31,6 +31,17 @@ def _small_star(edges: DataFrame) -> DataFrame:
     return linked.unionByName(least.withColumnRenamed("m", "v")).distinct()
 
 
+def rough_components(edges: DataFrame, left: str, right: str, steps: int = 2) -> DataFrame:
+    """(node, label) where equal labels mean one component, but not the other way round: the smallest label within
+    ``steps`` links of a node.  A few shuffles, for callers that only want to skip what is joined already."""
+    both = edges.select(F.col(left).alias("u"), F.col(right).alias("v")).unionByName(edges.select(F.col(right).alias("u"), F.col(left).alias("v")))
+    label = both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("node"), F.least("u", "m").alias("label"))
+    for _ in range(steps - 1):
+        near = both.join(label, both["v"] == label["node"]).groupBy("u").agg(F.min("label").alias("m"))
+        label = near.select(F.col("u").alias("node"), F.least("u", "m").alias("label"))
+    return label
+
+
 def connected_components(edges: DataFrame, left: str, right: str, max_rounds: int = 60) -> DataFrame:
     """(node, label) for every node with a link to another one; label = smallest node it reaches.
 

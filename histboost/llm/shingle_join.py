@@ -9,12 +9,16 @@ tile a hashed bitmap per set bounds the overlap from above (common bits, plus wh
 hide); pairs that pass are settled by intersecting the sorted arrays.
 
 Only components are asked for, so a tile never lists its pairs.  Equal sets are one representative.
-Round one tests each set against one other, the first set of a tile (of those, the one that it shares
-most tiles with), and joins what links.  Rounds two and three look only at tiles whose members are
-still in different components, each set of members once, in chunk pairs of bounded size, and only at
-pairs across components: bitmap first, survivors exactly.  Round two takes of each task's survivors a
-spanning forest; round three takes all that are left, which is what exact tests refused and what hid
-behind it.  Every link is then either tested or inside a component, so the components are exact.
+
+* A pair with d differences agrees in all but d slices.  Sets that share fewer tiles of a band than any partner
+  there would leave them are out at once: those that only have a passage in common.
+* Tiles of a few sets: their pairs are counted over all tiles; a pair that shares too few for its sizes is out.
+* Crowded tiles, each set of members once: first every member against one other (the first set of a tile; of
+  those, the one that it shares most tiles with), then a spanning forest of what the bitmaps allow between
+  members that are still in different components, then all that is left: what exact tests refused and what
+  hid behind it.  Tiles are cut into chunks of bounded size, and chunk pairs are the tasks.
+
+Every link is then either tested or inside a component, so the components are exact.
 """
 
 from __future__ import annotations
@@ -28,11 +32,11 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ._support import column_of, materialise, small, texts_of
-from .components import connected_components
+from .components import connected_components, rough_components
 
 _A, _B, _C = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB))
-#: Rows of a chunk in round two, spare slices against empty ones, ratio of a band's ends, least bits of a bitmap.
-CHUNK, SPARE, BAND, LEAST_BITS = 2048, 3, 1.5, 256
+#: Sets of a tile whose pairs are counted, rows of a chunk of a crowded tile, spare slices against empty ones, ratio of a band's ends, least bits of a bitmap.
+FEW, CHUNK, SPARE, BAND, LEAST_BITS = 8, 2048, 3, 1.5, 256
 
 
 def mixed(x: np.ndarray) -> np.ndarray:
@@ -148,7 +152,7 @@ def tile_keys(found: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
         if m - len(starts) > SPARE:  # so many empty slices that the shared one may be among them
             empty = np.setdiff1d(np.arange(m, dtype=np.uint64), slice_[starts])
             own = np.concatenate([own, mixed((empty + np.uint64(band << 32)) * _C + _B)])
-        keys.append(own)
+        keys.append(own & ~np.uint64(63) | np.uint64(band))  # a band's number in the last bits
         bands.append(np.full(len(own), band))
     return np.concatenate(bands), np.concatenate(keys)
 
@@ -208,15 +212,15 @@ def _keys(width: int, percent: int, text_col: str):
 
 
 def _arrays(width: int, text_col: str):
-    """(sid, hub, n, bits, shingles) of the texts that have the set they are asked for."""
+    """(sid, n, bits, shingles) of the texts that have the set they are asked for."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in small(batches):
-            sids = zip(column_of(batch, "sid").to_pylist(), column_of(batch, "hub").to_pylist())
-            found = [(*s, f) for s, f in zip(sids, shingle_sets(texts_of(batch, text_col), width)) if len(f) and set_id(f) == s[0]]
+            sids = column_of(batch, "sid").to_pylist()
+            found = [(s, f) for s, f in zip(sids, shingle_sets(texts_of(batch, text_col), width)) if len(f) and set_id(f) == s]
             yield pa.RecordBatch.from_arrays(
-                [pa.array([s for s, _, _ in found], pa.int64()), pa.array([h for _, h, _ in found], pa.int64()), pa.array([len(f) for *_, f in found], pa.int64()), pa.array([bitmap(f).tobytes() for *_, f in found], pa.binary()), pa.array([f.tobytes() for *_, f in found], pa.binary())],
-                names=["sid", "hub", "n", "bits", "shingles"],
+                [pa.array([s for s, _ in found], pa.int64()), pa.array([len(f) for _, f in found], pa.int64()), pa.array([bitmap(f).tobytes() for _, f in found], pa.binary()), pa.array([f.tobytes() for _, f in found], pa.binary())],
+                names=["sid", "n", "bits", "shingles"],
             )
 
     return run
@@ -370,34 +374,87 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 
 def _shared_tiles(df: DataFrame, width: int, percent: int, text_col: str) -> DataFrame:
-    """(key, sid) of the tiles with two sets or more; (key, hub) is the tile's first set."""
+    """(key, sid) of the tiles with two sets or more."""
     keys = df.select(text_col).mapInArrow(_keys(width, percent, text_col), "key long, sid long")
     in_key = Window.partitionBy("key").orderBy("sid")
-    rows = keys.select("key", "sid", F.lag("sid").over(in_key).alias("before"), F.lead("sid").over(in_key).alias("after"), F.first("sid").over(in_key).alias("hub"))
-    # A set shows in a tile once: at its last row there; alone if it is both the first set and the last.
-    last = (F.col("after").isNull() & (F.col("hub") != F.col("sid"))) | (F.col("after").isNotNull() & (F.col("after") != F.col("sid")))
-    return materialise(rows.filter(last).select("key", "sid", "hub"), "tiles")
-
-
-def _set_arrays(df: DataFrame, tiles: DataFrame, named: DataFrame, width: int, id_col: str, text_col: str) -> DataFrame:
-    """The arrays of all sets in tiles, each with the hub that it shares most tiles with."""
-    shares = tiles.groupBy("sid", "hub").agg(F.count("*").alias("n"))
-    best = shares.groupBy("sid").agg(F.max(F.struct(F.when(F.col("hub") != F.col("sid"), F.col("n")).otherwise(0).alias("n"), "hub")).alias("best"))
-    wanted = best.join(named.filter("least_id is not null"), "sid").select("sid", F.col("best.hub").alias("hub"), F.col("least_id").alias("_id"))
-    texts = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("text")).join(wanted, "_id").select("sid", "hub", "text")
-    sets = materialise(texts.mapInArrow(_arrays(width, "text"), "sid long, hub long, n long, bits binary, shingles binary"), "shingle-arrays")
+    rows = keys.select("key", "sid", F.lead("sid").over(in_key).alias("after"), F.first("sid").over(in_key).alias("least"))
+    # A set shows in a tile once: at its last row there, unless it is both the first set and the last.
+    last = (F.col("after").isNull() & (F.col("least") != F.col("sid"))) | (F.col("after").isNotNull() & (F.col("after") != F.col("sid")))
+    return materialise(rows.filter(last).select("key", "sid"), "tiles")
+
+
+def _different_tiles(tiles: DataFrame) -> DataFrame:
+    """(key, members, weight): of tiles with the same members one, and how many there are."""
+    mark = F.sum(F.xxhash64("sid").cast("decimal(38,0)"))
+    each = tiles.groupBy("key").agg(F.count("*").alias("members"), mark.alias("mark")).filter("members > 1")
+    return each.groupBy("members", "mark").agg(F.min("key").alias("key"), F.count("*").alias("weight")).select("key", "members", "weight")
+
+
+def _band_sql(n: str) -> str:
+    return f"floor(ln({n}) / ln({BAND}D) + 1e-9D)"
+
+
+def _least_shared(a: str, b: str, band: str, percent: int) -> str:
+    """SQL: tiles of a band that a link of these sizes shares at least: the band's most differences and one more,
+    less the pair's own."""
+    off, all_ = 100 - percent, 100 + percent
+    top = f"(ceil(pow({BAND}D, {band} + 1)) + 1)"
+    return f"({top} + {top} * 100 div {percent}) * {off} div {all_} + 1 - ({a} + {b}) * {off} div {all_}"
+
+
+def _plausible(tiles: DataFrame, named: DataFrame, percent: int) -> DataFrame:
+    """The rows of sets that share as many tiles of the row's band as their largest possible difference leaves."""
+    band = F.col("key").bitwiseAND(63).cast("int").alias("band")
+    counts = tiles.groupBy("sid", band).agg(F.count("*").alias("shared")).join(named.select("sid", "n"), "sid")
+    own = F.expr(_least_shared("n", f"n * 100 div {percent}", "band", percent))
+    lower = F.expr(_least_shared("n", f"least(n, ceil(pow({BAND}D, band + 1)))", "band", percent))
+    keep = counts.filter(F.col("shared") >= F.when(F.col("band") >= F.expr(_band_sql("n")), own).otherwise(lower)).select("sid", "band")
+    return materialise(tiles.select("key", "sid", band).join(keep, ["sid", "band"]).select("key", "sid"), "plausible-tiles")
+
+
+def _counted_pairs(few: DataFrame, crowded: DataFrame, percent: int) -> DataFrame:
+    """(a, b) of the pairs in small tiles that share as many tiles as a link must.  A set's crowded tiles count as
+    shared: what is cut here wrongly low is met there."""
+    members = few.groupBy("key", "weight").agg(F.array_sort(F.collect_list(F.struct("sid", "n"))).alias("m"))
+    pairs = F.expr("flatten(transform(m, (x, i) -> transform(slice(m, i + 2, size(m)), y -> named_struct('a', x.sid, 'b', y.sid, 'a_n', x.n, 'b_n', y.n))))")
+    near = F.expr(f"least(a_n, b_n) * 100 >= greatest(a_n, b_n) * {percent}")
+    each = members.select("weight", F.explode(pairs).alias("p")).select("weight", "p.*").filter(near)
+    counted = each.groupBy("a", "b", "a_n", "b_n").agg(F.sum("weight").alias("shared"))
+    beside = crowded.groupBy("sid").agg(F.sum("weight").alias("w"))
+    for side in ("a", "b"):
+        counted = counted.join(beside.select(F.col("sid").alias(side), F.col("w").alias(f"{side}_w")), side, "left")
+    more = F.least(F.coalesce("a_w", F.lit(0)), F.coalesce("b_w", F.lit(0)))
+    return counted.filter(F.col("shared") + more >= F.expr(_least_shared("a_n", "b_n", _band_sql("least(a_n, b_n)"), percent))).select("a", "b")
+
+
+def _set_arrays(df: DataFrame, wanted: DataFrame, named: DataFrame, width: int, id_col: str, text_col: str) -> DataFrame:
+    """(sid, n, bits, shingles) of the wanted sets."""
+    ids = wanted.join(named.filter("least_id is not null"), "sid").select("sid", F.col("least_id").alias("_id"))
+    texts = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("text")).join(ids, "_id").select("sid", "text")
+    sets = materialise(texts.mapInArrow(_arrays(width, "text"), "sid long, n long, bits binary, shingles binary"), "shingle-arrays")
     if sets.groupBy("sid").count().filter("count > 1").isEmpty():
         return sets
     return materialise(sets.dropDuplicates(["sid"]), "shingle-arrays")  # an id's rows repeat
 
 
-def _open_links(tiles: DataFrame, sets: DataFrame, comps: DataFrame, percent: int, spanning: bool) -> DataFrame:
-    """Links between sets that share a tile and are in different components so far."""
-    held = tiles.select("key", "sid").join(comps.select(F.col("node").alias("sid"), "label"), "sid", "left").withColumn("comp", F.coalesce("label", "sid")).drop("label")
-    mark = F.sum(F.xxhash64("sid").cast("decimal(38,0)"))
-    open_ = held.groupBy("key").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.count("*").alias("members"), mark.alias("mark")).filter("low <> high")
-    open_ = open_.groupBy("members", "mark").agg(F.min("key").alias("key")).withColumn("chunks", F.ceil(F.col("members") / CHUNK).cast("int"))
-    member = held.join(open_.select("key", "chunks"), "key").join(sets.select("sid", "n", "bits"), "sid").withColumn("own", F.pmod(F.xxhash64("sid"), F.col("chunks")).cast("int"))
+def _hub_pairs(crowded: DataFrame) -> DataFrame:
+    """(a, b): each member of a crowded tile and the first set of a tile that it shares most with."""
+    hubs = crowded.groupBy("key").agg(F.min("sid").alias("hub"))
+    shares = crowded.join(hubs, "key").filter("sid <> hub").groupBy("sid", "hub").agg(F.sum("weight").alias("n"))
+    return shares.groupBy("sid").agg(F.max(F.struct("n", "hub")).alias("best")).select(F.col("best.hub").alias("a"), F.col("sid").alias("b"))
+
+
+def _allowed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    full = pairs.join(_slim(sets, "a"), "a").join(_slim(sets, "b"), "b").select("a", "b", "a_n", "b_n", "a_bits", "b_bits")
+    return full.mapInArrow(_likely(percent), "a long, b long")
+
+
+def _open_links(crowded: DataFrame, sets: DataFrame, comps: DataFrame, percent: int, spanning: bool) -> DataFrame:
+    """Links between sets that share a crowded tile and are in different components so far."""
+    held = crowded.select("key", "sid").join(comps.select(F.col("node").alias("sid"), "label"), "sid", "left").withColumn("comp", F.coalesce("label", "sid")).drop("label")
+    open_ = held.groupBy("key").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.count("*").alias("members")).filter("low <> high")
+    open_ = open_.select("key", F.ceil(F.col("members") / CHUNK).cast("int").alias("chunks"))
+    member = held.join(open_, "key").join(sets.select("sid", "n", "bits"), "sid").withColumn("own", F.pmod(F.xxhash64("sid"), F.col("chunks")).cast("int"))
     tasks = F.expr("transform(sequence(0, chunks - 1), j -> if(j < own, named_struct('i', j, 'j', own, 'side', 1), named_struct('i', own, 'j', j, 'side', 0)))")
     dealt = member.withColumn("t", F.explode(tasks)).select("key", "t.i", "t.j", "t.side", "sid", "comp", "n", "bits")
     pairs = dealt.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j").mapInArrow(_open_pairs(percent, spanning), "a long, b long").distinct()
@@ -414,14 +471,20 @@ def shingle_components(df: DataFrame, width: int = 5, percent: int = 80, id_col:
     chance that any two share one stays below a thousandth.
     """
     docs = materialise(df.select(id_col, text_col).mapInArrow(_sets(width, id_col, text_col), "doc_id long, n_shingles long, sid long"), "shingle-sets")
-    tiles = _shared_tiles(df, width, percent, text_col)
-    named = materialise(docs.filter("sid is not null").groupBy("sid").agg(F.min("doc_id").alias("least_id")), "shingle-representatives")
-    sets = _set_arrays(df, tiles, named, width, id_col, text_col)
-    to_hub = sets.select(F.col("hub").alias("a"), F.col("sid").alias("b"), F.col("n").alias("b_n"), F.col("bits").alias("b_bits")).filter("a <> b").join(_slim(sets, "a"), "a")
-    links = _verified(to_hub.select("a", "b", "a_n", "b_n", "a_bits", "b_bits").mapInArrow(_likely(percent), "a long, b long"), sets, percent)
-    for spanning in (True, False):
-        links = links.unionByName(_open_links(tiles, sets, connected_components(links, "a", "b"), percent, spanning))
+    named = materialise(docs.filter("sid is not null").groupBy("sid").agg(F.min("doc_id").alias("least_id"), F.first("n_shingles").alias("n")), "shingle-representatives")
+    tiles = _plausible(_shared_tiles(df, width, percent, text_col), named, percent)
+    dealt = tiles.join(_different_tiles(tiles), "key")
+    crowded = materialise(dealt.filter(F.col("members") > FEW).select("key", "sid", "weight"), "crowded-tiles")
+    few = dealt.filter(F.col("members") <= FEW).join(named.select("sid", "n"), "sid").select("key", "weight", "sid", "n")
+    counted = materialise(_counted_pairs(few, crowded, percent), "counted-pairs")
+    wanted = counted.select(F.explode(F.array("a", "b")).alias("sid")).unionByName(crowded.select("sid")).distinct()
+    sets = _set_arrays(df, wanted, named, width, id_col, text_col)
+    links = _verified(_allowed(counted.unionByName(_hub_pairs(crowded)).distinct(), sets, percent), sets, percent)
+    links = links.unionByName(_open_links(crowded, sets, materialise(rough_components(links, "a", "b"), "rough"), percent, True))
     comps = connected_components(links, "a", "b")
+    more = _open_links(crowded, sets, comps, percent, False)
+    if not more.isEmpty():
+        comps = connected_components(comps.select(F.col("node").alias("a"), F.col("label").alias("b")).unionByName(more), "a", "b")
 
     full = named.join(comps.select(F.col("node").alias("sid"), "label"), "sid", "left").withColumn("label", F.coalesce("label", "sid"))
     least = full.groupBy("label").agg(F.min("least_id").alias("component_id"))
