@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import uuid
 
@@ -49,10 +50,25 @@ def shared_dir(spark: SparkSession) -> str:
     return (path or f"file://{tempfile.gettempdir()}/histboost-tables").rstrip("/")
 
 
+_written: list[tuple[SparkSession, str]] = []
+
+
+def _remove_written() -> None:
+    for spark, path in _written:
+        try:
+            at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+        except Exception:  # the session is gone: the shared folder's own clean-up has to do
+            return
+
+
 def materialise(df: DataFrame, name: str) -> DataFrame:
-    """Lineage cut: written once to the shared folder and read back."""
+    """Lineage cut: written once to the shared folder and read back; removed when the driver's process ends."""
     path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    if not _written:
+        atexit.register(_remove_written)
+    _written.append((df.sparkSession, path))
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
