@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ._support import column_of, materialise, texts_of
+from ._support import column_of, materialise, small, texts_of
 
 ORDER, SYMBOLS = 4, 48
 POOLED = "*"
@@ -78,11 +78,12 @@ def grams(text: str) -> np.ndarray:
 
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     found: dict[str, np.ndarray] = {}
-    for batch in batches:
+    for batch in small(batches):
         for lang, text in zip(column_of(batch, "lang").to_pylist(), texts_of(batch)):
             if lang not in found:
                 found[lang] = np.zeros(SYMBOLS**ORDER, np.int32)
-            np.add.at(found[lang], grams(text), 1) if len(text) < 1000 else found[lang].__iadd__(np.bincount(grams(text), minlength=SYMBOLS**ORDER).astype(np.int32))
+            code, times = np.unique(grams(text), return_counts=True)
+            found[lang][code] += times.astype(np.int32)
     for lang, counts in found.items():
         code = np.nonzero(counts)[0]
         yield pa.RecordBatch.from_arrays([pa.array([lang] * len(code), pa.string()), pa.array(code, pa.int64()), pa.array(counts[code], pa.int64())], names=["lang", "gram", "n"])
@@ -102,9 +103,14 @@ def train(trusted: DataFrame) -> DataFrame:
     for k in range(1, ORDER + 1):
         each = levels[k].withColumn("context", F.floor(F.col("gram") / SYMBOLS))
         of = each.groupBy("lang").agg(*(F.count_if(F.col("n") == c).cast("double").alias(f"n{c}") for c in range(1, 5)))
-        y = F.col("n1") / (F.col("n1") + 2 * F.col("n2"))
-        step = lambda c: F.coalesce(F.greatest(F.lit(0.05), F.least(F.lit(float(c)), c - (c + 1) * y * F.try_divide(F.col(f"n{c + 1}"), F.col(f"n{c}")))), F.lit(0.75))  # noqa: E731, B023
-        of = of.select("lang", *(step(c).alias(f"d{c}") for c in (1, 2, 3)))
+        y = F.try_divide(F.col("n1"), F.col("n1") + 2 * F.col("n2"))
+
+        def discount(c: int) -> Column:
+            """The estimate from the counts of counts; a usual value where they are too thin for it."""
+            value = c - (c + 1) * y * F.try_divide(F.col(f"n{c + 1}"), F.col(f"n{c}"))
+            return F.when(value.isNull(), 0.75).otherwise(F.greatest(F.lit(0.05), F.least(F.lit(float(c)), value)))
+
+        of = of.select("lang", *(discount(c).alias(f"d{c}") for c in (1, 2, 3)))
         context = each.groupBy("lang", "context").agg(F.sum("n").alias("total"), *(F.count_if(F.col("n") >= c if c == 3 else F.col("n") == c).alias(f"k{c}") for c in (1, 2, 3)))
         context = context.join(of, "lang").withColumn("back", (F.col("d1") * F.col("k1") + F.col("d2") * F.col("k2") + F.col("d3") * F.col("k3")) / F.col("total"))
         off = F.when(F.col("n") == 1, F.col("d1")).when(F.col("n") == 2, F.col("d2")).otherwise(F.col("d3"))
@@ -147,7 +153,7 @@ class Model:
 
 
 class Scorer:
-    """Log perplexities by language; keeps the dense tables of the languages used last."""
+    """Log perplexities by language; keeps the dense tables of the languages used last (``SYMBOLS ** ORDER`` floats each)."""
 
     def __init__(self, model: Model, kept: int = 8):
         self.model = model
@@ -162,24 +168,12 @@ class Scorer:
         return (-float(self.table(lang)[codes].mean(dtype=np.float64)) if lang in self.model.parts and lang != POOLED else pooled), pooled
 
 
-_here: dict[str, Scorer] = {}
-
-
-def _scorer(shared) -> Scorer:  # noqa: ANN001
-    """One scorer per worker process and model."""
-    key, model = shared.value
-    if key not in _here:
-        _here.clear()
-        _here[key] = Scorer(model)
-    return _here[key]
-
-
 def trusted_rows(labels: DataFrame) -> Column:
     return (F.col("quality") == 1) & (F.coalesce("toxic", F.lit(0)) == 0)
 
 
 def fit(docs: DataFrame, labels: DataFrame, train_docs: int = TRAIN_DOCS, id_col: str = "doc_id"):  # noqa: ANN201
-    """A broadcast (key, Model), trained on about ``train_docs`` trusted documents taken by hash of their id."""
+    """A broadcast Model, trained on about ``train_docs`` trusted documents taken by hash of their id."""
     spark = docs.sparkSession
     good = labels.filter(trusted_rows(labels)).select(F.col("doc_id").alias("_id")).filter("_id is not null").distinct()
     n = good.count()
@@ -191,7 +185,7 @@ def fit(docs: DataFrame, labels: DataFrame, train_docs: int = TRAIN_DOCS, id_col
     rows = train(texts)
     keep = F.col("lang").isin(enough + [POOLED])
     model = Model(materialise(rows.filter(keep), "model").toArrow())
-    return spark.sparkContext.broadcast((str(id(model)), model)) if model.parts else None
+    return spark.sparkContext.broadcast(model) if model.parts else None
 
 
 SCORES = "lang string, n_chars long, own double, pooled double"
@@ -199,8 +193,8 @@ SCORES = "lang string, n_chars long, own double, pooled double"
 
 def _score(shared, id_col: str, text_col: str):  # noqa: ANN001, ANN202
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        judge = _scorer(shared)
-        for batch in batches:
+        judge = Scorer(shared.value)  # per part: a worker process that lives on holds no tables
+        for batch in small(batches):
             texts = texts_of(batch, text_col)
             scores = [judge.log_perplexities(lang, text) for lang, text in zip(column_of(batch, "lang").to_pylist(), texts)]
             yield pa.RecordBatch.from_arrays(
@@ -280,8 +274,8 @@ def quality_filter(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", t
         return docs.filter(F.length(text_col) > 0)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        judge = _scorer(shared)
-        for batch in batches:
+        judge = Scorer(shared.value)  # per part: a worker process that lives on holds no tables
+        for batch in small(batches):
             texts, langs = texts_of(batch, text_col), column_of(batch, "lang").to_pylist()
             yield batch.filter(pa.array([verdict.keep(lang, len(t), *judge.log_perplexities(lang, t)) for lang, t in zip(langs, texts)], pa.bool_()))
 
