@@ -18,7 +18,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from ._support import column_of, texts_of
+from ._support import column_of, small, texts_of
 
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
 ACCESS = re.compile(r"AKIA[A-Z0-9]{14,}")
@@ -135,7 +135,7 @@ def secret_spans(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in small(batches):
             found = [scan(t, min_cost) for t in texts_of(batch, text_col)]
             count = lambda kind: pa.array([sum(s[2] == kind for s in f) for f in found], pa.int64())  # noqa: E731, B023
             yield pa.RecordBatch.from_arrays(
@@ -150,7 +150,7 @@ def redact_secrets(df: DataFrame, text_col: str = "text", min_cost: float = 10.0
     """``df`` with its secrets replaced in the text; every row, column and null stays."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in small(batches):
             at = batch.schema.get_field_index(text_col)
             texts = [t if not t else redact(t, s) if (s := scan(t, min_cost)) else t for t in batch.column(at).to_pylist()]
             yield pa.RecordBatch.from_arrays([pa.array(texts, pa.string()) if k == at else c for k, c in enumerate(batch.columns)], names=batch.schema.names)

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ._support import column_of, materialise, texts_of
+from ._support import column_of, materialise, small, texts_of
 from .token_counts import PreTokenCounter, _byte_letters
 
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -41,14 +41,9 @@ class IdEncoder:
     """
 
     def __init__(self, path: str):
-        from tokenizers import Tokenizer
-
         with open(path, encoding="utf-8") as f:
             settings = json.load(f)
-        self.own = Tokenizer.from_file(path)
-        self.own.no_truncation()
-        self.own.no_padding()
-        self.fast = None
+        self.own = self.fast = None
         model, pre = settings["model"], settings["pre_tokenizer"] or {}
         vocab = model.get("vocab", {})
         merges = [tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model.get("merges", [])]
@@ -60,6 +55,12 @@ class IdEncoder:
             back = {c: b for b, c in _byte_letters().items()}
             special = {t["content"]: t["id"] for t in settings["added_tokens"]}
             self.fast = tiktoken.Encoding("own", pat_str=PreTokenCounter.PATTERN, mergeable_ranks={bytes(back[c] for c in t): i for t, i in vocab.items()}, special_tokens=special)
+        else:
+            from tokenizers import Tokenizer
+
+            self.own = Tokenizer.from_file(path)
+            self.own.no_truncation()
+            self.own.no_padding()
 
     def ids(self, text: str) -> np.ndarray:
         if self.fast is not None:
@@ -83,7 +84,7 @@ def piece_bounds(n: int, capacity: int) -> list[tuple[int, int]]:
 def _pieces(path: str, capacity: int, end_id: int, id_col: str, text_col: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids_of = encoder(path).ids
-        for batch in batches:
+        for batch in small(batches):
             rows: list[tuple] = []
             for doc, text in zip(column_of(batch, id_col).to_pylist(), texts_of(batch, text_col)):
                 ids = np.append(ids_of(text), np.uint32(end_id)).astype("<u4")

@@ -18,7 +18,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from ._support import column_of, texts_of
+from ._support import column_of, small, texts_of
 
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 #: Entries that a worker remembers of what it had to merge; past that it starts afresh.
@@ -110,7 +110,7 @@ def token_counts(df: DataFrame, path: str, limit: int = 512, id_col: str = "doc_
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         count = counter(path).count
-        for batch in batches:
+        for batch in small(batches):
             texts = texts_of(batch, text_col)
             found = [count(t) for t in texts]
             yield pa.RecordBatch.from_arrays(
