@@ -64,10 +64,13 @@ def texts_of(batch: pa.RecordBatch, column: str = "text") -> list[str]:
 
 
 def small(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.RecordBatch]:
-    """The batches in slices, so that only a few texts at a time are Python objects."""
+    """The batches in slices, so that only a few texts at a time are Python objects.  At the end Arrow's pool gives
+    back what it kept: the worker process lives on and serves other stages."""
     for batch in batches:
         for at in range(0, max(1, batch.num_rows), rows):
             yield batch.slice(at, rows)
+        del batch
+    pa.default_memory_pool().release_unused()
 
 
 def column_of(batch: pa.RecordBatch, column: str) -> pa.Array:
