@@ -92,7 +92,8 @@ def mixing_plan(df: DataFrame, domain: Column, tokens: Column, budget: Column, w
     last = last.filter("start < rest").groupBy(*LEVELS).agg(
         F.max(F.struct("key", F.coalesce("doc_id", F.lit(-(2**63))).alias("id"), "n_tokens", "start")).alias("last")
     )
-    return docs, plan.join(last, list(LEVELS), "left")
+    # Written, so that its size is known: one row per source is broadcast while it is small, and merge-joined beyond.
+    return docs, materialise(plan.join(last, list(LEVELS), "left"), "mix-cuts")
 
 
 def _order_key(seed: int) -> Column:
