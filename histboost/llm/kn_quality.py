@@ -8,8 +8,8 @@ come from aggregations and joins of these shards.  The finished tables are bound
 (``SYMBOLS ** ORDER`` n-grams a language), so they travel to the scorers, which look each n-gram of a
 text up in the language's table, whole texts and every document.
 
-A document is rejected when its perplexity exceeds both its language's threshold under the language's
-model and the pooled threshold under the pooled model (texts in several languages pass the latter).
+A document is rejected when its perplexity under its language's model exceeds its language's threshold.
+The pooled model and threshold stand in only for languages without their own, and for null languages.
 Thresholds are quantiles over all documents labelled trusted, with some slack.  Perplexities of short
 texts scatter, so they are drawn to the language's median as if ``PRIOR_CHARS`` more characters had it.
 """
@@ -210,7 +210,7 @@ def thresholds(scored: DataFrame, labels: DataFrame, quantile: float = QUANTILE,
     the language's model; the row of ``POOLED`` is under the pooled model and over all languages."""
     good = labels.filter(trusted_rows(labels)).select(F.col("doc_id").alias(id_col)).distinct()
     known = scored.filter("own is not null").join(good, id_col)
-    each = known.select(F.coalesce("lang", F.lit("")).alias("lang"), "n_chars", F.col("own").alias("value"))
+    each = known.filter("lang is not null").select("lang", "n_chars", F.col("own").alias("value"))
     each = materialise(each.unionByName(known.select(F.lit(POOLED).alias("lang"), "n_chars", F.col("pooled").alias("value"))), "trusted-scores")
     middle = each.groupBy("lang").agg(F.percentile_approx("value", 0.5, 10_000).alias("middle"), F.count("*").alias("n"))
     drawn = each.join(middle, "lang").withColumn("drawn", (F.col("value") * F.col("n_chars") + F.col("middle") * PRIOR_CHARS) / (F.col("n_chars") + PRIOR_CHARS))
@@ -231,17 +231,16 @@ class Verdict:
     def keep(self, lang: str | None, n: int, own: float | None, pooled: float | None) -> bool:
         if own is None or pooled is None:
             return False
-        return self.one(lang if lang in self.limits else POOLED, n, own) or self.one(POOLED, n, pooled)
+        return self.one(lang, n, own) if lang in self.limits else self.one(POOLED, n, pooled)
 
     def columns(self) -> tuple[Column, Column]:
         """(threshold, keep) as expressions over the columns of ``SCORES``."""
         judged = lambda value, middle, most: (value * F.col("n_chars") + middle * PRIOR_CHARS) / (F.col("n_chars") + PRIOR_CHARS) <= most
-        middle, most = (F.lit(x) for x in self.limits[POOLED])
-        pooled = judged(F.col("pooled"), middle, most)
+        value, (middle, most) = F.col("pooled"), (F.lit(x) for x in self.limits[POOLED])
         for lang, (a, b) in sorted(self.limits.items()):
-            same = F.coalesce("lang", F.lit("")) == lang
-            middle, most = F.when(same, F.lit(a)).otherwise(middle), F.when(same, F.lit(b)).otherwise(most)
-        return F.exp(most), F.coalesce(judged(F.col("own"), middle, most) | pooled, F.lit(False))
+            same = F.col("lang") == lang  # null languages fall through to the pooled model
+            value, middle, most = F.when(same, F.col("own")).otherwise(value), F.when(same, F.lit(a)).otherwise(middle), F.when(same, F.lit(b)).otherwise(most)
+        return F.exp(most), F.coalesce(judged(value, middle, most), F.lit(False))
 
 
 def _judged(docs: DataFrame, labels: DataFrame, shared, id_col: str, text_col: str) -> tuple[DataFrame, Verdict | None]:  # noqa: ANN001

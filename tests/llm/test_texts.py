@@ -366,6 +366,17 @@ def test_quality_accuracy_and_edge_cases(spark):
     assert kept.columns == df.columns and sorted(r["doc_id"] or -1 for r in kept.select("doc_id").collect()) == sorted(r["doc_id"] or -1 for r in got.filter("keep").select("doc_id").collect())
 
 
+def test_a_language_threshold_is_not_overridden_by_the_pooled_one(spark):
+    from histboost.llm.kn_quality import Verdict
+
+    verdict = Verdict({"en": (1.0, 1.2), POOLED: (1.5, 2.0)})
+    rows = [("en", 1000, 1.1, 2.5), ("en", 1000, 1.6, 1.6), ("xx", 1000, 1.6, 1.6), ("xx", 1000, 1.0, 2.5), (None, 1000, 1.6, 1.6), ("en", 0, None, None)]
+    want = [True, False, True, False, True, False]
+    assert [verdict.keep(*r) for r in rows] == want
+    frame = spark.createDataFrame([(k, *r) for k, r in enumerate(rows)], "k int, lang string, n_chars long, own double, pooled double")
+    assert [r["keep"] for r in frame.select("k", verdict.columns()[1].alias("keep")).orderBy("k").collect()] == want
+
+
 def test_quality_without_trusted_documents(spark):
     df = docs(spark, ["some text", "", None])
     none = spark.createDataFrame([(0, 0, 0)], "doc_id long, quality int, toxic int")
