@@ -23,8 +23,13 @@ from ._support import column_of, small, texts_of
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
 ACCESS = re.compile(r"AKIA[A-Z0-9]{14,}")
 HEX = re.compile(r"[0-9a-f]{16,}")
-#: A credential's name, what joins it to its value, and the value: wider than ASSIGN in each part.
-CONTEXT = re.compile(r"""\b(?:pass(?:word|wd|phrase|code)?|pwd|secret|token|api[_-]?key|credentials?|auth[_-]?key)["']?\x20{0,3}(?::=|=>|[:=]|\bis\b)\x20{0,3}["']?([^\s"'<>]{8,})""", re.I | re.A)
+#: A credential's name, what joins it to its value, and the value: wider than ASSIGN in each part.  Names may end
+#: longer ones (DB_PASSWORD, userPwd); a bare "pass" begins a word or changes case like one, so that no compass is one.
+CONTEXT = re.compile(r"""(?:pass(?:word|wd|phrase|code)|(?:(?<![a-z])pass|(?-i:(?<=[a-z])Pass|(?<=[A-Z])PASS))|pwd|secret|token|api[_-]?key|credentials?|auth[_-]?key)["']?\x20{0,3}(?::=|=>|[:=]|\bis\b)\x20{0,3}["']?([^\s"'<>]{8,})""", re.I | re.A)
+#: How each name begins; where none of these stands there is no context.
+STEMS = ("pass", "pwd", "secret", "token", "api", "credential", "auth")
+#: Least cost of a secret: eight brute-force characters, the shortest value of CONTEXT, reach it (8 * CHAR + SEGMENT).
+MIN_COST = 8.0
 KINDS = ("assign", "access", "hex", "guess")
 
 #: Words of passwords and credential samples, most common first.
@@ -100,15 +105,40 @@ def guess_cost(value: str, enough: float = math.inf) -> float:
     return cost[-1]
 
 
-def scan(text: str, min_cost: float = 10.0) -> list[tuple[int, int, str]]:
+def contexts(text: str) -> Iterator[re.Match]:
+    """The matches of CONTEXT, tried only where a name can begin."""
+    low, starts, at = text.lower(), [], 0
+    if len(low) != len(text):
+        yield from CONTEXT.finditer(text)
+        return
+    for stem in STEMS:
+        k = low.find(stem)
+        while k >= 0:
+            starts.append(k)
+            k = low.find(stem, k + 1)
+    for k in sorted(starts):
+        if k >= at and (m := CONTEXT.match(text, k)):
+            yield m
+            at = m.end()
+
+
+def covered(start: int, end: int, spans: list[tuple[int, int, str]]) -> bool:
+    """Whether sorted spans together hold all of a stretch."""
+    for a, b, _ in spans:
+        if a <= start < b:
+            start = b
+    return start >= end
+
+
+def scan(text: str, min_cost: float = MIN_COST) -> list[tuple[int, int, str]]:
     """(start, end, kind) of a text's secrets in code points, by start, then by the order of KINDS."""
     found = [(*m.span(), "assign") for m in ASSIGN.finditer(text) if len(m[2]) >= 12]
     found += [(*m.span(), "access") for m in ACCESS.finditer(text)] + [(*m.span(), "hex") for m in HEX.finditer(text)]
     base = sorted(found)
-    for m in CONTEXT.finditer(text):
+    for m in contexts(text):
         start, end = m.span(1)
         end = start + len(m[1].rstrip(".,;:!?)]}"))
-        if not any(a < end and start < b for a, b, _ in base) and end - start >= 8 and guess_cost(text[start:end], min_cost) >= min_cost:
+        if not covered(start, end, base) and end - start >= 8 and guess_cost(text[start:end], min_cost) >= min_cost:
             found.append((start, end, "guess"))
     return sorted(found, key=lambda x: (x[0], KINDS.index(x[2]), x[1]))
 
@@ -127,7 +157,7 @@ def redact(text: str, spans: list[tuple[int, int, str]], mark: str = "[secret]")
     return "".join(out) + text[at:]
 
 
-def secret_spans(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_cost: float = 10.0) -> DataFrame:
+def secret_spans(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_cost: float = MIN_COST) -> DataFrame:
     """One row per row of ``df``: id, n_assign, n_access, n_hex, n_guess, base_sha256, spans.
 
     Spans are ``kind:start:end`` over the whole text, a null text as the empty one; a document without
@@ -146,7 +176,7 @@ def secret_spans(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return df.select(id_col, text_col).mapInArrow(run, f"{id_col} long, n_assign long, n_access long, n_hex long, n_guess long, base_sha256 string, spans string")
 
 
-def redact_secrets(df: DataFrame, text_col: str = "text", min_cost: float = 10.0) -> DataFrame:
+def redact_secrets(df: DataFrame, text_col: str = "text", min_cost: float = MIN_COST) -> DataFrame:
     """``df`` with its secrets replaced in the text; every row, column and null stays."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -125,6 +125,20 @@ def test_guess_cost_is_the_cheapest_of_all_segmentations():
     assert guess_cost("zX8" * 3000, 10.0) >= 10.0
 
 
+@pytest.mark.parametrize("text,left", [
+    ("DB_PASSWORD=Xk9$vT2!qLm#8 end", "DB_PASSWORD=[secret] end"), ("MYSQL_PWD: Xk9$vT2!qLm#8", "MYSQL_PWD: [secret]"), ("client_secret=Xk9$vT2!qLm#8", "client_secret=[secret]"),
+    ("access_token='Xk9$vT2!qLm#8'", "access_token='[secret]'"), ("DB_PASS=Xk9$vT2!qLm#8", "DB_PASS=[secret]"), ("dbPass=Xk9$vT2!qLm#8", "dbPass=[secret]"),
+    ("password=Tr0ub4dor3xyz!Zq9#pL end", "[secret] end"), ("pwd: xK9#mQ2$", "pwd: [secret]"), ("pwd: xK9#mQ2$v", "pwd: [secret]"),
+    ("The compass is strengthening", "The compass is strengthening"), ("DB_PASSWORD=changeme1", "DB_PASSWORD=changeme1"),
+])
+def test_contexts_within_longer_names_and_beyond_base_spans(text, left):
+    from histboost.llm.secret_scan import CONTEXT, contexts
+
+    assert redact(text, scan(text)) == left
+    for t in (text, text * 3, "İ" + text, text.replace("=", "ecret="), "passecret=" + text):
+        assert [m.span() for m in contexts(t)] == [m.span() for m in CONTEXT.finditer(t)]
+
+
 def test_redaction_leaves_no_secret_and_all_rows(spark):
     df = docs(spark, SECRET_TEXTS).withColumn("spans", F.lit(1))
     out = redact_secrets(df).orderBy("doc_id").collect()
