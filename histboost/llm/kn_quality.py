@@ -2,7 +2,7 @@
 
 The model is over characters, folded to ``SYMBOLS`` classes (letters, case, digits, each common mark),
 with n-grams of ``ORDER``; one model per language, and a pooled one for languages with too few trusted
-documents.  It is trained on a bounded sample of trusted documents (labelled good).  n-gram counts are
+documents.  It is trained on all trusted documents (labelled good).  n-gram counts are
 hash-sharded tables: continuation counts, discounts, backoff weights and interpolated probabilities
 come from aggregations and joins of these shards.  The finished tables are bounded by the alphabet
 (``SYMBOLS ** ORDER`` n-grams a language), so they travel to the scorers, which look each n-gram of a
@@ -30,8 +30,10 @@ from ._support import column_of, materialise, small, texts_of
 
 ORDER, SYMBOLS = 4, 48
 POOLED = "*"
-#: Trusted documents sampled for training (about; the sample is by hash), and the least for a language's own model.
-TRAIN_DOCS, LEAST_DOCS = 12_000, 30
+#: The least trusted documents for a language's own model.
+LEAST_DOCS = 30
+#: Languages whose counts a task holds at a time (``SYMBOLS ** ORDER`` numbers each); more are handed on in between.
+COUNTED_LANGS = 8
 #: Quantile of the trusted documents' log perplexity, and the slack over it (in log perplexity).
 QUANTILE, SLACK = 0.99, 0.1
 PRIOR_CHARS = 40
@@ -76,17 +78,24 @@ def grams(text: str) -> np.ndarray:
     return code
 
 
+def _counted(found: dict[str, np.ndarray]) -> Iterator[pa.RecordBatch]:
+    for lang, counts in found.items():
+        code = np.nonzero(counts)[0]
+        yield pa.RecordBatch.from_arrays([pa.array([lang] * len(code), pa.string()), pa.array(code, pa.int64()), pa.array(counts[code], pa.int64())], names=["lang", "gram", "n"])
+
+
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     found: dict[str, np.ndarray] = {}
     for batch in small(batches):
         for lang, text in zip(column_of(batch, "lang").to_pylist(), texts_of(batch)):
             if lang not in found:
+                if len(found) == COUNTED_LANGS:
+                    yield from _counted(found)
+                    found.clear()
                 found[lang] = np.zeros(SYMBOLS**ORDER, np.int32)
             code, times = np.unique(grams(text), return_counts=True)
             found[lang][code] += times.astype(np.int32)
-    for lang, counts in found.items():
-        code = np.nonzero(counts)[0]
-        yield pa.RecordBatch.from_arrays([pa.array([lang] * len(code), pa.string()), pa.array(code, pa.int64()), pa.array(counts[code], pa.int64())], names=["lang", "gram", "n"])
+    yield from _counted(found)
 
 
 def train(trusted: DataFrame) -> DataFrame:
@@ -172,15 +181,12 @@ def trusted_rows(labels: DataFrame) -> Column:
     return (F.col("quality") == 1) & (F.coalesce("toxic", F.lit(0)) == 0)
 
 
-def fit(docs: DataFrame, labels: DataFrame, train_docs: int = TRAIN_DOCS, id_col: str = "doc_id"):  # noqa: ANN201
-    """A broadcast Model, trained on about ``train_docs`` trusted documents taken by hash of their id."""
+def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id"):  # noqa: ANN201
+    """A broadcast Model, trained on all trusted documents."""
     spark = docs.sparkSession
     good = labels.filter(trusted_rows(labels)).select(F.col("doc_id").alias("_id")).filter("_id is not null").distinct()
-    n = good.count()
-    share = min(1.0, train_docs / max(1, n))
-    picked = good.filter(F.pmod(F.xxhash64("_id"), F.lit(1 << 30)) < int(share * (1 << 30)))  # about train_docs ids: bounded by the parameter
-    texts = docs.select(F.col(id_col).alias("_id"), F.coalesce("lang", F.lit("")).alias("lang"), "text").join(F.broadcast(picked), "_id")
-    texts = materialise(texts.filter("length(text) > 0").select("lang", "text"), "trusted-texts")
+    texts = docs.select(F.col(id_col).alias("_id"), F.coalesce("lang", F.lit("")).alias("lang"), "text").filter("length(text) > 0").join(good, "_id", "left_semi")
+    texts = materialise(texts.select("lang", "text"), "trusted-texts")
     enough = [r["lang"] for r in texts.groupBy("lang").count().filter(F.col("count") >= LEAST_DOCS).select("lang").collect()]
     rows = train(texts)
     keep = F.col("lang").isin(enough + [POOLED])

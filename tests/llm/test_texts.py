@@ -391,6 +391,28 @@ def test_a_language_threshold_is_not_overridden_by_the_pooled_one(spark):
     assert [r["keep"] for r in frame.select("k", verdict.columns()[1].alias("keep")).orderBy("k").collect()] == want
 
 
+def test_a_rare_language_has_its_own_model_at_any_size(spark):
+    from histboost.llm.kn_quality import fit
+
+    rare = F.col("id") % 1000 == 0
+    df = spark.range(40_000).select(F.col("id").alias("doc_id"), F.when(rare, "xx").otherwise("en").alias("lang"), F.when(rare, "zug zug").otherwise("the cat").alias("text"))
+    parts = fit(df, df.select("doc_id", F.lit(1).alias("quality"), F.lit(0).alias("toxic"))).value.parts
+    assert sorted(parts) == [POOLED, "en", "xx"]
+
+
+def test_counts_of_more_languages_than_a_task_holds():
+    import pyarrow as pa
+
+    from histboost.llm.kn_quality import COUNTED_LANGS, _count
+
+    langs = [f"l{k}" for k in range(COUNTED_LANGS + 3)] * 2
+    total = defaultdict(int)
+    for b in _count(iter([pa.RecordBatch.from_pydict({"lang": langs, "text": ["abcd"] * len(langs)})])):
+        for lang, n in zip(b.column(0).to_pylist(), b.column(2).to_pylist()):
+            total[lang] += n
+    assert dict(total) == {lang: 8 for lang in langs}
+
+
 def test_quality_without_trusted_documents(spark):
     df = docs(spark, ["some text", "", None])
     none = spark.createDataFrame([(0, 0, 0)], "doc_id long, quality int, toxic int")
