@@ -41,10 +41,10 @@ PRIOR_CHARS = 40
 
 @functools.lru_cache(1)
 def symbol_table() -> np.ndarray:
-    """Symbol of every code point below 0x3000; above that all count as the last letter class."""
-    out = np.full(0x3000, SYMBOLS - 1, np.uint8)
+    """Symbol of every code point below 0x20000; those above are told apart by ``symbols_of``."""
+    out = np.full(0x20000, SYMBOLS - 1, np.uint8)
     single = {c: 31 + k for k, c in enumerate(".,!#$%&*|")}
-    for code in range(0x3000):
+    for code in range(0x20000):
         c = chr(code)
         kind = unicodedata.category(c)
         if c == "\n":
@@ -66,10 +66,18 @@ def symbol_table() -> np.ndarray:
     return out
 
 
+def symbols_of(text: str) -> np.ndarray:
+    """The text's symbols; from 0x20000 on (rare ideographs) all code points count as letters, in hashed classes."""
+    points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
+    symbols = symbol_table()[np.minimum(points, 0x1FFFF)].astype(np.int32)
+    if len(high := np.nonzero(points >= 0x20000)[0]):
+        symbols[high] = 41 + points[high].astype(np.uint64) * 2654435761 % 2**32 // 2**16 % 6
+    return symbols
+
+
 def grams(text: str) -> np.ndarray:
     """Codes of the text's n-grams, one per character: the symbols before it (0 before the start) and itself."""
-    points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
-    symbols = symbol_table()[np.minimum(points, 0x2FFF)].astype(np.int32)
+    symbols = symbols_of(text)
     padded = np.concatenate([np.zeros(ORDER - 1, np.int32), symbols])
     code = padded[: len(symbols)].copy()
     for k in range(1, ORDER):

@@ -413,6 +413,26 @@ def test_counts_of_more_languages_than_a_task_holds():
     assert dict(total) == {lang: 8 for lang in langs}
 
 
+def test_symbols_tell_letters_beyond_the_old_table_apart():
+    from histboost.llm.kn_quality import symbols_of
+
+    for text in ("今日は天気がいいので散歩に行きました", "오늘은날씨가좋아서산책을갔다", "".join(map(chr, range(0x20000, 0x20040)))):
+        seen = set(symbols_of(text).tolist())
+        assert seen <= set(range(41, 47)) and len(seen) >= 4
+    assert symbols_of("。、\u30001Ａ😀a").tolist() == [40, 40, 1, 30, 29, 40, 3]
+
+
+def test_quality_judges_a_language_beyond_latin(spark):
+    rng = np.random.default_rng(1)
+    words = ["今日", "天気", "散歩", "行き", "ました", "図書館", "静かな", "読んだ", "電車", "友達"]
+    clean = [(k, "".join(rng.choice(words, 60)), "ja", "s", 0) for k in range(80)]
+    junk = [(100 + k, "".join(map(chr, rng.integers(0x4E00, 0x9FFF, 150))), "ja", "s", 0) for k in range(20)]
+    df = spark.createDataFrame(clean + junk, DOCS)
+    labels = spark.createDataFrame([(k, 1, 0) for k in range(60)], "doc_id long, quality int, toxic int")
+    got = {r["doc_id"]: r["keep"] for r in quality_scores(df, labels).collect()}
+    assert all(got[k] for k in range(80)) and not any(got[100 + k] for k in range(20))
+
+
 def test_quality_without_trusted_documents(spark):
     df = docs(spark, ["some text", "", None])
     none = spark.createDataFrame([(0, 0, 0)], "doc_id long, quality int, toxic int")
