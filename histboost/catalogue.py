@@ -509,12 +509,13 @@ def sibling_subtraction(spark: SparkSession, d: str) -> DataFrame:
 @query()
 def class_split_gini(spark: SparkSession, d: str) -> DataFrame:
     e = datasets.vectors(spark, d).withColumnRenamed("query_id", "cls")
-    return grow.class_split(e, [f"f_{k}" for k in range(8)], "cls", 16, "gini")
+    return grow.class_split(e, datasets.feature_columns(e), "cls", 16, "gini")
 
 
 @query()
 def class_split_entropy(spark: SparkSession, d: str) -> DataFrame:
-    return grow.class_split(datasets.vectors(spark, d).withColumnRenamed("query_id", "cls"), [f"f_{k}" for k in range(8)], "cls", 16, "entropy")
+    e = datasets.vectors(spark, d).withColumnRenamed("query_id", "cls")
+    return grow.class_split(e, datasets.feature_columns(e), "cls", 16, "entropy")
 
 
 # --- costs and measures -------------------------------------------------------------------------------------------

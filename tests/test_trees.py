@@ -188,6 +188,13 @@ def test_text_format_and_row_ids(spark, sf):
     assert list(ids["row_id"]) == list(range(len(ids))) and ids["o_totalprice"].is_monotonic_increasing
 
 
+@pytest.mark.parametrize("name", ["class_split_gini", "class_split_entropy"])
+def test_class_split_queries_score_all_features(spark, sf, name):
+    from histboost import catalogue
+
+    assert sorted(r["feature"] for r in getattr(catalogue, name)(spark, sf).collect()) == list(range(64))
+
+
 def test_class_splits(spark, sf):
     pdf = pd.DataFrame({"row_id": range(200), "worker_id": np.arange(200) % 3, "cls": (np.arange(200) >= 100).astype(int), "a": np.arange(200.0), "b": np.arange(200.0) % 7})
     for criterion in ("gini", "entropy"):
