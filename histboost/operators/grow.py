@@ -5,8 +5,8 @@ histogram per leaf and feature, the summaries are merged in worker order by redu
 feature), thresholds of equal mass are scored from interpolated cumulatives, and the driver gets one
 row per leaf - the next layer.  What is shuffled does not depend on the number of rows.
 
-``ExactGrower`` is the baseline on sorted features; feature-parallel, subtree-parallel and
-class-histogram growers complete the set.
+``ExactGrower`` is the baseline on sorted features; feature-parallel and subtree-parallel growers
+complete the set.  Class histograms give one root split a feature, fixed global bins one aggregate.
 """
 
 from __future__ import annotations
@@ -221,6 +221,11 @@ class HistogramGrower:
 
     inline = True
 
+    def __post_init__(self) -> None:
+        for name, known in (("kernel", ("micro", "sequential")), ("merge", ("flat", "tree")), ("leaf_values", ("exact", "interpolated")), ("missing", ("left", "right"))):
+            if getattr(self, name) not in known:
+                raise ValueError(f"{name} {getattr(self, name)!r} is none of {', '.join(known)}")
+
     def prepare(self, df: DataFrame) -> DataFrame:
         """Each worker's rows in one partition, in row order: once for a whole training."""
         if self.workers:

@@ -188,6 +188,12 @@ def test_text_format_and_row_ids(spark, sf):
     assert list(ids["row_id"]) == list(range(len(ids))) and ids["o_totalprice"].is_monotonic_increasing
 
 
+@pytest.mark.parametrize("unknown", [{"kernel": "global"}, {"kernel": "batched"}, {"merge": "ring"}, {"leaf_values": "newton"}, {"missing": "best"}])
+def test_growers_refuse_what_they_do_not_do(unknown):
+    with pytest.raises(ValueError, match=next(iter(unknown.values()))):
+        grow.HistogramGrower(3, 25, **unknown)
+
+
 @pytest.mark.parametrize("name", ["class_split_gini", "class_split_entropy"])
 def test_class_split_queries_score_all_features(spark, sf, name):
     from histboost import catalogue
