@@ -66,19 +66,24 @@ def finite_vectors(column: pa.Array) -> tuple[np.ndarray, list[np.ndarray]]:
     for k, row in enumerate(column):
         if row.is_valid and len(row.values) and not row.values.null_count:
             x = row.values.to_numpy(zero_copy_only=False).astype(np.float64)
-            with np.errstate(over="ignore"):
-                norm = np.add.reduce(x * x)
-            if np.isfinite(norm) and norm > 0:
+            if np.isfinite(x).all() and x.any():
                 ok[k] = True
                 out.append(x + 0.0)
     return ok, out
 
 
+def measurable(x: np.ndarray) -> np.ndarray:
+    """The vector, or where its squares leave the safe range of doubles the vector over its largest part: cosines stay."""
+    with np.errstate(over="ignore", under="ignore"):
+        square = np.add.reduce(x * x)
+    return x if 1e-200 < square < 1e200 else x / np.abs(x).max()
+
+
 def _digest_rows(id_col: str, vec_col: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ok, vectors = finite_vectors(column_of(batch, vec_col))
-            raw = [x.tobytes() for x in vectors]
+            raw = [measurable(x).tobytes() for x in vectors]
             found = iter(raw)
             data = [next(found) if k else None for k in ok]
             yield pa.RecordBatch.from_arrays(

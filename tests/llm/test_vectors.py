@@ -103,6 +103,50 @@ def test_estimates_stay_within_their_bounds():
     assert abs((guess - q @ x.T).mean()) < 0.02
 
 
+def test_a_far_centroid_costs_neither_recall_nor_exact_scores(spark):
+    rng = np.random.default_rng(8)
+    share = []
+    for norm in (0.0, 0.5, 0.9):
+        x = rng.standard_normal((3000, 48))
+        x = x / np.linalg.norm(x, axis=1)[:, None] * np.sqrt(1 - norm**2) + norm * np.eye(48)[0]
+        rows = [(k, v.tolist(), 0) for k, v in enumerate(x)]
+        rows += rows[:200:20]  # repeated queries
+        got = code_search(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int"), F.col("vec_id") % 60 == 0, block_rows=700, query_rows=20).toPandas()
+        hit = 0
+        for q, part in got.groupby("query_id"):
+            part = part.sort_values("rank")
+            assert list(part["rank"]) == list(range(1, 21)) and (part["vec_id"] != q).all()
+            every = [(-(x[v] @ x[q]), v) for v, *_ in rows if v != q]
+            hit += len(set(v for _, v in sorted(every)[:20]) & set(part["vec_id"]))
+        assert got["query_id"].nunique() == 50 and hit / len(got) >= 0.99 - 0.05 * (len(got) != 1000)
+        share.append(got.groupby("query_id")["scored"].max().mean())
+    assert max(share) <= 1.3 * share[0]
+
+
+def test_a_repeated_query_is_asked_once(spark):
+    rows = [(20, [1.0, 0.0]), (20, [1.0, 0.0]), (40, [0.0, 1.0]), (40, [0.0, 2.0]), (40, [0.5]), *((k, [1.0, k / 100]) for k in range(1, 13)), (13, [2.0])]
+    got = code_search(spark.createDataFrame([(i, v, 0) for i, v in rows], SCHEMA), F.col("vec_id") % 20 == 0, k=10).collect()
+    mine = {q: [r["vec_id"] for r in sorted(got, key=lambda r: r["rank"]) if r["query_id"] == q] for q in (20, 40)}
+    assert mine == {20: list(range(1, 11)), 40: [13]}  # 40 asks with its shortest vector
+
+
+def test_finite_vectors_of_any_size_take_part(spark):
+    rows = [(1, [1e200, 0.0]), (2, [1e200, 1.0]), (3, [3.0, 0.0]), (4, [0.0, 1e-300]), (5, [0.0, 5e-324]), (6, [1e200, 1e200]), (7, [float("inf"), 0.0])]
+    df = spark.createDataFrame([(i, v, 0) for i, v in rows], "vec_id long, embedding array<double>, label int")
+    got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in near_vectors(df).collect()}
+    assert got == {1: (2, 1), 2: (2, 1), 3: (2, 1), 4: (1, 4), 5: (1, 4), 6: (0, 6), 7: (0, 7)}
+    import duckdb
+    import pyarrow as pa
+
+    from histboost.llm.catalogue import NEAR_VECTORS_SQL
+
+    con = duckdb.connect()
+    con.register("embeddings", pa.table({"vec_id": [i for i, _ in rows], "embedding": pa.array([v for _, v in rows], pa.list_(pa.float64()))}))
+    assert {i: (n, c) for i, n, c, _ in con.execute(NEAR_VECTORS_SQL).fetchall()} == got
+    found = code_search(df, F.col("vec_id") == 3, k=4).orderBy("rank").collect()
+    assert [(r["vec_id"], r["score"]) for r in found] == [(1, 3e200), (2, 3e200), (6, 3e200), (4, 0.0)]
+
+
 def test_components_match_union_find(spark):
     rng = np.random.default_rng(9)
     edges = [(int(a), int(b)) for a, b in rng.integers(0, 300, (170, 2))] + [(k, k + 1) for k in range(1000, 1040)] + [(5000, k) for k in range(5001, 5060)] + [(7, 7)]
