@@ -37,13 +37,14 @@ class IdEncoder:
     """Token ids as the library of the vocabulary file gives them.
 
     If ids follow the order of merges (then they serve as ranks), a plain byte-level vocabulary is run by
-    the faster BPE library on the same vocabulary; any other file is left to its own library.
+    the faster BPE library on the same vocabulary; any other file is left to its own library, and so is a
+    text that the faster one refuses (its pattern keeps a stack for each character of white space).
     """
 
     def __init__(self, path: str):
         with open(path, encoding="utf-8") as f:
             settings = json.load(f)
-        self.own = self.fast = None
+        self.path, self.fast = path, None
         model, pre = settings["model"], settings["pre_tokenizer"] or {}
         vocab = model.get("vocab", {})
         merges = [tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model.get("merges", [])]
@@ -55,16 +56,22 @@ class IdEncoder:
             back = {c: b for b, c in _byte_letters().items()}
             special = {t["content"]: t["id"] for t in settings["added_tokens"]}
             self.fast = tiktoken.Encoding("own", pat_str=PreTokenCounter.PATTERN, mergeable_ranks={bytes(back[c] for c in t): i for t, i in vocab.items()}, special_tokens=special)
-        else:
-            from tokenizers import Tokenizer
 
-            self.own = Tokenizer.from_file(path)
-            self.own.no_truncation()
-            self.own.no_padding()
+    @functools.cached_property
+    def own(self):  # noqa: ANN202
+        from tokenizers import Tokenizer
+
+        found = Tokenizer.from_file(self.path)
+        found.no_truncation()
+        found.no_padding()
+        return found
 
     def ids(self, text: str) -> np.ndarray:
         if self.fast is not None:
-            return self.fast.encode_to_numpy(text, allowed_special="all", disallowed_special=()).astype("<u4")
+            try:
+                return self.fast.encode_to_numpy(text, allowed_special="all", disallowed_special=()).astype("<u4")
+            except ValueError:  # a run of about a million white-space characters or more
+                pass
         return np.array(self.own.encode(text, add_special_tokens=False).ids, "<u4")
 
 
@@ -189,8 +196,10 @@ def packed_sequences(df: DataFrame, path: str, capacity: int = 2048, end_id: int
 
     A document is its token ids and then ``end_id``; a null or empty text is that one token.  Documents
     longer than ``capacity`` are cut into pieces of ``capacity``, of which the first may be shorter.  Null
-    ids are packed like others, repeated rows are packed each time; an empty table gives no rows.  Sequences
-    are filled without gaps from offset 0.
+    ids are packed like others, repeated rows are packed each time; an empty table gives no rows.  Texts of
+    any length are encoded whole, runs of millions of spaces or newlines too.  Pieces of equal length are
+    placed in order of hash, id, piece and checksum; other columns are not read.  Sequences are filled
+    without gaps from offset 0.
     """
     pieces = materialise(df.select(id_col, text_col).mapInArrow(_pieces(path, capacity, end_id, id_col, text_col), "doc_id long, piece int, start long, length long, ids_crc32 long"), "pieces")
     counts = {r["length"]: r["count"] for r in pieces.groupBy("length").count().collect()}  # at most ``capacity`` rows
