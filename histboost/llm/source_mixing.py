@@ -110,7 +110,8 @@ def mix_sources(
     equal keys; repeated rows are separate documents.  Documents without tokens come with each whole epoch
     of their source.  ``take_tokens`` is less than ``n_tokens`` only for the document at which a source's
     allotment ends.  Shares are rounded down to tokens, so that a source may miss its exact share by less
-    than one token per level.  A source without tokens yields nothing; an empty table gives no rows.
+    than one token per level.  A source without tokens yields nothing; an empty table gives no rows; a very
+    long text is one document like others, cut where the allotment ends; other columns are not read.
     """
     docs, plan = mixing_plan(df, domain, tokens, budget, weights, max_epochs, seed, id_col)
     mine = docs.join(plan.select(*LEVELS, "whole", "rest", "last"), list(LEVELS)).withColumn("at", _order_key(seed))
@@ -123,13 +124,14 @@ def mix_sources(
 
 
 def mixed_documents(df: DataFrame, domain: Column, tokens: Column, budget: Column, weights: dict[str, dict[str, int]], seed: int = 11, id_col: str = "doc_id") -> DataFrame:
-    """The rows of ``df`` that a single seeded epoch takes, whole and with their own columns."""
+    """The rows of ``df`` that a single seeded epoch takes, whole and with their own columns, whatever these are called.
+
+    The document at which a source's allotment ends stays whole.  Nulls, ties, repeated rows, documents without
+    tokens and the empty table are as in ``mix_sources``; repeated rows of one id are taken or left together."""
     _, plan = mixing_plan(df, domain, tokens, budget, weights, 1, seed, id_col)
     blank = lambda c: F.coalesce(F.col(c).cast("string"), F.lit(""))
-    names = df.columns
-    plan = plan.select(*(F.col(c).alias(f"_{c}") for c in LEVELS), "whole", "last", F.col("tokens").alias("_tokens"), F.col("rest").alias("_rest"))
-    keyed = df.select("*", F.coalesce(domain, F.lit("")).alias("_d"), blank("lang").alias("_l"), blank("source").alias("_s"), tokens.alias("_n"))
-    joined = keyed.join(plan, (F.col("_d") == F.col("_domain")) & (F.col("_l") == F.col("_lang")) & (F.col("_s") == F.col("_source")))
-    end = F.struct(F.col("last.key"), F.col("last.id"), F.col("last.n_tokens"))
-    at = F.struct(_seeded(seed, F.col("whole"), id_col).alias("key"), F.coalesce(F.col(id_col), F.lit(-(2**63))).alias("id"), F.col("_n").alias("n_tokens"))
-    return joined.filter((F.col("whole") >= 1) | (F.col("last").isNotNull() & (at <= end))).select(*names)
+    row = F.struct(*(F.col(f"`{c}`") for c in df.columns)).alias("row")
+    keyed = df.select(row, F.col(id_col).alias("doc_id"), F.coalesce(domain, F.lit("")).alias("domain"), blank("lang").alias("lang"), blank("source").alias("source"), tokens.alias("n_tokens"))
+    joined = keyed.join(plan.select(*LEVELS, "whole", "last"), list(LEVELS))
+    end = F.struct(F.col("last.key").alias("key"), F.col("last.id").alias("id"), F.col("last.n_tokens").alias("n_tokens"))
+    return joined.filter((F.col("whole") >= 1) | (F.col("last").isNotNull() & (_order_key(seed) <= end))).select("row.*")
