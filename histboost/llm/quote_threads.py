@@ -60,6 +60,7 @@ def reply_links(messages: DataFrame) -> DataFrame:
     each = messages.filter(F.col("conv_id").isNotNull() & F.col("turn").isNotNull()).select("conv_id", "turn", F.explode("passages").alias("p")).select(
         "conv_id", "turn", "p.level", F.md5("p.norm").alias("hash")
     )
+    each = materialise(each, "passages")  # texts are parsed once for both sides of the join
     quoted = each.filter("level > 0").distinct()
     wrote = each.filter("level = 0").groupBy("conv_id", "hash").agg(F.min("turn").alias("origin"))
     found = quoted.join(wrote, ["conv_id", "hash"]).filter("origin < turn")
@@ -87,7 +88,8 @@ def reply_ordered(df: DataFrame) -> DataFrame:
     text is the empty one; null roles format as the empty role; messages with a null conversation or turn
     are never linked (a null conversation is still one group of positions, null turns come first).  Quotes
     that match no earlier message of the conversation are dropped from the body and counted in
-    ``n_quotes`` only.
+    ``n_quotes`` only.  Texts of any length and lines without end are parsed whole, inside their row; an
+    empty table gives no rows; other columns are not read.
     """
     text = F.coalesce("text", F.lit(""))
     messages = df.select("conv_id", "turn", "role", own_text(text).alias("body"), passages(text).alias("passages"))
