@@ -70,7 +70,7 @@ class GlobAutomaton:
     """All globs in one Shift-And automaton; ``match`` tells for each text which globs accept it whole."""
 
     def __init__(self, globs: list[str]):
-        accept, loop_any, loop_part, start, enter, at = 0, 0, 0, 0, [0] * 256, 0
+        accept, loop_any, loop_part, loop_one, start, enter, at = 0, 0, 0, 0, 0, [0] * 256, 0
         self.finals = []
         for glob in globs:
             bit = 1 << at
@@ -84,14 +84,16 @@ class GlobAutomaton:
                     for byte in (literal or char).encode("utf-8") if not one else b"?":
                         at += 1
                         bit = 1 << at
-                        for c in [c for c in range(256) if c != 47] if one else [byte]:
+                        # A character's first byte enters, the bytes that continue it stay.
+                        for c in [c for c in range(256) if c != 47 and not 128 <= c < 192] if one else [byte]:
                             enter[c] |= bit
+                        loop_one |= bit if one else 0
             accept |= bit
             self.finals.append(at)
             at += 1
         self.words = max(1, -(-at // 64))
         self.start, self.enter = start, enter
-        self.stay = [loop_any | (0 if c == 47 else loop_part) for c in range(256)]
+        self.stay = [loop_any | (0 if c == 47 else loop_part) | (loop_one if 128 <= c < 192 else 0) for c in range(256)]
         self.enter_words = np.array([self._split(x) for x in self.enter])
         self.stay_words = np.array([self._split(x) for x in self.stay])
 
