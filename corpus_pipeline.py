@@ -32,7 +32,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Operator 6: secrets are replaced in the text by a mark, and the length is set anew where it was known."""
-    cleaned = redact_secrets(docs)
+    cleaned = redact_secrets(docs, vocabulary=vocabulary("byte_bpe_50k.json"))
     return cleaned.withColumn("n_chars", F.when(F.col("n_chars").isNotNull(), F.coalesce(F.length("text"), F.lit(0)).cast("long"))).select(*docs.columns)
 
 

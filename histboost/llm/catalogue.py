@@ -65,7 +65,7 @@ def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_secret_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return secret_spans(table(spark, sf_dir, "documents"))
+    return secret_spans(table(spark, sf_dir, "documents"), vocabulary=vocabulary("byte_bpe_50k.json"))
 
 
 def op7_slack_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -189,8 +189,12 @@ FROM all_
 
 NEAR_VECTORS_SQL = """
 WITH RECURSIVE v AS (
-  SELECT vec_id, embedding::DOUBLE[] AS e, list_inner_product(embedding::DOUBLE[], embedding::DOUBLE[]) AS s FROM embeddings
-), good AS (SELECT * FROM v WHERE s > 0 AND isfinite(s)),
+  SELECT vec_id, embedding::DOUBLE[] AS e, list_inner_product(embedding::DOUBLE[], embedding::DOUBLE[]) AS s,
+    list_max(list_transform(embedding::DOUBLE[], lambda c: abs(c))) AS most,
+    coalesce(list_bool_and(list_transform(embedding::DOUBLE[], lambda c: c IS NOT NULL AND isfinite(c))), false) AS finite FROM embeddings
+), usable AS (
+  SELECT vec_id, CASE WHEN s > 1e-200 AND s < 1e200 THEN e ELSE list_transform(e, lambda c: c / most) END AS e FROM v WHERE finite AND most > 0
+), good AS (SELECT vec_id, e, list_inner_product(e, e) AS s FROM usable),
 links AS (
   SELECT a.vec_id AS u, b.vec_id AS w FROM good a JOIN good b ON a.vec_id <> b.vec_id AND len(a.e) = len(b.e)
   WHERE list_inner_product(a.e, b.e) >= 0.95e0 * sqrt(a.s) * sqrt(b.s)

@@ -62,6 +62,21 @@ def test_packing_is_an_exact_round_trip(spark):
     assert len(twice) == 2 and len({(r["sequence_id"], r["offset"]) for r in twice}) == 2
 
 
+@pytest.mark.parametrize("unit", [" ", "\n", " \n\t\u3000", "x", "1"])
+def test_runs_of_two_million_characters_are_packed_as_the_library_has_them(unit):
+    from histboost.llm.slack_packing import encoder
+
+    text = "a" + unit * (2_000_000 // len(unit)) + "b"
+    assert encoder(PATH).ids(text).tolist() == library([text])[0]
+
+
+def test_token_counts_of_repeated_and_very_long_texts(spark):
+    texts = [" " * 1_500_000 + "a", "word " * 300_000]
+    rows = docs(spark, texts).union(docs(spark, texts)).collect()
+    got = sorted((r["doc_id"], r["n_tokens"]) for r in token_counts(spark.createDataFrame(rows, DOCS), PATH).collect())
+    assert got == [(k, len(ids)) for k, ids in enumerate(library(texts)) for _ in range(2)]
+
+
 @settings(max_examples=60, deadline=None)
 @given(st.dictionaries(st.integers(1, 40), st.integers(1, 30), max_size=12))
 def test_bins_hold_everything_once_and_the_longest_first(counts):
@@ -139,6 +154,58 @@ def test_contexts_within_longer_names_and_beyond_base_spans(text, left):
         assert [m.span() for m in contexts(t)] == [m.span() for m in CONTEXT.finditer(t)]
 
 
+def brute_guesses(text, min_cost, ranks):
+    """Context values beyond the base spans, judged by the cheapest of all segmentations."""
+    from histboost.llm.secret_scan import ALIKE, CHAR, CONTEXT, SEGMENT, segments
+
+    def cheapest(v, at, brute, known):
+        if (at, brute) not in known:
+            ways = [e + SEGMENT + cheapest(v, end, False, known) for end, e, _ in segments(v, at, v.lower(), v.lower().translate(ALIKE), ranks)] if at < len(v) else [0.0]
+            known[at, brute] = min([*ways, *([CHAR + (0 if brute else SEGMENT) + cheapest(v, at + 1, True, known)] if at < len(v) else [])])
+        return known[at, brute]
+
+    held = {k for m in re.finditer(r"[a-z]+:(\d+):(\d+)", base_spans(text)) for k in range(int(m[1]), int(m[2]))}
+    out = []
+    for m in CONTEXT.finditer(text):
+        v = m[1].rstrip(".,;:!?)]}")
+        at = range(m.start(1), m.start(1) + len(v))
+        if len(v) >= 8 and not held.issuperset(at) and cheapest(v, 0, False, {}) >= min_cost:
+            out.append(f"guess:{at.start}:{at.stop}")
+    return out
+
+
+def test_guess_spans_match_brute_force(spark):
+    from histboost.llm.secret_scan import MIN_COST, WORDS, corpus_words, plain_words, word_ranks
+
+    values = ["international", "announcement1", "Xk9$vT2!qLm#8", "mydogisnamedfred", "aaaaaaaaaaaaaaaa", "qwertyuiop", "20240131x9", "correct-horse", "P@ssw0rd", "zq8rT1vW", "summer#2019#xx"]
+    texts = [f"{name}{v} and then." for v in values for name in ("the password is ", "DB_PWD=", "client_secret: ")] + ["an international announcement"] * 3 + SECRET_TEXTS
+    ranks = word_ranks(WORDS, corpus_words(docs(spark, texts), least_docs=3))
+    assert "international" in ranks and "announcement" in ranks and "xk" not in ranks and "mydogisnamedfred" not in ranks
+    assert corpus_words(docs(spark, texts), words=2, least_docs=3) == sorted(corpus_words(docs(spark, texts), least_docs=3)[:2], key=lambda w: (-sum(w in plain_words(t or "") for t in texts), w))
+    for r, t in zip(secret_spans(docs(spark, texts)).orderBy("doc_id").collect(), texts):
+        assert [s for s in r["spans"].split(",") if s.startswith("guess")] == brute_guesses(t or "", MIN_COST, ranks), t
+
+
+def test_ordinary_words_are_no_secrets():
+    from histboost.llm.secret_scan import WORDS, vocabulary_words, word_ranks
+
+    ranks = word_ranks(WORDS, vocabulary_words(PATH))
+    for word in ("international", "announcement", "communication", "Responsibility"):
+        assert scan(f"the password is {word}.", ranks=ranks) == [] and redact(f"token: {word}", scan(f"token: {word}", ranks=ranks)) in (f"token: {word}", "[secret]")
+    assert scan("the password is xK9#mQ2$vL", ranks=ranks)
+
+
+def test_secrets_of_odd_tables(spark):
+    long = "x " * 400_000 + "pwd: Xk9$vT2!qLm#8 " + "y" * 300_000
+    rows = docs(spark, [long, None, ""]).union(docs(spark, [long, "token: " + "aB3#x" * 20_000, ""])).withColumn("spans", F.lit(1))
+    got = sorted((r["doc_id"], r["n_guess"], r["spans"]) for r in secret_spans(rows).collect())
+    at = long.index("Xk9")
+    assert got == [(0, 1, f"guess:{at}:{at + 13}")] * 2 + [(1, 0, ""), (1, 1, "guess:7:100007")] + [(2, 0, "")] * 2
+    out = redact_secrets(rows).filter("doc_id = 0").collect()
+    assert [r["text"] for r in out] == [long.replace("Xk9$vT2!qLm#8", "[secret]")] * 2
+    assert secret_spans(rows.limit(0)).count() == 0 and redact_secrets(rows.limit(0)).columns == rows.columns
+
+
 def test_redaction_leaves_no_secret_and_all_rows(spark):
     df = docs(spark, SECRET_TEXTS).withColumn("spans", F.lit(1))
     out = redact_secrets(df).orderBy("doc_id").collect()
@@ -154,8 +221,20 @@ def glob_regex(glob):
     return re.compile(out)
 
 
+def test_a_question_mark_is_one_character():
+    globs = ["a?b", "a??b", "?", "??*", "é?日"]
+    texts = ["aéb", "a日b", "ab", "a日🙂b", "é", "🙂", "日本", "éx日", "é🙂日", "a/b"]
+    assert GlobAutomaton(globs).match([t.encode() for t in texts]).tolist() == [[bool(glob_regex(g).fullmatch(t)) for g in globs] for t in texts]
+
+
+def test_very_long_and_repeated_urls(spark):
+    urls = ["https://a.example.com/en/" + "x" * 100_000, "http://h/" + "q/" * 40_000 + "wp-login?x", "http://" + "h" * 50_000 + "/en/"] * 2
+    got = url_verdicts(spark.createDataFrame([(k % 3, u) for k, u in enumerate(urls)], "page_id long, url string")).orderBy("page_id").collect()
+    assert [(r["rule"], r["verdict"]) for r in got] == [("com/en/", "block")] * 2 + [(None, "block")] * 2 + [(None, "allow")] * 2
+
+
 @settings(max_examples=150, deadline=None)
-@given(st.lists(st.text("ab/*?.\\", min_size=1, max_size=40), min_size=1, max_size=6), st.lists(st.text("ab/.", max_size=30), max_size=6))
+@given(st.lists(st.text("abé日/*?.\\", min_size=1, max_size=40), min_size=1, max_size=6), st.lists(st.text("abé日/.", max_size=30), max_size=6))
 def test_automaton_agrees_with_regular_expressions(globs, texts):
     globs = [g if (len(g) - len(g.rstrip("\\"))) % 2 == 0 else g + "a" for g in globs]
     got = GlobAutomaton(globs).match([t.encode() for t in texts])
@@ -263,6 +342,12 @@ def test_mixing_of_whole_documents(spark, sf):
     df = spark.read.parquet(f"{sf}/documents.parquet")
     out = mixed_documents(df, catalogue.source_domain(), word_tokens(F.col("text")), F.expr("total div 2"), {})
     assert out.columns == df.columns and 0 < out.count() < df.count() and out.exceptAll(df).count() == 0
+    names = ["row", "whole", "last", "_d", "_n", "domain", "n_tokens", "tokens", "share", "rest", "key", "bucket", "start", "at", "epoch"]
+    more = df.select("*", *(F.lit(k).alias(n) for k, n in enumerate(names)))
+    assert mixed_documents(more, catalogue.source_domain(), word_tokens(F.col("text")), F.expr("total div 2"), {}).drop(*names).exceptAll(out).count() == 0
+    two = df.unionByName(df)
+    both = mixed_documents(two, catalogue.source_domain(), word_tokens(F.col("text")), F.expr("total div 2"), {}).groupBy("doc_id").count()
+    assert [r["count"] for r in both.select("count").distinct().collect()] == [2]
     assert mixed_documents(df.limit(0), catalogue.source_domain(), word_tokens(F.col("text")), F.expr("total div 2"), {}).count() == 0
 
 
