@@ -14,7 +14,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from histboost.llm import catalogue
-from histboost.llm.kn_quality import LEAST_DOCS, ORDER, POOLED, SYMBOLS, Model, grams, quality_filter, quality_scores, train
+from histboost.llm.kn_quality import LEAST_DOCS, ORDER, POOLED, SYMBOLS, grams, log_probabilities, quality_filter, quality_scores, tables_of, train
 from histboost.llm.quote_threads import reply_ordered
 from histboost.llm.secret_scan import guess_cost, listed, redact, redact_secrets, scan, secret_spans
 from histboost.llm.shingle_join import band_slices, differences, set_id, shingle_components, shingle_representatives, shingles, tile_keys
@@ -419,7 +419,7 @@ def test_shingles_do_not_depend_on_the_block():
 def test_model_matches_kneser_ney_by_hand(spark):
     texts = ["the cat sat on the mat.", "the rat sat", "a cat and a rat! THE END 123", "the the the"]
     rows = train(spark.createDataFrame([("en", t) for t in texts], "lang string, text string"))
-    table = Model(rows.filter("lang = 'en'").toArrow()).dense("en")
+    tables = tables_of(rows.filter("lang = 'en'").toPandas())
     counts = {ORDER: defaultdict(int)}
     for t in texts:
         for g in grams(t):
@@ -445,9 +445,39 @@ def test_model_matches_kneser_ney_by_hand(spark):
         c = counts[k].get(g, 0)
         return (max(0.0, c - d(min(3, c))) if c else 0.0) / sum(mine.values()) + back * p(k - 1, g % SYMBOLS ** (k - 1))
 
-    for g in [*map(int, grams("the cat xyz on THE mat? 9"))]:
-        assert float(table[g]) == pytest.approx(np.log(p(ORDER, g)), abs=1e-3)
-    assert np.exp(table.reshape(-1, SYMBOLS)[int(grams("the")[-1])].astype(float)).sum() == pytest.approx(1.0, abs=1e-3)
+    codes = grams("the cat xyz on THE mat? 9 é")
+    assert log_probabilities(tables, codes) == pytest.approx([np.log(p(ORDER, int(g))) for g in codes], abs=1e-3)
+    for context in (int(grams("the")[-1]), int(grams("qqq")[-1])):
+        after = context % SYMBOLS ** (ORDER - 1) * SYMBOLS + np.arange(SYMBOLS)
+        assert np.exp(log_probabilities(tables, after)).sum() == pytest.approx(1.0, abs=1e-3)
+
+
+def test_perplexities_by_joins_match_lookups(spark, monkeypatch):
+    """Chunks of few documents, several languages and a long text: the same as looking every n-gram up."""
+    from histboost.llm import kn_quality
+
+    rng = np.random.default_rng(6)
+    words = ["the", "cat", "sät", "on", "mats", "x1", "日本", "QUIET", "!?"]
+    some = [(k, " ".join(rng.choice(words, int(rng.integers(0, 40)))), str(rng.choice(["en", "de", "rare"], p=[0.6, 0.35, 0.05]))) for k in range(400)]
+    some += [(400, "the cat sat " * 20_000, "en"), (401, None, "en"), (402, "", None), (403, "the mats", None), (None, "on the cat", "xx"), (7, some[7][1], some[7][2]), (404, "a" * 300 + " b", "de")]
+    df = spark.createDataFrame(some, "doc_id long, text string, lang string").repartition(3)
+    labels = spark.createDataFrame([(k, 1, 0) for k in range(300)], "doc_id long, quality int, toxic int")
+    rows = kn_quality.fit(df, labels)
+    frame = rows.toPandas()
+    tables = {lang: tables_of(part) for lang, part in frame.groupby("lang")}
+    assert sorted(tables) == sorted([POOLED, "de", "en"])  # too few trusted documents of the rare one
+    got = kn_quality.perplexities(df, rows, "doc_id", "text").collect()
+    assert len(got) == len(some)
+    known = {(r["id"], r["lang"], r["n_chars"]): (r["own"], r["pooled"]) for r in got}
+    for k, text, lang in some:
+        own, pooled = known[k, lang, len(text or "")]
+        if not text:
+            assert own is None and pooled is None
+            continue
+        for value, name in ((own, lang if lang in tables else POOLED), (pooled, POOLED)):
+            assert value == pytest.approx(-log_probabilities(tables[name], grams(text)).mean(), rel=1e-9)
+    monkeypatch.setattr(kn_quality, "SLICE", 97)
+    assert np.concatenate(list(kn_quality.sliced_grams(some[400][1]))).tolist() == grams(some[400][1]).tolist()
 
 
 def test_quality_accuracy_and_edge_cases(spark):
@@ -462,7 +492,7 @@ def test_quality_accuracy_and_edge_cases(spark):
     odd = {r["doc_id"]: r for r in got.filter("doc_id >= 1000000 or doc_id is null").collect()}
     assert not odd[10**6]["keep"] and odd[10**6]["perplexity"] is None and not odd[10**6 + 1]["keep"] and not odd[10**6 + 2]["keep"] and odd[None]["perplexity"] > 0
     kept = quality_filter(df, labels.filter("doc_id % 3 <> 0"))
-    assert kept.columns == df.columns and sorted(r["doc_id"] or -1 for r in kept.select("doc_id").collect()) == sorted(r["doc_id"] or -1 for r in got.filter("keep").select("doc_id").collect())
+    assert kept.columns == df.columns and kept.exceptAll(df).count() == 0 and sorted(r["doc_id"] or -1 for r in kept.select("doc_id").collect()) == sorted(r["doc_id"] or -1 for r in got.filter("keep").select("doc_id").collect())
 
 
 def test_a_language_threshold_is_not_overridden_by_the_pooled_one(spark):
@@ -481,8 +511,8 @@ def test_a_rare_language_has_its_own_model_at_any_size(spark):
 
     rare = F.col("id") % 1000 == 0
     df = spark.range(40_000).select(F.col("id").alias("doc_id"), F.when(rare, "xx").otherwise("en").alias("lang"), F.when(rare, "zug zug").otherwise("the cat").alias("text"))
-    parts = fit(df, df.select("doc_id", F.lit(1).alias("quality"), F.lit(0).alias("toxic"))).value.parts
-    assert sorted(parts) == [POOLED, "en", "xx"]
+    rows = fit(df, df.select("doc_id", F.lit(1).alias("quality"), F.lit(0).alias("toxic")))
+    assert sorted(r["lang"] for r in rows.select("lang").distinct().collect()) == [POOLED, "en", "xx"]
 
 
 def test_counts_of_more_languages_than_a_task_holds():
@@ -503,7 +533,7 @@ def test_symbols_tell_letters_beyond_the_old_table_apart():
 
     for text in ("今日は天気がいいので散歩に行きました", "오늘은날씨가좋아서산책을갔다", "".join(map(chr, range(0x20000, 0x20040)))):
         seen = set(symbols_of(text).tolist())
-        assert seen <= set(range(41, 47)) and len(seen) >= 4
+        assert seen <= set(range(41, SYMBOLS - 1)) and len(seen) >= 0.9 * len(set(text))
     assert symbols_of("。、\u30001Ａ😀a").tolist() == [40, 40, 1, 30, 29, 40, 3]
 
 
@@ -518,6 +548,19 @@ def test_quality_judges_a_language_beyond_latin(spark):
     assert all(got[k] for k in range(80)) and not any(got[100 + k] for k in range(20))
 
 
+def test_quality_of_odd_tables(spark):
+    """Clashing columns, repeated rows, a very long text."""
+    rng = np.random.default_rng(3)
+    words = "some plain words of good text that people write and read every day".split()
+    rows = [(k, " ".join(rng.choice(words, 30)), "en", "s", 0) for k in range(60)] + [(60, " ".join(rng.choice(words, 200_000)), "en", "s", 0), (61, "#$%&*|" * 100_000, "en", "s", 0)]
+    names = ["mark", "row", "id", "own", "pooled", "keep", "_id", "chunk", "shard"]
+    df = spark.createDataFrame(rows + rows, DOCS).select("*", *(F.lit(k).alias(n) for k, n in enumerate(names)))
+    labels = spark.createDataFrame([(k, 1, 0) for k in range(50)] * 2, "doc_id long, quality int, toxic int")
+    kept = quality_filter(df, labels)
+    assert kept.columns == df.columns and sorted(r["doc_id"] for r in kept.select("doc_id").collect()) == sorted([*range(61)] * 2)
+    assert sorted(r["doc_id"] for r in quality_scores(df, labels).filter("not keep").collect()) == [61, 61]
+
+
 def test_quality_without_trusted_documents(spark):
     df = docs(spark, ["some text", "", None])
     none = spark.createDataFrame([(0, 0, 0)], "doc_id long, quality int, toxic int")
