@@ -23,10 +23,10 @@ from collections import Counter
 from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ._support import column_of, small, texts_of
+from ._support import column_of, materialise, small, texts_of
 
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
 ACCESS = re.compile(r"AKIA[A-Z0-9]{14,}")
@@ -61,6 +61,8 @@ ALIKE = str.maketrans("@43!10$57", "aaeiiosst")
 SHORTEST, LONGEST, CORPUS_WORDS, LEAST_DOCS = 3, 24, 30_000, 3
 #: Different words that a task counts at a time.
 COUNTED_WORDS = 500_000
+#: Groups in which the most frequent words are looked for side by side.
+WORD_GROUPS = 64
 _WORD = re.compile(r"[^\W\d_]{%d,}" % SHORTEST)
 _RANK = {w: k + 1 for k, w in reversed(list(enumerate(dict.fromkeys(WORDS))))}
 _NEXT = {a + b for row in WALKS for line in (row, row[::-1]) for a, b in zip(line, line[1:])}
@@ -169,9 +171,9 @@ def plain_words(text: str) -> set[str]:
     out, at = set(), 0
     for a, b in [*held, (len(text), len(text))]:
         if a > at:
-            out.update(w for w in _WORD.findall(text[at:a].lower()) if len(w) <= LONGEST)
+            out.update(_WORD.findall(text[at:a].lower()))
         at = max(at, b)
-    return out
+    return out if len(max(out, key=len, default="")) <= LONGEST else {w for w in out if len(w) <= LONGEST}
 
 
 def _count_words(text_col: str):
@@ -195,7 +197,10 @@ def _count_words(text_col: str):
 def corpus_words(df: DataFrame, text_col: str = "text", words: int = CORPUS_WORDS, least_docs: int = LEAST_DOCS) -> list[str]:
     """The ``words`` words that most documents of ``df`` hold, most frequent first, ties by word."""
     counts = df.select(text_col).mapInArrow(_count_words(text_col), "word string, docs long").groupBy("word").agg(F.sum("docs").alias("docs"))
-    return [r["word"] for r in counts.filter(F.col("docs") >= least_docs).orderBy(F.desc("docs"), "word").limit(words).collect()]
+    # The first of each of a fixed number of groups, then the first of these: neither task nor driver grows with the corpus.
+    group = Window.partitionBy(F.pmod(F.xxhash64("word"), F.lit(WORD_GROUPS))).orderBy(F.desc("docs"), "word")
+    first = counts.filter(F.col("docs") >= least_docs).withColumn("place", F.row_number().over(group)).filter(F.col("place") <= words)
+    return [r["word"] for r in materialise(first.select("word", "docs").orderBy(F.desc("docs"), "word").limit(words), "words").orderBy(F.desc("docs"), "word").collect()]
 
 
 def vocabulary_words(path: str) -> list[str]:
