@@ -414,6 +414,68 @@ def boost_exact_predictions(spark: SparkSession, d: str) -> DataFrame:
 
 # --- boosting with histograms -------------------------------------------------------------------------------------
 
+_HIST = f"{sql.WITH} {sql.vectors_cte()}"
+
+
+def _hist_grower() -> grow.HistogramGrower:
+    return grow.HistogramGrower(2, 8, kernel="sequential", workers=4)
+
+
+@query(f"{_HIST}, {sql.hist_boosted_ctes(1, 8)} SELECT node::INTEGER AS node, feature::INTEGER AS feature, round(s, 6) AS threshold, round(gain, 6) AS gain, m::BIGINT AS m, round(value, 6) + 0e0 AS value FROM (SELECT leaf AS node, feature, s, gain, m_all AS m, NULL::DOUBLE AS value FROM b0x_best UNION ALL SELECT leaf, feature, s, gain, m_all, NULL FROM b0y_best UNION ALL SELECT leaf, NULL, NULL, NULL, count(*), avg(r) FROM b0y GROUP BY leaf)")
+def hist_tree_d2(spark: SparkSession, d: str) -> DataFrame:
+    """A tree of two layers from the histograms of four workers, over all features of VECTORS."""
+    return _nodes(spark, _hist_grower().grow(with_r(datasets.vectors(spark, d))))
+
+
+@query(f"{_HIST}, {sql.hist_boosted_ctes(2, 8)} SELECT row_id, round(h, 6) + 0e0 AS score FROM h2")
+def boost_hist_d2_predictions(spark: SparkSession, d: str) -> DataFrame:
+    """Two boosted trees of two layers from histograms: every row's score."""
+    df = datasets.vectors(spark, d)
+    return boost.fit(df, n_trees=2, step=0.1, grower=_hist_grower()).predict(df).select("row_id", r6("score"))
+
+
+@query()
+def boost_newton(spark: SparkSession, d: str) -> DataFrame:
+    """Leaf values by second derivatives, with the pairwise cost."""
+    s = sets_of(datasets.lines(spark, d))
+    return metrics.ranking_quality(boost.fit(s["train"], loss=losses.PairwiseHinge(), n_trees=2, step=0.3, grower=grow.HistogramGrower(3, 25, leaf_values="newton")).predict(s["test"]))
+
+
+def _kernel_query(kernel: str) -> Query:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        s = sets_of(datasets.events(spark, d))
+        return metrics.ranking_quality(boost.fit(s["train"], n_trees=3, step=0.3, grower=grow.HistogramGrower(3, 25, kernel=kernel, workers=4)).predict(s["test"]))
+
+    run.__name__ = f"boost_kernel_{kernel}"
+    return run
+
+
+for _kernel in ("micro", "batched", "global"):
+    query()(_kernel_query(_kernel))
+
+
+@query()
+def class_tree(spark: SparkSession, d: str) -> DataFrame:
+    """The ancestor's classification tree, on the classes of VECTORS."""
+    e = datasets.vectors(spark, d)
+    rows = e.withColumn("label", F.col("query_id").cast("int"))
+    classes = rows.agg(F.max("label")).first()[0] + 1
+    return trees.node_table(spark, [grow.ClassHistogramGrower(3, 16, classes, "gini", 4).grow(rows)])
+
+
+@query()
+def boost_single_query(spark: SparkSession, d: str) -> DataFrame:
+    """Instances without queries: all rows are documents of one."""
+    df = materialise(datasets.events(spark, d).drop("query_id"), "plain")
+    return boost.fit(df, n_trees=2, step=0.3, grower=grow.HistogramGrower(3, 25)).predict(df, ["row_id", "label"])
+
+
+@query(_nodes_sql(3))
+def subtree_parallel_by_rows(spark: SparkSession, d: str) -> DataFrame:
+    """Nodes are handed to one task each once they have few rows; larger ones go on by layers."""
+    df = materialise(train_rows(spark, d), "train")
+    return _nodes(spark, grow.SubtreeParallelGrower(3, switch_rows=df.count() // 3).grow(df))
+
 
 @query()
 def boost_hist_predictions(spark: SparkSession, d: str) -> DataFrame:
@@ -699,7 +761,7 @@ def bytes_per_layer(spark: SparkSession, d: str) -> DataFrame:
 @query()
 def feature_sample_counts(spark: SparkSession, d: str) -> DataFrame:
     g = grow.HistogramGrower(1, 10, workers=8, feature_fraction=0.5)
-    return g.summaries(g.prepare(train_rows(spark, d)), trees.Tree()).groupBy("feature").agg(F.count("*").alias("workers"), F.sum("rows").alias("rows"))
+    return g.summaries(g.prepare(train_rows(spark, d)), trees.Tree()).groupBy("feature").agg(F.count("*").alias("workers"), F.sum(F.aggregate("rows", F.lit(0.0), lambda a, x: a + x)).alias("rows"))
 
 
 @query()

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 N_LINES = 14
 _LINE_KEY = "l_orderkey, l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice, l_discount, l_tax, l_returnflag, l_linestatus, l_shipdate"
 _F = ", ".join(f"f_{k}" for k in range(N_LINES))
@@ -132,6 +134,29 @@ def layer_ctes(rows: str, out: str, n_features: int = N_LINES) -> str:
 {out} AS (SELECT a.row_id, CASE WHEN b.leaf IS NULL THEN a.leaf ELSE 2 * a.leaf + CASE WHEN a.fs[b.feature + 1] < b.s THEN 1 ELSE 2 END END AS leaf, a.r, a.fs FROM {rows} a LEFT JOIN {out}_best b ON b.leaf = a.leaf)"""
 
 
+def hist_layer_ctes(rows: str, out: str, bins: int, features: int, workers: int = 4) -> str:
+    """``layer_ctes`` by histograms: a summary per leaf, feature and worker, merged in worker order, thresholds of
+    equal mass, interpolated counts and sums.  For a layer whose leaves are all open."""
+    scan = re.sub(r"\b(gaps|tgt|uni|cum|hist_b)\b", rf"{out}_\1", f"{GAPS}, {uniform_cte(bins)}, {CUM}")
+    return f"""
+{out}_i AS (SELECT (leaf * {features} + f) * {workers} + worker AS g, row_number() OVER (PARTITION BY leaf, f, worker ORDER BY row_id) AS n, x, 1e0 AS w, r
+  FROM (SELECT row_id, leaf, row_id % {workers} AS worker, r, unnest(range(0, {features})) AS f, unnest(fs) AS x FROM {rows})), {hist_cte(f"{out}_part", f"{out}_i", bins)},
+{out}_j AS (SELECT g // {workers} AS g, row_number() OVER (PARTITION BY g // {workers} ORDER BY g % {workers}, bin) AS n, p AS x, m AS w, r FROM {out}_part_b), {hist_cte(f"{out}_hist", f"{out}_j", bins)}, {scan},
+{out}_best AS (SELECT g // {features} AS leaf, g % {features} AS feature, s, gain, m_all FROM (
+  SELECT *, row_number() OVER (PARTITION BY g // {features} ORDER BY round(gain, 9) DESC, g, s) AS pos FROM (SELECT *, {gain("l_at", "m_at", "l_all", "m_all")} AS gain FROM {out}_cum WHERE m_at > 0 AND m_at < m_all))
+  WHERE pos = 1 AND gain > 0 AND least(m_at, m_all - m_at) >= 1),
+{out} AS (SELECT a.row_id, CASE WHEN b.leaf IS NULL THEN a.leaf ELSE 2 * a.leaf + CASE WHEN a.fs[b.feature + 1] < b.s THEN 1 ELSE 2 END END AS leaf, a.r, a.fs FROM {rows} a LEFT JOIN {out}_best b ON b.leaf = a.leaf)"""
+
+
+def hist_boosted_ctes(trees: int, bins: int, step: float = 0.1) -> str:
+    """Trees of two layers from histograms on VECTORS, one after the other; ``h``n has (row_id, label, fs, h) after n trees."""
+    out = ["h0 AS (SELECT row_id, label, 0e0 AS h, e AS fs FROM vec_set)"]
+    for k in range(trees):
+        out.append(f"b{k} AS (SELECT row_id, 0 AS leaf, label - h AS r, fs FROM h{k}), {hist_layer_ctes(f'b{k}', f'b{k}x', bins, 64)}, {hist_layer_ctes(f'b{k}x', f'b{k}y', bins, 64)}")
+        out.append(f"h{k + 1} AS (SELECT a.row_id, label, h + {step}e0 * value AS h, a.fs FROM h{k} a JOIN b{k}y z ON z.row_id = a.row_id JOIN (SELECT leaf, avg(r) AS value FROM b{k}y GROUP BY leaf) v ON v.leaf = z.leaf)")
+    return ", ".join(out)
+
+
 TRAIN_ROWS = f"t0 AS (SELECT row_id, 0 AS leaf, label::DOUBLE AS r, {_LIST} AS fs FROM lines WHERE split = 'train')"
 WITH = "WITH RECURSIVE "
 

@@ -91,17 +91,53 @@ def shrink(p: np.ndarray, m: np.ndarray, r: np.ndarray, bins: int) -> tuple[np.n
     return np.array([p[k] for k in keep]), np.array([m[k] for k in keep]), np.array([r[k] for k in keep])
 
 
+def shrink_rows(p: np.ndarray, m: np.ndarray, r: np.ndarray, bins: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Many histograms at once: rows of ascending centroids, empty where the count is 0, each brought down as by
+    ``shrink``.  Returns the rows pushed to the left, and the size of each."""
+    order = np.argsort(m <= 0, axis=1, kind="stable")
+    size = (m > 0).sum(axis=1)
+    width = max(int(size.max(initial=0)), 1)
+    pad = lambda v: np.concatenate([np.take_along_axis(np.broadcast_to(v, m.shape), order[:, :width], 1).astype(float), np.zeros((len(m), 1))], axis=1)
+    p, m, r = pad(p), pad(m), pad(r)
+    at = np.arange(width + 1)[None, :]
+    after = np.where(at + 1 < size[:, None], at + 1, width)  # the last column stands for "none"
+    before = np.where((at > 0) & (at < size[:, None]), at - 1, width)
+    alive = at < size[:, None]
+    gap = np.where(after < width, np.take_along_axis(p, after, 1) - p, np.inf)
+    gap[~alive] = np.inf
+    left, live = size.copy(), np.nonzero(size > bins)[0]
+    while len(live):
+        k = np.argmin(gap if len(live) == len(gap) else gap[live], axis=1)
+        n = after[live, k]
+        mine, theirs = m[live, k], m[live, n]
+        here = (mine * p[live, k] + theirs * p[live, n]) / (mine + theirs)
+        p[live, k], m[live, k] = here, mine + theirs
+        r[live, k] += r[live, n]
+        alive[live, n], gap[live, n] = False, np.inf
+        far, back = after[live, n], before[live, k]
+        after[live, k], before[live, far] = far, k
+        gap[live, k] = np.where(far < width, p[live, far] - here, np.inf)
+        gap[live, back] = np.where(back < width, here - p[live, back], np.inf)
+        left[live] -= 1
+        live = live[left[live] > bins]
+    order = np.argsort(~alive, axis=1, kind="stable")[:, : max(1, min(bins, width))]
+    return *(np.take_along_axis(v, order, 1) for v in (p, m, r)), left
+
+
 def batched(x: np.ndarray, r: np.ndarray, bins: int, chunk: int = 4096) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """K4: chunks are sorted in and the excess joined at once; the order inside a chunk does not matter."""
     p, m, s = np.zeros(0), np.zeros(0), np.zeros(0)
     for lo in range(0, len(x), chunk):
-        values, at = np.unique(np.concatenate([p, x[lo : lo + chunk]]), return_inverse=True)
-        weights = np.concatenate([m, np.ones(len(x[lo : lo + chunk]))])
-        sums = np.concatenate([s, r[lo : lo + chunk]])
-        p, m, s = shrink(values, np.bincount(at, weights), np.bincount(at, sums), bins)
+        p, m, s = joined([(p, m, s), (x[lo : lo + chunk], np.ones(len(x[lo : lo + chunk])), r[lo : lo + chunk])], bins)
     return p, m, s
 
 
+def joined(some: list[tuple[np.ndarray, np.ndarray, np.ndarray]], bins: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Histograms (or unit bins) taken together at once and brought down; their order does not matter."""
+    p, at = np.unique(np.concatenate([h[0] for h in some]), return_inverse=True)
+    return shrink(p, *(np.bincount(at, np.concatenate([h[k] for h in some]), minlength=len(p)) for k in (1, 2)), bins)
+
+
 def _kernel_rows(kernel: str, bins: int, keys: list[str], value: str, response: str, order: list[str]):
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         key = [pdf[k].iloc[0] for k in keys]

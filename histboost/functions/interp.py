@@ -8,8 +8,6 @@ by a response sum is left.
 
 from __future__ import annotations
 
-import math
-
 import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -35,19 +33,13 @@ def uniform_thresholds(p: np.ndarray, m: np.ndarray, k: int) -> np.ndarray:
     (m_j - m_i) u^2 + 2 m_i u = 2 (target - mass up to the gap's first centroid)."""
     p, m = np.asarray(p, float), np.asarray(m, float)
     at = np.cumsum(m) - m / 2
-    out = []
-    for j in range(1, k):
-        target = j * m.sum() / k
-        i = int(np.searchsorted(at, target, side="right")) - 1
-        if i < 0:
-            out.append(p[0])
-        elif i >= len(p) - 1:
-            out.append(p[-1])
-        else:
-            d, a = 2 * (target - at[i]), m[i + 1] - m[i]
-            u = d / (2 * m[i]) if a == 0 else (-m[i] + math.sqrt(max(0.0, m[i] ** 2 + a * d))) / a
-            out.append(p[i] + u * (p[i + 1] - p[i]))
-    return np.array(out)
+    target = np.arange(1, k) * m.sum() / k
+    found = np.searchsorted(at, target, side="right") - 1
+    i = np.clip(found, 0, max(0, len(p) - 2))
+    j = np.minimum(i + 1, len(p) - 1)
+    d, a = 2 * (target - at[i]), m[j] - m[i]
+    u = np.where(a == 0, d / (2 * m[i]), (-m[i] + np.sqrt(np.maximum(0.0, m[i] ** 2 + a * d))) / np.where(a == 0, 1.0, a))
+    return np.where(found < 0, p[0], np.where(found >= len(p) - 1, p[-1], p[i] + u * (p[j] - p[i])))
 
 
 def cum_at_centroids(bin_rows: DataFrame, keys: list[str]) -> DataFrame:

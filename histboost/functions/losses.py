@@ -17,6 +17,9 @@ class SquaredLoss:
     def gradient(self, df: DataFrame) -> DataFrame:
         return df.withColumn("r", F.col("label") - F.col("h"))
 
+    def second(self, df: DataFrame) -> DataFrame:
+        return self.gradient(df).withColumn("w", F.lit(1.0))
+
 
 class PairwiseHinge:
     """Squared hinge over preference pairs of a query.
@@ -32,9 +35,17 @@ class PairwiseHinge:
         self.margin, self.grades = margin, grades
 
     def gradient(self, df: DataFrame) -> DataFrame:
+        return self.second(df).drop("w")
+
+    def second(self, df: DataFrame) -> DataFrame:
+        """The response, and as ``w`` twice the number of the row's pairs within the margin.  Grades other than
+        0 to ``grades`` - 1 raise an error: their pairs would be missed."""
+        from .metrics import graded_rows
+
+        df = graded_rows(df, self.grades)
         near = "OVER (PARTITION BY query_id ORDER BY h RANGE BETWEEN {} AND {})"
         above, below = near.format(f"{float(self.margin)!r}D PRECEDING", "UNBOUNDED FOLLOWING"), near.format("UNBOUNDED PRECEDING", f"{float(self.margin)!r}D FOLLOWING")
-        up, down = F.lit(0.0), F.lit(0.0)
+        up, down, pairs = F.lit(0.0), F.lit(0.0), F.lit(0.0)
         for g in range(self.grades):
             over = lambda what, frame: F.expr(f"{what}(CASE WHEN label = {g} THEN h END) {frame}")  # noqa: E731, B023
             # worse rows j of grade g with h_j > h_i - margin: slack = margin - h_i + h_j
@@ -43,7 +54,8 @@ class PairwiseHinge:
             better = over("count", below) * (self.margin + F.col("h")) - F.coalesce(over("sum", below), F.lit(0.0))
             up = up + F.when(F.col("label") > g, worse).otherwise(0.0)
             down = down + F.when(F.col("label") < g, better).otherwise(0.0)
-        return df.withColumn("r", 2.0 * (up - down))
+            pairs = pairs + F.when(F.col("label") > g, over("count", above)).when(F.col("label") < g, over("count", below)).otherwise(0)
+        return df.withColumns({"r": 2.0 * (up - down), "w": 2.0 * pairs})
 
     def gradient_by_pairs(self, df: DataFrame) -> DataFrame:
         """The same by listing the pairs; for small queries and as a check."""
@@ -65,6 +77,13 @@ class ListwiseSoftmax:
         want = F.pow(F.lit(2.0), F.col("label"))
         return df.withColumn("r", want / F.sum(want).over(every) - top / F.sum(top).over(every))
 
+    def second(self, df: DataFrame) -> DataFrame:
+        """The response, and as ``w`` the variance of the score's share."""
+        every = Window.partitionBy("query_id")
+        top = F.exp(F.col("h") - F.max("h").over(every))
+        share = top / F.sum(top).over(every)
+        return self.gradient(df).withColumn("w", share * (1 - share))
+
 
 class ExprLoss:
     """A user's negative gradient as an expression over label and h (and any other column)."""

@@ -58,7 +58,33 @@ def preference_pairs(df: DataFrame, score: str = "score") -> DataFrame:
     return a.join(b, "query_id").filter("y_i > y_j").select("query_id", "i", "j", "h_i", "h_j")
 
 
-def pairwise_loss(df: DataFrame, score: str = "score", margin: float = 1.0) -> DataFrame:
+def pairwise_loss(df: DataFrame, score: str = "score", margin: float = 1.0, grades: int = 5) -> DataFrame:
+    """One row: squared hinge loss, share of pairs in the right order (ties half), and pairs of different grades.
+
+    No pair is listed: sorted by score, the worse rows that a row has within its margin are a range, and running
+    counts, sums and sums of squares per grade give what its pairs contribute."""
+    frame = lambda to: f"OVER (PARTITION BY query_id ORDER BY _h RANGE BETWEEN {to})"
+    near, upto, same, every = frame(f"{float(margin)!r}D PRECEDING AND UNBOUNDED FOLLOWING"), frame("UNBOUNDED PRECEDING AND CURRENT ROW"), frame("CURRENT ROW AND CURRENT ROW"), "OVER (PARTITION BY query_id)"
+    rows, a = graded_rows(df, grades).withColumn("_h", F.col(score).cast("double")), margin - F.col("_h")
+    loss, right, pairs = F.lit(0.0), F.lit(0.0), F.lit(0)
+    for g in range(grades - 1):
+        over = lambda what, frame, of="_h": F.coalesce(F.expr(f"{what}(CASE WHEN label = {g} THEN {of} END) {frame}"), F.lit(0.0))  # noqa: E731, B023
+        better = F.col("label") > g
+        loss = loss + F.when(better, a * a * over("count", near) + 2 * a * over("sum", near) + over("sum", near, "_h * _h")).otherwise(0.0)
+        right = right + F.when(better, over("count", upto) - over("count", same) / 2).otherwise(0.0)
+        pairs = pairs + F.when(better, over("count", every)).otherwise(0)
+    sums = rows.select(loss.alias("loss"), right.alias("right"), pairs.cast("long").alias("pairs")).agg(F.sum("loss").alias("loss"), F.sum("right").alias("right"), F.sum("pairs").alias("pairs"))
+    return sums.select(F.when(F.col("pairs") > 0, F.col("loss")).alias("loss"), F.try_divide("right", F.col("pairs").cast("double")).alias("accuracy"), F.coalesce("pairs", F.lit(0)).alias("pairs"))
+
+
+def graded_rows(df: DataFrame, grades: int) -> DataFrame:
+    """``df``, or an error if a grade is not one of 0 to ``grades`` - 1: its pairs would be missed."""
+    wrong = F.raise_error(F.concat(F.lit(f"a grade is not one of 0 to {grades - 1}: "), F.coalesce(F.col("label").cast("string"), F.lit("null"))))
+    return df.withColumn("label", F.when(F.col("label").isin(list(range(grades))), F.col("label")).otherwise(wrong))
+
+
+def pairwise_loss_listed(df: DataFrame, score: str = "score", margin: float = 1.0) -> DataFrame:
+    """The same by listing the pairs; for small queries and as a check."""
     slack = F.greatest(F.lit(0.0), margin - (F.col("h_i") - F.col("h_j")))
     right = F.when(F.col("h_i") > F.col("h_j"), 1.0).when(F.col("h_i") == F.col("h_j"), 0.5).otherwise(0.0)
     return preference_pairs(df, score).agg(F.sum(slack * slack).alias("loss"), F.avg(right).alias("accuracy"), F.count("*").alias("pairs"))

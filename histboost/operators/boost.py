@@ -13,7 +13,6 @@ from pyspark.sql import functions as F
 
 from ..functions import metrics
 from ..functions.losses import SquaredLoss, ordinal_targets
-from ..sources import materialise
 from ..sources.datasets import feature_columns
 from .grow import HistogramGrower, State, matrix
 from .tree import NODE_SCHEMA, Tree, node_table
@@ -96,27 +95,20 @@ def fit(train: DataFrame, *, loss=None, n_trees: int = 10, step: float = 0.1, gr
     shuffled after the first layout; other costs shuffle narrow rows by query for their gradient.  Every
     ``checkpoint_every`` trees the scores are written with the rows, in between the last trees are
     re-evaluated.  With ``patience`` growth ends when the validation error has not improved for as many
-    checkpoints.
+    checkpoints.  Without ``query_id`` all rows are documents of one query.
     """
     loss, grower = loss or SquaredLoss(), grower or HistogramGrower()
-    features = feature_columns(train)
-    fill = getattr(grower, "fill", 0.0)
-    rows = train.select("row_id", "query_id", "worker_id", "label", *features)
+    features, fill = feature_columns(train), getattr(grower, "fill", 0.0)
+    rows = train.withColumns({c: F.lit(0) for c in ("query_id", "worker_id") if c not in train.columns}).select("row_id", "query_id", "worker_id", "label", *features)
     rows = rows.fillna(fill, features) if fill is not None else rows
-    now = materialise(grower.prepare(rows.withColumn("h", F.lit(0.0))), "train")
-    edges = grower.edges(now)
+    now = grower.prepare(rows.withColumn("h", F.lit(0.0)))
     model, state, best, stale = BoostModel([], step, fill), State((), step), float("inf"), 0
     for k in range(n_trees):
-        if loss.inline:
-            tree = grower.grow(now, state, edges, k)
-        else:
-            work = _advanced(now, state)
-            responses = loss.gradient(work.select("row_id", "query_id", "label", "h")).select("row_id", "r")
-            tree = grower.grow(materialise(grower.prepare(work.drop("h").join(responses, "row_id")), "responses"), State((), step), edges, k)
+        tree = grower.grow(now, state, k) if loss.inline else grower.grow(grower.with_responses(now, state, loss), State((), step), k)
         model.trees.append(tree)
         state = State((*state.trees, tree), step)
         if (k + 1) % checkpoint_every == 0 and k + 1 < n_trees:
-            now, state = materialise(_advanced(now, state), "train"), State((), step)
+            now, state = grower.advanced(now, state), State((), step)
             if patience and valid is not None:
                 error = metrics.squared_loss(model.predict(valid)).first()["rmse"]
                 best, stale = (error, 0) if error < best else (best, stale + 1)
@@ -125,23 +117,6 @@ def fit(train: DataFrame, *, loss=None, n_trees: int = 10, step: float = 0.1, gr
     return model
 
 
-def _advanced(now: DataFrame, state: State) -> DataFrame:
-    """The rows with ``h`` brought up to date, where they are."""
-    if not state.trees:
-        return now
-    features = feature_columns(now)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for frame in batches:
-            x, at = matrix(frame, features, None), frame.schema.names.index("h")
-            h = frame.column(at).to_numpy(zero_copy_only=False).astype(float)
-            for t in state.trees:
-                h = h + state.step * t.predict(x)
-            yield pa.RecordBatch.from_arrays([pa.array(h) if k == at else c for k, c in enumerate(frame.columns)], names=frame.schema.names)
-
-    return now.mapInArrow(run, now.schema)
-
-
 def staged_eval(model: BoostModel, df: DataFrame, every: int = 10, k: int = 10, config: str = "", split: str = "") -> DataFrame:
     """(config, split, iter, err, ndcg, rmse): the curve of the metrics over the trees, in one evaluation."""
     rows = model.staged(df, every).withColumn("query_id", F.struct("iter", "query_id"))

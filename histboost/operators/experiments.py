@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import time
+from concurrent.futures import ThreadPoolExecutor
+from functools import partial, reduce
 from itertools import product
 
 import numpy as np
@@ -23,15 +25,25 @@ def parts(df: DataFrame) -> dict[str, DataFrame]:
     return {s: kept.filter(F.col("split") == s) for s in ("train", "valid", "test")}
 
 
+#: Trainings that are submitted side by side: each by itself leaves cores idle between its layers.
+SIDE_BY_SIDE = 6
+
+
+def together(runs: list) -> list:  # noqa: ANN401
+    """Results of independent calls, submitted from as many threads."""
+    with ThreadPoolExecutor(SIDE_BY_SIDE) as pool:
+        return list(pool.map(lambda f: f(), runs))
+
+
 def curves(sets: dict[str, DataFrame], growers: dict[str, object], n_trees: int, step: float, every: int, splits: tuple[str, ...] = ("valid", "test")) -> DataFrame:
-    """Metric against iteration for each grower."""
-    out = None
-    for name, grower in growers.items():
+    """Metric against iteration for each grower; the trainings run side by side."""
+
+    def one(name: str, grower: object) -> list[DataFrame]:
         model = fit(sets["train"], n_trees=n_trees, step=step, grower=grower)
-        for s in splits:
-            one = staged_eval(model, sets[s], every, config=name, split=s)
-            out = one if out is None else out.unionByName(one)
-    return materialise(out, "curves")
+        return [materialise(staged_eval(model, sets[s], every, config=name, split=s), "curve") for s in splits]
+
+    found = together([partial(one, name, grower) for name, grower in growers.items()])
+    return reduce(DataFrame.unionByName, [df for some in found for df in some])
 
 
 def accuracy_growers(bins: int, depths: tuple[int, ...], exact_depths: tuple[int, ...]) -> dict[str, object]:
@@ -72,12 +84,13 @@ def compensation(sets: dict[str, DataFrame], depth: int = 3, bins: int = 25, n_t
 
 def folds(df: DataFrame, growers: dict[str, object], n_trees: int, step: float, k: int = 5, every: int = 5) -> DataFrame:
     """Five rotating folds: test figures per fold at the validated iteration, and their mean."""
-    kept, out = materialise(df, "folds"), None
-    for f in range(k):
+    kept = materialise(df, "folds")
+
+    def one(f: int) -> DataFrame:
         rotated = datasets.fold_split(kept, f, k)
-        one = selected(curves({s: rotated.filter(F.col("split") == s) for s in ("train", "valid", "test")}, growers, n_trees, step, every)).withColumn("fold", F.lit(str(f)))
-        out = one if out is None else out.unionByName(one)
-    out = materialise(out, "fold-results")
+        return selected(curves({s: rotated.filter(F.col("split") == s) for s in ("train", "valid", "test")}, growers, n_trees, step, every)).withColumn("fold", F.lit(str(f)))
+
+    out = materialise(reduce(DataFrame.unionByName, together([partial(one, f) for f in range(k)])), "fold-results")
     mean = out.groupBy("config").agg(F.lit("mean").alias("fold"), *(F.avg(c).alias(c) for c in ("iter", "err", "ndcg", "rmse")))
     return out.withColumn("iter", F.col("iter").cast("double")).unionByName(mean)
 
@@ -115,12 +128,12 @@ def exact_ratio(spark: SparkSession, train: DataFrame, n_trees: int = 2, bins: i
 
 
 def communication(df: DataFrame, tree: Tree, grower: HistogramGrower) -> DataFrame:
-    """(depth, histograms, messages, bins, bytes) of a layer: a message per worker and feature holds all its leaves."""
+    """(depth, histograms, messages, bins, bytes) of a layer, counted on the records that are shuffled: a message
+    per worker and feature holds all its leaves."""
     found = grower.summaries(df, tree, State())
-    n = F.size("h")
-    return found.groupBy(F.floor(F.log2(F.col("leaf") + 1.0)).cast("int").alias("depth")).agg(
-        F.count_distinct("feature", "leaf").alias("histograms"), F.count_distinct("worker_id", "feature").alias("messages"), F.sum(n).cast("long").alias("bins"), F.sum(n * 24).cast("long").alias("bytes")
-    )
+    sent = found.agg(F.count("*").alias("messages"), F.sum(F.size("p")).cast("long").alias("bins"), F.sum(24 * F.size("p")).cast("long").alias("bytes"))
+    kinds = found.select("feature", F.explode("leaf").alias("leaf")).distinct()
+    return kinds.agg(F.floor(F.log2(F.max("leaf") + 1.0)).cast("int").alias("depth"), F.count("*").alias("histograms")).crossJoin(F.broadcast(sent))  # one row each
 
 
 def split_regret(df: DataFrame, grower: HistogramGrower) -> DataFrame:
@@ -140,11 +153,11 @@ def split_regret(df: DataFrame, grower: HistogramGrower) -> DataFrame:
 
 
 def histogram_error(df: DataFrame, feature: str, bins: int, kernel: str = "batched") -> DataFrame:
-    """(s, count_error, sum_error) at a histogram's own thresholds, against the true cumulatives."""
+    """(s, count_error, sum_error) at a histogram's own thresholds, against the true cumulatives.  Built per worker and merged."""
     from ..functions import histogram, interp
 
-    keyed = df.select(F.lit(0).alias("g"), feature, "r", "row_id")
-    h = materialise(histogram.build(keyed, ["g"], feature, "r", bins, ["row_id"], kernel), "histogram")
+    keyed = df.select(F.lit(0).alias("g"), "worker_id", feature, "r", "row_id")
+    h = materialise(histogram.merge(histogram.build(keyed, ["g", "worker_id"], feature, "r", bins, ["row_id"], kernel), ["g"], bins), "histogram")
     guess = interp.cum_at_thresholds(h, interp.uniform_threshold_rows(h, ["g"], bins), ["g"])
     true = guess.select("s").distinct().join(keyed.select(F.col(feature).alias("x"), "r"), F.col("x") < F.col("s"), "left").groupBy("s").agg(F.count("x").alias("m"), F.coalesce(F.sum("r"), F.lit(0.0)).alias("l"))
     whole = keyed.agg(F.sum(F.abs("r")).alias("abs_all"), F.count("*").alias("n"))

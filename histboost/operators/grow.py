@@ -6,14 +6,14 @@ feature), thresholds of equal mass are scored from interpolated cumulatives, and
 row per leaf - the next layer.  What is shuffled does not depend on the number of rows.
 
 ``ExactGrower`` is the baseline on sorted features; feature-parallel and subtree-parallel growers
-complete the set.  Class histograms give one root split a feature, fixed global bins one aggregate.
+complete the set, and ``ClassHistogramGrower`` has the ancestor's trees from histograms per class.
 """
 
 from __future__ import annotations
 
 import math
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pandas as pd
@@ -22,9 +22,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import splits
-from ..functions.histogram import HISTOGRAM, Histogram, shrink
+from ..functions.histogram import Histogram, joined, shrink_rows
 from ..functions.interp import cum_at, uniform_thresholds
+from ..sources import materialise, materialise_bucketed
 from ..sources.datasets import feature_columns, unpivoted
+from .blocks import CODES, COUNT_BYTES, MISSING, Block, blocks_of, bucketed_scans, features_of, is_blocks, packed, unpacked, with_column
 from .tree import Tree, leaf_values, routed
 
 
@@ -35,14 +37,17 @@ class State:
     trees: tuple[Tree, ...] = ()
     step: float = 0.1
 
-    def response(self, frame: pa.RecordBatch, x: np.ndarray) -> np.ndarray:
-        names = frame.schema.names
-        if "r" in names:
-            return frame.column(names.index("r")).to_numpy(zero_copy_only=False).astype(float)
-        h = frame.column(names.index("h")).to_numpy(zero_copy_only=False).astype(float)
+    def used(self) -> set[int]:
+        return set().union(*(t.used() for t in self.trees))
+
+    def scores(self, b: Block) -> np.ndarray:
+        h = b.column("h")
         for t in self.trees:
-            h = h + self.step * t.predict(x)
-        return frame.column(names.index("label")).to_numpy(zero_copy_only=False).astype(float) - h
+            h = h + self.step * t.arrays()[2][t.route_columns(b.value, b.n)]
+        return h
+
+    def response(self, b: Block) -> np.ndarray:
+        return b.column("r") if "r" in b.records[0] else b.column("label") - self.scores(b)
 
 
 def matrix(frame: pa.RecordBatch, features: list[str], fill: float | None) -> np.ndarray:
@@ -57,150 +62,205 @@ def chosen_features(worker: int, tree: int, features: int, fraction: float, seed
     return np.sort(np.random.default_rng([seed, worker, tree]).choice(features, n, replace=False, p=p))
 
 
-def fine_edges(df: DataFrame, features: list[str], fine: int = 256) -> np.ndarray:
+def fine_edges(df: DataFrame, features: list[str], fine: int = 255) -> np.ndarray:
     """Equal-mass edges of the fine bins, once per training set: (features, fine - 1), ascending."""
     shares = [k / fine for k in range(1, fine)]
     row = df.agg(*(F.percentile_approx(c, shares, 10_000).alias(c) for c in features)).first()
     return np.array([np.maximum.accumulate(np.array(row[c] or [0.0] * (fine - 1), float)) for c in features])
 
 
-def summaries_of(edges: np.ndarray | None, features: list[str], tree: Tree, state: State, bins: int, kernel: str, fill: float | None, fraction: float, number: int, seed: int, weights: np.ndarray | None):
-    """Kernel of the worker role: rows of (worker, feature, leaf, rows, h) from one pass over the parts."""
-    n_leaves = {v: k for k, v in enumerate(tree.leaves())}
-    n_bins = 0 if edges is None else edges.shape[1] + 1
-
-    def emit(worker: int, found: list[tuple[int, int, float, list]]) -> pa.RecordBatch:
-        h = [[{"p": a, "m": b, "r": c} for a, b, c in t] for *_, t in found]
-        return pa.RecordBatch.from_arrays(
-            [pa.array([worker] * len(found), pa.int32()), pa.array([f for f, *_ in found], pa.int32()), pa.array([v for _, v, *_ in found], pa.int32()), pa.array([n for *_, n, _ in found], pa.float64()),
-             pa.array(h, pa.list_(pa.struct([("p", pa.float64()), ("m", pa.float64()), ("r", pa.float64())])))],
-            names=["worker_id", "feature", "leaf", "rows", "h"],
-        )
-
-    position = np.zeros(max(n_leaves) + 1, np.int64)
-    position[list(n_leaves)] = list(n_leaves.values())
-
-    def micro(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sums: dict[int, np.ndarray] = {}
-        for frame in batches:
-            x = matrix(frame, features, fill)
-            r = state.response(frame, x)
-            leaf = position[tree.route(x)]
-            workers = frame.column(frame.schema.names.index("worker_id")).to_numpy(zero_copy_only=False)
-            for w in np.unique(workers):
-                mine = workers == w
-                total = sums.setdefault(int(w), np.zeros((len(features), 3, len(n_leaves) * n_bins)))
-                for f in chosen_features(int(w), number, len(features), fraction, seed, weights):
-                    v = x[mine, f]
-                    ok = ~np.isnan(v)
-                    code = leaf[mine][ok] * n_bins + np.searchsorted(edges[f], v[ok], side="left")
-                    for k, what in enumerate((None, v[ok], r[mine][ok])):
-                        total[f, k] += np.bincount(code, what, minlength=total.shape[2])
-        back = {k: v for v, k in n_leaves.items()}
-        for w, total in sums.items():
-            found = []
-            for f in range(len(features)):
-                for k in range(len(n_leaves)):
-                    m, sx, sr = total[f][:, k * n_bins : (k + 1) * n_bins]
-                    full = np.nonzero(m)[0]
-                    if len(full):
-                        p, at = np.unique(sx[full] / m[full], return_inverse=True)
-                        h = shrink(p, np.bincount(at, m[full]), np.bincount(at, sr[full]), bins)
-                        found.append((f, back[k], float(m.sum()), list(zip(*h))))
-            yield emit(w, found)
-
-    def sequential(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parts: dict[int, list[tuple[np.ndarray, np.ndarray, np.ndarray]]] = {}
-        for frame in batches:
-            x = matrix(frame, features, fill)
-            r, ids = state.response(frame, x), frame.column(frame.schema.names.index("row_id")).to_numpy(zero_copy_only=False)
-            workers = frame.column(frame.schema.names.index("worker_id")).to_numpy(zero_copy_only=False)
-            for w in np.unique(workers):
-                parts.setdefault(int(w), []).append((x[workers == w], r[workers == w], ids[workers == w]))
-        for w, some in parts.items():
-            x, r, ids = (np.concatenate(c) for c in zip(*some))
-            order = np.argsort(ids, kind="stable")
-            x, r = x[order], r[order]
-            leaf, found = tree.route(x), []
-            for f in chosen_features(w, number, len(features), fraction, seed, weights):
-                for v in n_leaves:
-                    rows = (leaf == v) & ~np.isnan(x[:, f])
-                    if rows.any():
-                        found.append((int(f), v, float(rows.sum()), Histogram(bins, ((a, 1.0, b) for a, b in zip(x[rows, f], r[rows]))).triples()))
-            yield emit(w, found)
-
-    return micro if kernel == "micro" else sequential
-
-
-SUMMARY = f"worker_id int, feature int, leaf int, rows double, h {HISTOGRAM}"
+#: The message of a worker about a feature: the histograms of all leaves of the layer, one after the other.
+SUMMARY = "worker_id int, feature int, leaf array<int>, rows array<double>, size array<int>, p array<double>, m array<double>, r array<double>"
 BEST = "leaf int, feature int, s double, gain double, m double, l double, m_all double, l_all double"
-
-
-def _merged(bins: int):
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("worker_id", kind="stable")
-        h = Histogram(bins)
-        for t in pdf["h"]:
-            for b in t:
-                h.add(b["p"], b["m"], b["r"])
-        return pd.DataFrame({"worker_id": [int(pdf["worker_id"].iloc[0])], "feature": [int(pdf["feature"].iloc[0])], "leaf": [int(pdf["leaf"].iloc[0])], "rows": [float(pdf["rows"].sum())], "h": [[{"p": a, "m": b, "r": c} for a, b, c in h.triples()]]})
-
-    return run
+#: leaf -> (rows, centroids, counts, sums)
+Message = dict[int, tuple[float, np.ndarray, np.ndarray, np.ndarray]]
+KERNELS = ("micro", "sequential", "batched", "global")
+
+
+def messages(worker: int, found: dict[int, Message]) -> pa.RecordBatch:
+    """A record per feature with a leaf that has rows."""
+    some = [(f, sorted(one.items())) for f, one in sorted(found.items()) if one]
+    flat = lambda k: pa.array([np.concatenate([h[k] for _, h in one]) for _, one in some], pa.list_(pa.float64()))
+    return pa.RecordBatch.from_arrays(
+        [pa.array([worker] * len(some), pa.int32()), pa.array([f for f, _ in some], pa.int32()), pa.array([[v for v, _ in one] for _, one in some], pa.list_(pa.int32())),
+         pa.array([[float(h[0]) for _, h in one] for _, one in some], pa.list_(pa.float64())), pa.array([[len(h[1]) for _, h in one] for _, one in some], pa.list_(pa.int32())), flat(1), flat(2), flat(3)],
+        names=[c.split()[0] for c in SUMMARY.split(", ")],
+    )
+
+
+def read_messages(frame: pa.RecordBatch) -> Iterator[tuple[int, int, Message]]:
+    """(feature, worker, message) of a batch, in its order."""
+    plain = lambda name: frame.column(frame.schema.names.index(name)).to_pylist()
+    lists = [frame.column(frame.schema.names.index(c)) for c in ("p", "m", "r")]
+    for k, (f, w, leaves, rows, size) in enumerate(zip(plain("feature"), plain("worker_id"), plain("leaf"), plain("rows"), plain("size"))):
+        p, m, r = (c[k].values.to_numpy(zero_copy_only=False) for c in lists)
+        ends = np.cumsum([0, *size])
+        yield f, w, {v: (n, p[a:b], m[a:b], r[a:b]) for v, n, a, b in zip(leaves, rows, ends, ends[1:])}
+
+
+def summaries_of(features: int, tree: Tree, leaves: list[int], state: State, bins: int, kernel: str, fraction: float, number: int, seed: int, weights: np.ndarray | None):
+    """The worker role: one pass over a worker's blocks to its messages about ``leaves``."""
+    place = np.full(max(tree.leaves()) + 1, -1)
+    place[leaves] = range(len(leaves))
+    chosen = lambda w: chosen_features(w, number, features, fraction, seed, weights)
+
+    def routed_rows(b: Block) -> tuple[np.ndarray, np.ndarray, np.ndarray | slice]:
+        """(place of the leaf, response, which rows) of the rows in ``leaves``."""
+        leaf, r = place[tree.route_columns(b.value, b.n)], state.response(b)
+        if len(leaf) and leaf.min() < 0:
+            rows = np.nonzero(leaf >= 0)[0]
+            return leaf[rows], r[rows], rows
+        return leaf, r, slice(None)
+
+    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Counts and sums of fine bins; ``micro`` brings them down to adaptive bins, ``global`` hands them on."""
+        worker, fine, total = None, None, np.zeros((2, features, len(leaves) * CODES))
+        for worker, b in blocks_of(batches, max(16_384, COUNT_BYTES // max(1, features))):
+            if not isinstance(b, Block):
+                fine = b
+                continue
+            leaf, r, rows = routed_rows(b)
+            base, codes = leaf * CODES, b.codes()
+            for f in chosen(worker):
+                code = base + codes[f][rows]
+                total[0, f] += np.bincount(code, minlength=total.shape[2])
+                total[1, f] += np.bincount(code, r, minlength=total.shape[2])
+        if worker is None:
+            return
+        m, r = (t.reshape(features * len(leaves), CODES)[:, :MISSING] for t in total)
+        if kernel == "global":
+            p = np.repeat(fine[2][:, :MISSING], len(leaves), axis=0)
+            found = [(p[k][full], m[k][full], r[k][full]) for k in range(len(m)) for full in [m[k] > 0]]
+        else:
+            centre = np.divide(fine[1], fine[0], out=np.zeros_like(fine[1]), where=fine[0] > 0)[:, :MISSING]
+            p, m_, r_, size = shrink_rows(np.repeat(centre, len(leaves), axis=0), m, r, bins)
+            found = [(p[k, :n], m_[k, :n], r_[k, :n]) for k, n in enumerate(size)]
+        yield messages(worker, {f: {v: (h[1].sum(), *h) for j, v in enumerate(leaves) if len((h := found[f * len(leaves) + j])[0])} for f in range(features)})
+
+    def inserted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Values one by one in row order (``sequential``), or block by block (``batched``)."""
+        worker, kept = None, {}
+        for worker, b in blocks_of(batches):
+            leaf, r, rows = routed_rows(b)
+            for f in map(int, chosen(worker)):
+                x = b.value(f)[rows]
+                for j, v in enumerate(leaves):
+                    mine = (leaf == j) & ~np.isnan(x)
+                    if not mine.any():
+                        continue
+                    if kernel == "batched":
+                        units = (x[mine], np.ones(mine.sum()), r[mine])
+                        kept[f, v] = joined([kept[f, v], units] if (f, v) in kept else [units], bins)
+                    else:
+                        h = kept.setdefault((f, v), Histogram(bins))
+                        for a, c in zip(x[mine].tolist(), r[mine].tolist()):
+                            h.add(a, 1.0, c)
+        if worker is not None:
+            found: dict[int, Message] = {f: {} for f in range(features)}
+            for (f, v), h in kept.items():
+                p, m, r = h if kernel == "batched" else (np.array(c) for c in (h.p, h.m, h.r))
+                found[f][v] = (m.sum(), p, m, r)
+            yield messages(worker, found)
+
+    return counted if kernel in ("micro", "global") else inserted
+
+
+def merged_message(some: list[Message], bins: int, kernel: str) -> Message:
+    """The master role's first half: the messages of several workers about a feature, in worker order."""
+    out: Message = {}
+    for v in sorted({v for one in some for v in one}):
+        have = [one[v] for one in some if v in one]
+        if kernel == "sequential":
+            h = Histogram(bins)
+            for _, *bars in have:
+                for t in zip(*(c.tolist() for c in bars)):
+                    h.add(*t)
+            bars = tuple(np.array(c) for c in (h.p, h.m, h.r))
+        else:
+            bars = joined([h[1:] for h in have], 1 << 30 if kernel == "global" else bins)
+        out[v] = (sum(h[0] for h in have), *bars)
+    return out
+
+
+def grouped(batches: Iterator[pa.RecordBatch], fan_in: int | None = None) -> Iterator[tuple[int, int, list[Message]]]:
+    """(feature, worker, messages) of runs of one feature, or of one feature and ``fan_in`` workers, in sorted batches."""
+    key, some = None, []
+    for frame in batches:
+        for f, w, one in read_messages(frame):
+            now = (f, w // fan_in if fan_in else 0)
+            if now != key:
+                if some:
+                    yield *key, some
+                key, some = now, []
+            some.append(one)
+    if some:
+        yield *key, some
 
 
 def best_of_histogram(p: np.ndarray, m: np.ndarray, r: np.ndarray, candidates: int, scale: float = 1.0) -> tuple[float, float, float, float] | None:
     """(gain, threshold, count left, sum left) of the best equal-mass threshold; lower thresholds win ties."""
     s = np.unique(uniform_thresholds(p, m, candidates))
     left, total = cum_at(p, m, r, s)
-    best = None
-    for k in range(len(s)):
-        g = splits.gain_value(total[k] * scale, left[k] * scale, r.sum() * scale, m.sum() * scale)
-        if math.isfinite(g) and (best is None or round(g, splits.GAIN_DIGITS) > round(best[0], splits.GAIN_DIGITS)):
-            best = (g, float(s[k]), float(left[k] * scale), float(total[k] * scale))
-    return best
+    return _best(s, left * scale, total * scale, m.sum() * scale, r.sum() * scale)
 
 
-def _scored(bins: int, candidates: int, whole: dict[int, float]):
-    """Merges and scores (leaf, feature) by (leaf, feature), rows sorted by these and the worker: groups come one
-    after the other, so a task holds one histogram at a time."""
-    names = [c.split()[0] for c in BEST.split(", ")]
+def _best(s: np.ndarray, left: np.ndarray, total: np.ndarray, size: float, whole: float) -> tuple[float, float, float, float] | None:
+    ok = (left > 0) & (left < size)
+    if not ok.any():
+        return None
+    s, left, total = s[ok], left[ok], total[ok]
+    gain = left_gain(total, left, whole, size)
+    k = int(np.argmax(np.round(gain, splits.GAIN_DIGITS)))
+    return float(gain[k]), float(s[k]), float(left[k]), float(total[k])
+
 
-    def finish(leaf: int, feature: int, rows: float, h: Histogram, out: list[tuple]) -> None:
-        p, m, r = (np.array(v) for v in (h.p, h.m, h.r))
-        scale = whole.get(leaf, rows) / rows if whole else 1.0
-        best = best_of_histogram(p, m, r, candidates, scale) if len(p) > 1 else None
-        if best:
-            out.append((leaf, feature, best[1], best[0], best[2], best[3], m.sum() * scale, r.sum() * scale))
+def left_gain(total: np.ndarray, left: np.ndarray, whole: float, size: float) -> np.ndarray:
+    return total * total / left + (whole - total) ** 2 / (size - left) - whole * whole / size
 
-    def batch_of(out: list[tuple]) -> pa.RecordBatch:
+
+def _scored(bins: int, candidates: int, kernel: str, whole: dict[int, float]):
+    """The master role: merges a feature's messages, scores its thresholds, and keeps the best split of each leaf
+    among the task's features.  Rows come sorted by feature and worker, so a task holds one feature at a time."""
+    names = [c.split()[0] for c in BEST.split(", ")]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        top: dict[int, tuple] = {}
+        for feature, _, some in grouped(batches):
+            for leaf, (rows, p, m, r) in merged_message(some, bins, kernel).items():
+                scale = whole.get(leaf, rows) / rows if whole else 1.0
+                if kernel == "global":  # bins end at the thresholds: cumulative counts are exact
+                    best = _best(p[:-1], np.cumsum(m)[:-1] * scale, np.cumsum(r)[:-1] * scale, m.sum() * scale, r.sum() * scale)
+                else:
+                    best = best_of_histogram(p, m, r, candidates, scale) if len(p) > 1 else None
+                if best:
+                    row = (leaf, feature, best[1], best[0], best[2], best[3], m.sum() * scale, r.sum() * scale)
+                    if leaf not in top or _rank(row) > _rank(top[leaf]):
+                        top[leaf] = row
         kinds = [pa.int32(), pa.int32()] + [pa.float64()] * 6
-        return pa.RecordBatch.from_arrays([pa.array([row[k] for row in out], t) for k, t in enumerate(kinds)], names=names)
+        yield pa.RecordBatch.from_arrays([pa.array([row[k] for row in top.values()], t) for k, t in enumerate(kinds)], names=names)
 
+    return run
+
+
+def _rank(row) -> tuple[float, int, float]:  # noqa: ANN001
+    """Order of splits: gain, then the lowest feature, then the lowest threshold."""
+    return round(row[3], splits.GAIN_DIGITS), -row[1], -row[2]
+
+
+def _paired(bins: int, kernel: str, fan_in: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, h, rows = None, Histogram(bins), 0.0
-        for frame in batches:
-            out: list[tuple] = []
-            for leaf, feature, n, bars in zip(*(frame.column(frame.schema.names.index(c)).to_pylist() for c in ("leaf", "feature", "rows", "h"))):
-                if (leaf, feature) != key:
-                    if key:
-                        finish(*key, rows, h, out)
-                    key, h, rows = (leaf, feature), Histogram(bins), 0.0
-                rows += n
-                for b in bars:
-                    h.add(b["p"], b["m"], b["r"])
-            yield batch_of(out)
-        out = []
-        if key:
-            finish(*key, rows, h, out)
-        yield batch_of(out)
+        for feature, worker, some in grouped(batches, fan_in):
+            yield messages(worker, {feature: merged_message(some, bins, kernel)})
 
     return run
 
 
 @dataclass
 class HistogramGrower:
-    """Histogram-parallel growth.  ``workers`` re-deals the rows (the result depends on it: merges are inexact);
-    ``merge`` is ``flat`` or ``tree`` with ``fan_in``; ``leaf_values`` is ``exact`` or ``interpolated``."""
+    """Histogram-parallel growth.  ``workers`` deals the rows (the result depends on it: merges are inexact);
+    ``merge`` is ``flat`` or ``tree`` with ``fan_in``; ``leaf_values`` is ``exact``, ``interpolated``, or
+    ``newton`` for costs with second derivatives.  Kernels: ``micro`` counts fine bins and brings them down to
+    adaptive ones, ``sequential`` and ``batched`` insert raw values, ``global`` scores the fine bins as they are."""
 
     max_depth: int = 4
     bins: int = 50
@@ -215,136 +275,201 @@ class HistogramGrower:
     feature_fraction: float = 1.0
     feature_weights: np.ndarray | None = None
     seed: int = 0
-    fine: int = 256
+    fine: int = 255
     fill: float | None = 0.0
     missing: str = "right"
 
-    inline = True
-
     def __post_init__(self) -> None:
-        for name, known in (("kernel", ("micro", "sequential")), ("merge", ("flat", "tree")), ("leaf_values", ("exact", "interpolated")), ("missing", ("left", "right"))):
+        for name, known in (("kernel", KERNELS), ("merge", ("flat", "tree")), ("leaf_values", ("exact", "interpolated", "newton")), ("missing", ("left", "right"))):
             if getattr(self, name) not in known:
                 raise ValueError(f"{name} {getattr(self, name)!r} is none of {', '.join(known)}")
+        if not 2 <= self.fine <= MISSING:
+            raise ValueError(f"fine {self.fine} is not within 2 and {MISSING}")
 
     def prepare(self, df: DataFrame) -> DataFrame:
-        """Each worker's rows in one partition, in row order: once for a whole training."""
+        """The rows as a table of blocks, a bucket per worker: once for a whole training.  ``df`` is read twice."""
+        features = feature_columns(df)
+        df = df.fillna(self.fill, features) if self.fill is not None else df
+        df = df if "query_id" in df.columns else df.withColumn("query_id", F.lit(0))
         if self.workers:
             df = df.withColumn("worker_id", F.pmod("row_id", F.lit(self.workers)).cast("int"))
-        n = self.workers or df.agg(F.max("worker_id")).first()[0] + 1
-        return df.repartition(n, "worker_id").sortWithinPartitions("worker_id", "row_id")
-
-    def edges(self, df: DataFrame) -> np.ndarray | None:
-        return fine_edges(df, feature_columns(df), self.fine) if self.kernel == "micro" else None
-
-    def summaries(self, df: DataFrame, tree: Tree, state: State = State(), edges: np.ndarray | None = None, number: int = 0) -> DataFrame:
-        features = feature_columns(df)
-        need = ["row_id", "worker_id", *(c for c in ("r", "label", "h") if c in df.columns), *features]
-        need = [c for c in need if c not in ("label", "h") or "r" not in df.columns]
-        edges = self.edges(df) if edges is None else edges
-        kernel = summaries_of(edges, features, tree, state, self.bins, self.kernel, self.fill, self.feature_fraction, number, self.seed, self.feature_weights)
-        return df.select(*need).mapInArrow(kernel, SUMMARY)
-
-    def merged(self, summaries: DataFrame, parts: int) -> DataFrame:
+        workers = self.workers or (df.agg(F.max("worker_id")).first()[0] or 0) + 1
+        edges = fine_edges(df, features, self.fine) if self.kernel in ("micro", "global") else None
+        return packed(df, features, workers, edges, [c for c in ("label", "h", "r") if c in df.columns])
+
+    def stored(self, df: DataFrame) -> DataFrame:
+        return df if is_blocks(df) else self.prepare(df)
+
+    def _parts(self, df: DataFrame) -> int:
+        return self.workers or (df.agg(F.max("worker_id")).first()[0] or 0) + 1
+
+    def _summaries(self, df: DataFrame, tree: Tree, state: State, number: int, leaves: list[int] | None = None) -> DataFrame:
+        features = features_of(df)
+        leaves = sorted(v for v in tree.leaves() if (v + 1).bit_length() - 1 == tree.depth()) if leaves is None else leaves
+        inserts = self.kernel in ("sequential", "batched")
+        raw = set(features) if inserts else tree.used() | (set() if "r" in df.columns else state.used())
+        need = ["worker_id", "block", "n", *(["r"] if "r" in df.columns else ["label", "h"]), *([] if inserts else ["codes"]), *(f"v_{f}" for f in sorted(raw))]
+        kernel = summaries_of(len(features), tree, leaves, state, self.bins, self.kernel, self.feature_fraction, number, self.seed, self.feature_weights)
+        return (df.filter("block >= 0") if inserts else df).select(*need).mapInArrow(kernel, SUMMARY)
+
+    def summaries(self, df: DataFrame, tree: Tree, state: State = State(), number: int = 0) -> DataFrame:
+        """The messages of all workers about a layer, as a table."""
+        df = self.stored(df)
+        with bucketed_scans(df.sparkSession):
+            return materialise(self._summaries(df, tree, state, number), "summaries")
+
+    def _layer(self, df: DataFrame, tree: Tree, state: State, number: int, leaves: list[int] | None = None, parts: int | None = None) -> DataFrame:
+        found, whole = self._summaries(df, tree, state, number, leaves), {}
+        if self.feature_fraction < 1:  # sampled features: counts are scaled up to the leaf's rows
+            found = materialise(found, "summaries")
+            each = found.select("worker_id", F.explode(F.arrays_zip("leaf", "rows")).alias("e")).select("worker_id", "e.leaf", "e.rows")
+            rows = each.groupBy("leaf", "worker_id").agg(F.max("rows").alias("n")).groupBy("leaf").agg(F.sum("n").alias("n"))
+            whole = {r["leaf"]: r["n"] for r in rows.collect()}  # one row a leaf
         if self.merge == "tree":
+            parts = parts or self._parts(df)
             while parts > self.fan_in:
-                up = summaries.withColumn("worker_id", F.floor(F.col("worker_id") / self.fan_in).cast("int"))
-                summaries, parts = up.groupBy("leaf", "feature", "worker_id").applyInPandas(_merged(self.bins), SUMMARY), -(-parts // self.fan_in)
-        return summaries
+                dealt = found.repartition("feature", F.floor(F.col("worker_id") / self.fan_in)).sortWithinPartitions("feature", "worker_id")
+                found, parts = dealt.mapInArrow(_paired(self.bins, self.kernel, self.fan_in), SUMMARY), -(-parts // self.fan_in)
+        dealt = found.repartition("feature").sortWithinPartitions("feature", "worker_id")
+        return dealt.mapInArrow(_scored(self.bins, self.candidates or self.bins, self.kernel, whole), BEST)
 
-    def layer(self, df: DataFrame, tree: Tree, state: State = State(), edges: np.ndarray | None = None, number: int = 0) -> DataFrame:
+    def layer(self, df: DataFrame, tree: Tree, state: State = State(), number: int = 0) -> DataFrame:
         """The best split of each leaf: (leaf, feature, s, gain, m, l, m_all, l_all), at most one row a leaf."""
-        found = self.summaries(df, tree, state, edges, number)
-        whole: dict[int, float] = {}
-        if self.feature_fraction < 1:  # sampled features: counts are scaled up to the leaf's rows
-            rows = found.groupBy("leaf", "worker_id").agg(F.max("rows").alias("n")).groupBy("leaf").agg(F.sum("n").alias("n"))
-            whole = {r["leaf"]: r["n"] for r in rows.collect()}  # one row a leaf
-        merged = self.merged(found, self.workers or 64)
-        dealt = merged.repartition("leaf", "feature").sortWithinPartitions("leaf", "feature", "worker_id")
-        best = dealt.mapInArrow(_scored(self.bins, self.candidates or self.bins, whole), BEST)
-        return splits.best_per_leaf(best)
+        df = self.stored(df)
+        with bucketed_scans(df.sparkSession):
+            return splits.best_per_leaf(materialise(self._layer(df, tree, state, number), "layer"))
 
-    def grow(self, df: DataFrame, state: State = State(), edges: np.ndarray | None = None, number: int = 0) -> Tree:
-        tree = Tree(missing=self.missing)
-        if self.kernel == "micro" and edges is None:
-            edges = self.edges(df)
-        closed: set[int] = set()
+    def grow(self, df: DataFrame, state: State = State(), number: int = 0) -> Tree:
+        df = self.stored(df)
+        with bucketed_scans(df.sparkSession):
+            return self._grow(df, state, number)
+
+    def _grow(self, df: DataFrame, state: State, number: int) -> Tree:
+        tree, open_ = Tree(missing=self.missing), [0]
         estimate: dict[int, tuple[float, float]] = {}
-        for depth in range(self.max_depth):
-            layer = [r for r in self.layer(df, tree, state, edges, number).collect() if (r["leaf"] + 1).bit_length() - 1 == depth and r["leaf"] not in closed]
-            grown = False
-            for r in layer:  # at most 2 ** depth rows
+        parts = self._parts(df) if self.merge == "tree" else None
+        for _ in range(self.max_depth):
+            top: dict[int, object] = {}
+            for r in self._layer(df, tree, state, number, open_, parts).collect():  # a row per task and leaf at most
+                if r["leaf"] not in top or _rank(r[:3] + (r["gain"],)) > _rank(top[r["leaf"]][:3] + (top[r["leaf"]]["gain"],)):
+                    top[r["leaf"]] = r
+            open_ = []
+            for v, r in sorted(top.items()):  # at most 2 ** depth leaves
                 if r["gain"] > self.min_gain and min(r["m"], r["m_all"] - r["m"]) >= self.min_rows:
-                    tree.split(r["leaf"], r["feature"], r["s"], r["gain"])
-                    tree.size[r["leaf"]] = r["m_all"]
-                    estimate[2 * r["leaf"] + 1] = (r["l"], r["m"])
-                    estimate[2 * r["leaf"] + 2] = (r["l_all"] - r["l"], r["m_all"] - r["m"])
-                    grown = True
-                else:
-                    closed.add(r["leaf"])
-            if not grown:
+                    tree.split(v, r["feature"], r["s"], r["gain"])
+                    tree.size[v] = r["m_all"]
+                    estimate[2 * v + 1] = (r["l"], r["m"])
+                    estimate[2 * v + 2] = (r["l_all"] - r["l"], r["m_all"] - r["m"])
+                    open_ += [2 * v + 1, 2 * v + 2]
+            if not open_:
                 break
         if self.leaf_values == "interpolated" and tree.feature:
             for v in tree.leaves():
                 total, n = estimate[v]
                 tree.value[v], tree.size[v] = (total / n if n else 0.0), n
         else:
-            for v, total, n in leaf_sums(df, tree, state, self.fill):
-                tree.value[v], tree.size[v] = total / n, n
+            for v, total, n, weight in leaf_sums(df, tree, state, self.leaf_values == "newton"):
+                tree.value[v], tree.size[v] = (total / weight if weight else 0.0), n
         return tree
 
-
-def leaf_sums(df: DataFrame, tree: Tree, state: State, fill: float | None) -> list[tuple[int, float, float]]:
-    """Exact (leaf, response sum, rows): summed per part where the rows are, at most 2 ** depth rows a part."""
-    features = feature_columns(df)
-    need = [*(["r"] if "r" in df.columns else ["label", "h"]), *features]
+    def advanced(self, df: DataFrame, state: State) -> DataFrame:
+        """The blocks with ``h`` brought up to date, where they are."""
+        workers, names = self._parts(df), df.columns
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for frame in batches:
+                for k in range(frame.num_rows):
+                    one = {c: frame.column(i)[k].as_py() for i, c in enumerate(names)}
+                    new = state.scores(Block(one["worker_id"], [one])).tobytes() if one["block"] >= 0 else b""
+                    yield pa.RecordBatch.from_arrays([pa.array([new], pa.binary()) if c == "h" else frame.column(i).slice(k, 1) for i, c in enumerate(names)], names=names)
+
+        with bucketed_scans(df.sparkSession):
+            return materialise_bucketed(df.mapInArrow(run, df.schema), "blocks", workers, "slot")
+
+    def with_responses(self, df: DataFrame, state: State, loss) -> DataFrame:  # noqa: ANN001
+        """The blocks with the cost's responses as ``r`` (and its second derivatives as ``w``).  Scores leave the
+        blocks as narrow rows, responses return to them; the features stay where they are."""
+        workers = self._parts(df)
+        with bucketed_scans(df.sparkSession):
+            rows = unpacked(df, ["label"], lambda b: {"h": state.scores(b)}, "h double", ["h", *(f"v_{f}" for f in sorted(state.used()))])
+            found = (loss.second if self.leaf_values == "newton" else loss.gradient)(rows)
+            if "slot" not in found.columns:
+                found = materialise(rows, "rows").select("row_id", "slot", "block", "at").join(found, "row_id")
+            for name in ("r", "w") if self.leaf_values == "newton" else ("r",):
+                df = with_column(df, found, name, workers)
+            return df
+
+
+def leaf_sums(df: DataFrame, tree: Tree, state: State, weighted: bool = False) -> list[tuple[int, float, float, float]]:
+    """Exact (leaf, response sum, rows, weight): summed per part where the rows are, at most 2 ** depth rows a part.
+    The weight is the sum of second derivatives if asked for and known, else the number of rows."""
+    weighted = weighted and "w" in df.columns
+    used = tree.used() | (set() if "r" in df.columns else state.used())
+    need = ["worker_id", "block", "n", *(["r"] if "r" in df.columns else ["label", "h"]), *(["w"] if weighted else []), *(f"v_{f}" for f in sorted(used))]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total: dict[int, list[float]] = {}
-        for frame in batches:
-            x = matrix(frame, features, fill)
-            r, leaf = state.response(frame, x), tree.route(x)
-            for v in np.unique(leaf):
-                t = total.setdefault(int(v), [0.0, 0.0])
-                t[0] += float(r[leaf == v].sum())
-                t[1] += float((leaf == v).sum())
-        yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int32()), pa.array([t[0] for t in total.values()], pa.float64()), pa.array([t[1] for t in total.values()], pa.float64())], names=["leaf", "l", "n"])
+        size = max(tree.leaves()) + 1
+        total = np.zeros((3, size))
+        for _, b in blocks_of(batches, 65_536):
+            leaf = tree.route_columns(b.value, b.n)
+            total[0] += np.bincount(leaf, state.response(b), minlength=size)
+            total[1] += np.bincount(leaf, minlength=size)
+            total[2] += np.bincount(leaf, b.column("w") if weighted else None, minlength=size)
+        found = np.nonzero(total[1])[0]
+        yield pa.RecordBatch.from_arrays([pa.array(found, pa.int32()), *(pa.array(t[found]) for t in total)], names=["leaf", "l", "n", "w"])
+
+    sums = df.filter("block >= 0").select(*need).mapInArrow(run, "leaf int, l double, n double, w double").groupBy("leaf").agg(*(F.sum(c).alias(c) for c in ("l", "n", "w")))
+    return [tuple(r) for r in sums.collect()]
+
+
+class RowGrower:
+    """What growers that work on plain rows need of a training: stored rows, scores, responses."""
+
+    def prepare(self, df: DataFrame) -> DataFrame:
+        return materialise(df, "train")
+
+    def advanced(self, df: DataFrame, state: State) -> DataFrame:
+        h = F.col("h")
+        for t in state.trees:
+            h = h + F.lit(state.step) * t.value_column()
+        return materialise(df.withColumn("h", h), "train") if state.trees else df
+
+    def with_responses(self, df: DataFrame, state: State, loss) -> DataFrame:  # noqa: ANN001
+        work = self.advanced(df, state)
+        responses = loss.gradient(work.select("row_id", "query_id", "label", "h")).select("row_id", "r")
+        return materialise(work.drop("h").join(responses, "row_id"), "responses")
 
-    sums = df.select(*need).mapInArrow(run, "leaf int, l double, n double").groupBy("leaf").agg(F.sum("l").alias("l"), F.sum("n").alias("n"))
-    return [(r["leaf"], r["l"], r["n"]) for r in sums.collect()]
+
+#: Rows from which exact prefix sums are taken by value ranges.
+RANGED_ROWS = 2_000_000
 
 
 @dataclass
-class ExactGrower:
+class ExactGrower(RowGrower):
     """Exact splits in Catalyst alone.  ``ranged``: prefix sums by value ranges, for roots that are too large
-    for one window group per feature."""
+    for one window group per feature; unless given, from ``RANGED_ROWS`` rows on."""
 
     max_depth: int = 4
-    ranged: bool = False
+    ranged: bool | None = None
     min_gain: float = 0.0
     missing: str = "right"
 
-    inline = False
-
-    def prepare(self, df: DataFrame) -> DataFrame:
-        return df
-
-    def edges(self, df: DataFrame) -> None:
-        return None
-
     def layer(self, df: DataFrame, tree: Tree) -> DataFrame:
         long = unpivoted(routed(df, tree), ["leaf", "r"])
-        found = splits.exact_candidates_ranged(long) if self.ranged else splits.exact_candidates(long)
-        return splits.best_per_leaf(found)
-
-    def grow(self, df: DataFrame, state: State = State(), edges: None = None, number: int = 0) -> Tree:
-        if "r" not in df.columns:
-            h = F.col("h")
-            for t in state.trees:
-                h = h + F.lit(state.step) * t.value_column()
-            df = df.withColumn("r", F.col("label") - h)
+        ranged = df.count() >= RANGED_ROWS if self.ranged is None else self.ranged
+        return splits.best_per_leaf(splits.exact_candidates_ranged(long) if ranged else splits.exact_candidates(long))
+
+    def grow(self, df: DataFrame, state: State = State(), number: int = 0) -> Tree:
+        tree, _ = self._grown(responded(df, state), 0)
+        return tree
+
+    def _grown(self, df: DataFrame, small: int) -> tuple[Tree, DataFrame]:
+        """Layer by layer, leaving leaves of ``small`` rows or fewer; and the rows with ``r``."""
+        if self.ranged is None:
+            self = replace(self, ranged=df.count() >= RANGED_ROWS)  # counted once a tree
         tree = Tree(missing=self.missing)
         for depth in range(self.max_depth):
-            layer = [r for r in self.layer(df, tree).collect() if (r["leaf"] + 1).bit_length() - 1 == depth and r["gain"] > self.min_gain]
+            layer = [r for r in self.layer(df, tree).collect() if (r["leaf"] + 1).bit_length() - 1 == depth and r["gain"] > self.min_gain and r["m_all"] > small]
             for r in layer:
                 tree.split(r["leaf"], r["feature"], r["s"], r["gain"])
                 tree.size[r["leaf"]] = r["m_all"]
@@ -352,7 +477,17 @@ class ExactGrower:
                 break
         for r in leaf_values(routed(df, tree)).collect():
             tree.value[r["leaf"]], tree.size[r["leaf"]] = r["value"], float(r["m"])
-        return tree
+        return tree, df
+
+
+def responded(df: DataFrame, state: State) -> DataFrame:
+    """Rows with ``r``: as given, or the residual of label and h."""
+    if "r" in df.columns:
+        return df
+    h = F.col("h")
+    for t in state.trees:
+        h = h + F.lit(state.step) * t.value_column()
+    return df.withColumn("r", F.col("label") - h)
 
 
 def _feature_best(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -398,27 +533,31 @@ def grow_locally(x: np.ndarray, r: np.ndarray, depth: int, root: int = 0, tree:
 
 @dataclass
 class SubtreeParallelGrower(ExactGrower):
-    """Earlier way: layers are grown together down to ``switch_depth``, then every node's rest in its own task."""
+    """Earlier way: layers are grown together, then every node's rest in its own task: from ``switch_depth`` on,
+    or, with ``switch_rows``, once a node has no more rows than that (larger nodes go on by layers)."""
 
     switch_depth: int = 2
-
-    def grow(self, df: DataFrame, state: State = State(), edges: None = None, number: int = 0) -> Tree:
-        upper = ExactGrower(min(self.switch_depth, self.max_depth), self.ranged, self.min_gain, self.missing)
-        tree = upper.grow(df, state)
-        rest = self.max_depth - self.switch_depth
-        if rest <= 0:
+    switch_rows: int | None = None
+
+    def grow(self, df: DataFrame, state: State = State(), number: int = 0) -> Tree:
+        depth = self.max_depth if self.switch_rows is not None else min(self.switch_depth, self.max_depth)
+        tree, df = ExactGrower(depth, self.ranged, self.min_gain, self.missing)._grown(responded(df, state), self.switch_rows or 0)
+        level = lambda v: (v + 1).bit_length() - 1
+        open_ = {v for v in tree.leaves() if level(v) < self.max_depth and (self.switch_rows is None or tree.size.get(v, 0) <= self.switch_rows)}
+        if not open_:
             return tree
-        features = feature_columns(df)
+        features, deepest = feature_columns(df), self.max_depth
 
         def finish(pdf: pd.DataFrame) -> pd.DataFrame:
             leaf = int(pdf["leaf"].iloc[0])
-            sub = grow_locally(pdf[features].to_numpy(float), pdf["r"].to_numpy(float), rest, leaf)
+            sub = grow_locally(pdf[features].to_numpy(float), pdf["r"].to_numpy(float), deepest - level(leaf), leaf)
             rows = [(0, v, 0, sub.feature.get(v), sub.threshold.get(v), sub.value.get(v), sub.gain.get(v), sub.size.get(v), v not in sub.feature) for v in sorted(sub.value)]
             return pd.DataFrame(rows, columns=["tree", "node", "depth", "feature", "threshold", "value", "gain", "m", "is_leaf"]).astype({"feature": "Int32"})
 
         from .tree import NODE_SCHEMA
 
-        for r in routed(df, tree).select("leaf", "r", *features).groupBy("leaf").applyInPandas(finish, NODE_SCHEMA).collect():
+        rest = routed(df, tree).select("leaf", "r", *features).filter(F.col("leaf").isin(sorted(open_)))
+        for r in rest.groupBy("leaf").applyInPandas(finish, NODE_SCHEMA).collect():
             if r["is_leaf"]:
                 tree.value[r["node"]] = r["value"]
             else:
@@ -435,35 +574,127 @@ def impurity(counts: np.ndarray, criterion: str) -> np.ndarray:
     return value * n[..., 0]
 
 
+def class_messages(features: int, tree: Tree, leaves: list[int], classes: int, bins: int):
+    """The worker role for classes: a histogram of counts per feature, leaf and class; keys are leaf * classes + class."""
+    place = np.full(max(tree.leaves()) + 1, -1)
+    place[leaves] = range(len(leaves))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker, sums, groups = None, None, len(leaves) * classes
+        total = np.zeros((features, groups * CODES))
+        for worker, b in blocks_of(batches, 16_384):
+            if not isinstance(b, Block):
+                sums = b
+                continue
+            leaf = place[tree.route_columns(b.value, b.n)]
+            rows = np.nonzero(leaf >= 0)[0]
+            base, codes = (leaf[rows] * classes + b.column("label")[rows].astype(np.int64)) * CODES, b.codes()
+            for f in range(features):
+                total[f] += np.bincount(base + codes[f][rows], minlength=groups * CODES)
+        if worker is None:
+            return
+        m = total.reshape(features * groups, CODES)[:, :MISSING]
+        centre = np.divide(sums[1], sums[0], out=np.zeros_like(sums[1]), where=sums[0] > 0)[:, :MISSING]
+        p, m, r, size = shrink_rows(np.repeat(centre, groups, axis=0), m, np.zeros_like(m), bins)
+        keys = [v * classes + c for v in leaves for c in range(classes)]
+        yield messages(worker, {f: {key: (m[k, :n].sum(), p[k, :n], m[k, :n], r[k, :n]) for j, key in enumerate(keys) if (n := size[k := f * groups + j])} for f in range(features)})
+
+    return run
+
+
+CLASS_BEST = "leaf int, feature int, s double, gain double"
+
+
+def _class_scored(bins: int, classes: int, criterion: str):
+    """Per leaf and feature: thresholds of equal mass over all classes, the best gain in impurity."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        out = []
+        for feature, _, some in grouped(batches):
+            by_leaf: dict[int, list] = {}
+            for key, (_, *h) in merged_message(some, bins, "micro").items():
+                by_leaf.setdefault(key // classes, []).append(h)
+            for leaf, per in by_leaf.items():
+                p, m, _ = joined(per, bins)
+                s = np.unique(uniform_thresholds(p, m, bins)) if len(p) > 1 else np.zeros(0)
+                if len(s):
+                    left = np.array([cum_at(*h, s)[0] for h in per]).T
+                    total = np.array([h[1].sum() for h in per])
+                    gain = impurity(total, criterion) - impurity(left, criterion) - impurity(total - left, criterion)
+                    k = int(np.argmax(np.round(gain, splits.GAIN_DIGITS)))
+                    out.append((leaf, feature, s[k], gain[k]))
+        yield pa.RecordBatch.from_arrays([pa.array([o[k] for o in out], t) for k, t in enumerate((pa.int32(), pa.int32(), pa.float64(), pa.float64()))], names=["leaf", "feature", "s", "gain"])
+
+    return run
+
+
+@dataclass
+class ClassHistogramGrower:
+    """The ancestor's trees: histograms of counts per class, splits by Gini or entropy.  ``label`` holds the class,
+    0 to ``classes`` - 1; a leaf's value is its most frequent class."""
+
+    max_depth: int = 3
+    bins: int = 16
+    classes: int = 2
+    criterion: str = "gini"
+    workers: int | None = None
+
+    def __post_init__(self) -> None:
+        if self.criterion not in ("gini", "entropy"):
+            raise ValueError(f"criterion {self.criterion!r} is neither gini nor entropy")
+
+    def prepare(self, df: DataFrame) -> DataFrame:
+        return HistogramGrower(workers=self.workers, fill=None).prepare(df)
+
+    def layer(self, df: DataFrame, tree: Tree, leaves: list[int]) -> DataFrame:
+        n = len(features_of(df))
+        found = df.select("worker_id", "block", "n", "label", "codes", *(f"v_{f}" for f in sorted(tree.used()))).mapInArrow(class_messages(n, tree, leaves, self.classes, self.bins), SUMMARY)
+        dealt = found.repartition("feature").sortWithinPartitions("feature", "worker_id")
+        return dealt.mapInArrow(_class_scored(self.bins, self.classes, self.criterion), CLASS_BEST)
+
+    def grow(self, df: DataFrame) -> Tree:
+        df, tree, open_ = df if is_blocks(df) else self.prepare(df), Tree(), [0]
+        with bucketed_scans(df.sparkSession):
+            for _ in range(self.max_depth):
+                best = [r for r in splits.best_per_leaf(self.layer(df, tree, open_)).collect() if r["gain"] > 1e-9]  # a row a leaf
+                for r in best:
+                    tree.split(r["leaf"], r["feature"], r["s"], r["gain"])
+                open_ = [2 * r["leaf"] + side for r in best for side in (1, 2)]
+                if not open_:
+                    break
+            for v, counts in class_counts(df, tree, self.classes).items():
+                tree.value[v], tree.size[v] = float(np.argmax(counts)), float(counts.sum())
+        return tree
+
+
+def class_counts(df: DataFrame, tree: Tree, classes: int) -> dict[int, np.ndarray]:
+    """Rows of each class by leaf."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        size = (max(tree.leaves()) + 1) * classes
+        total = np.zeros(size, np.int64)
+        for _, b in blocks_of(batches, 65_536):
+            total += np.bincount(tree.route_columns(b.value, b.n) * classes + b.column("label").astype(np.int64), minlength=size)
+        full = np.nonzero(total)[0]
+        yield pa.RecordBatch.from_arrays([pa.array(full, pa.int32()), pa.array(total[full])], names=["key", "n"])
+
+    rows = df.filter("block >= 0").select("worker_id", "block", "n", "label", *(f"v_{f}" for f in sorted(tree.used()))).mapInArrow(run, "key int, n long")
+    out: dict[int, np.ndarray] = {}
+    for r in rows.groupBy("key").agg(F.sum("n").alias("n")).collect():  # leaves times classes
+        out.setdefault(r["key"] // classes, np.zeros(classes))[r["key"] % classes] = r["n"]
+    return out
+
+
 def class_split(df: DataFrame, features: list[str], label: str, bins: int, criterion: str = "gini") -> DataFrame:
-    """The ancestor's root split for classes: a histogram per class and feature, merged by worker, thresholds
-    of equal mass over all classes, gain by impurity: (feature, s, gain), a row per feature."""
-    long = df.select("row_id", "worker_id", F.col(label).alias("cls"), F.posexplode(F.array(*features)).alias("feature", "x")).filter("x is not null")
-
-    def summarise(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("row_id", kind="stable")
-        h = Histogram(bins, ((x, 1.0, 0.0) for x in pdf["x"]))
-        head = pdf.iloc[0]
-        return pd.DataFrame({"worker_id": int(head["worker_id"]), "feature": int(head["feature"]), "cls": int(head["cls"]), "p": h.p, "m": h.m})
-
-    def score(pdf: pd.DataFrame) -> pd.DataFrame:
-        per, every = {}, Histogram(bins)
-        for (cls, _), part in sorted(pdf.groupby(["cls", "worker_id"])):
-            for p, m in sorted(zip(part["p"], part["m"])):
-                per.setdefault(cls, Histogram(bins)).add(p, m, 0.0)
-        for h in per.values():
-            every.absorb(h)
-        s = np.unique(uniform_thresholds(np.array(every.p), np.array(every.m), bins)) if len(every.p) > 1 else np.zeros(0)
-        if not len(s):
-            return pd.DataFrame({"feature": pd.Series(dtype="int32"), "s": pd.Series(dtype="float64"), "gain": pd.Series(dtype="float64")})
-        left = np.array([cum_at(h.p, h.m, h.r, s)[0] for h in per.values()]).T
-        total = np.array([sum(h.m) for h in per.values()])
-        gain = impurity(total, criterion) - impurity(left, criterion) - impurity(total - left, criterion)
-        k = int(np.argmax(np.round(gain, splits.GAIN_DIGITS)))
-        return pd.DataFrame({"feature": [int(pdf["feature"].iloc[0])], "s": [s[k]], "gain": [gain[k]]})
-
-    parts = long.groupBy("worker_id", "feature", "cls").applyInPandas(summarise, "worker_id int, feature int, cls int, p double, m double")
-    return parts.groupBy("feature").applyInPandas(score, "feature int, s double, gain double")
+    """The ancestor's root split for classes: the best threshold of every feature, (feature, s, gain).  Workers send a
+    histogram per feature and class; raw values stay where they are."""
+    classes = [r["c"] for r in df.select(F.col(label).alias("c")).filter("c is not null").distinct().orderBy("c").collect()]  # the classes
+    number = F.array_position(F.array(*map(F.lit, classes)), F.col(label)) - 1
+    rows = df.filter(F.col(label).isNotNull()).select("row_id", "worker_id", number.cast("int").alias("label"), *(F.col(c).cast("double").alias(f"f_{k}") for k, c in enumerate(features)))
+    grower = ClassHistogramGrower(1, bins, max(1, len(classes)), criterion)
+    blocks = grower.prepare(rows)
+    with bucketed_scans(df.sparkSession):
+        return materialise(grower.layer(blocks, Tree(), [0]).select("feature", "s", "gain"), "class-splits")
 
 
 def global_bins(df: DataFrame, edges: np.ndarray) -> DataFrame:

@@ -66,6 +66,27 @@ class Tree:
     def predict(self, x: np.ndarray) -> np.ndarray:
         return self.arrays()[2][self.route(x)]
 
+    def route_columns(self, column, n: int) -> np.ndarray:  # noqa: ANN001
+        """``route`` of ``n`` rows given as columns: ``column(f)`` are the values of feature f."""
+        at = np.zeros(n, np.int64)
+        open_: list[tuple[int, np.ndarray | None]] = [(0, None)]
+        while open_:
+            v, rows = open_.pop()
+            if v not in self.feature:
+                at[slice(None) if rows is None else rows] = v
+                continue
+            x = column(self.feature[v])
+            x = x if rows is None else x[rows]
+            left = x < self.threshold[v]
+            if self.missing == "left":
+                left |= np.isnan(x)
+            for child, side in ((2 * v + 1, left), (2 * v + 2, ~left)):
+                open_.append((child, np.nonzero(side)[0] if rows is None else rows[side]))
+        return at
+
+    def used(self) -> set[int]:
+        return set(self.feature.values())
+
     def _nested(self, node: int, at_leaf) -> Column:  # noqa: ANN001
         if node not in self.feature:
             return at_leaf(node)

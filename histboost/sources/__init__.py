@@ -45,8 +45,10 @@ def with_row_id(df: DataFrame, order: list[str], name: str = "row_id") -> DataFr
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The session's shared folder; a local one only where none is set, as in tests."""
+    """The session's shared folder.  Where none is set, a local one in local mode, as in tests; an error on a cluster."""
     path = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not path and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir names no shared folder")
     return (path or f"file://{tempfile.gettempdir()}/histboost-tables").rstrip("/")
 
 
@@ -66,10 +68,14 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     """Lineage cut: written once to the shared folder and read back; removed when the driver's process ends."""
     path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _remember(df.sparkSession, path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def _remember(spark: SparkSession, path: str) -> None:
     if not _written:
         atexit.register(_remove_written)
-    _written.append((df.sparkSession, path))
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    _written.append((spark, path))
 
 
 def write_layout(df: DataFrame, path: str, parts: int) -> None:
@@ -77,9 +83,13 @@ def write_layout(df: DataFrame, path: str, parts: int) -> None:
     df.repartition(parts, "worker_id").sortWithinPartitions("worker_id", "row_id").write.mode("overwrite").partitionBy("split").parquet(path)
 
 
-def write_bucketed(df: DataFrame, table: str, buckets: int) -> None:
-    """Rows bucketed and sorted by ``row_id``, so that narrow state joins back without an exchange."""
-    df.write.mode("overwrite").bucketBy(buckets, "row_id").sortBy("row_id").saveAsTable(table)
+def materialise_bucketed(df: DataFrame, name: str, buckets: int, key: str) -> DataFrame:
+    """``materialise`` to a table bucketed by ``key``, so that tables of as many buckets join without an exchange."""
+    spark, table = df.sparkSession, f"{name}_{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/{table}"
+    df.write.format("parquet").bucketBy(buckets, key).option("path", path).saveAsTable(table)
+    _remember(spark, path)
+    return spark.table(table)
 
 
 def to_sparse_text(df: DataFrame, features: list[str]) -> DataFrame:

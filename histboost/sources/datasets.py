@@ -43,7 +43,7 @@ def _star(spark: SparkSession, sf_dir: str) -> DataFrame:
     part = part.join(types, "p_type").select("p_partkey", "p_size", "p_retailprice", F.regexp_extract("p_brand", r"(\d+)", 1).cast("double").alias("brand_no"), "type_rank")
     orders = load(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_totalprice", "o_orderdate")
     return (
-        load(spark, sf_dir, "lineitem")
+        _numbered(load(spark, sf_dir, "lineitem"), LINE_KEY)
         .join(part, F.col("l_partkey") == F.col("p_partkey"))
         .join(load(spark, sf_dir, "supplier").select("s_suppkey", "s_acctbal", "s_nationkey"), F.col("l_suppkey") == F.col("s_suppkey"))
         .join(orders, F.col("l_orderkey") == F.col("o_orderkey"))
@@ -70,24 +70,26 @@ LINE_KEY = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity"
 
 
 def _numbered(rows: DataFrame, order: list[str]) -> DataFrame:
-    """0-based numbers in a total order: ranges by the leading key keep the sort parallel."""
-    block = F.floor(F.col(order[0]) / 1024)
-    sizes = rows.groupBy(block.alias("_block")).count()
-    before = Window.orderBy("_block").rowsBetween(Window.unboundedPreceding, -1)  # one row per block of keys
-    base = sizes.select("_block", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("_base"))
+    """0-based numbers in a total order: ranges by the leading key keep the sort parallel, and the ranges' sizes are
+    summed up inside ranges of ranges, so that no task sees one row for each of them."""
+    block, wider = F.floor(F.col(order[0]) / 1024), F.floor(F.col("_block") / 65_536)
+    sizes = rows.groupBy(block.alias("_block")).count().withColumn("_wide", wider)
+    upto = lambda w: F.coalesce(F.sum("count").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    first = sizes.groupBy("_wide").agg(F.sum("count").alias("count")).select("_wide", upto(Window.orderBy("_wide")).alias("_first"))  # one row per 2 ** 26 keys
+    base = sizes.withColumn("_base", upto(Window.partitionBy("_wide").orderBy("_block"))).join(F.broadcast(first), "_wide").select("_block", (F.col("_base") + F.col("_first")).alias("_base"))
     inside = Window.partitionBy("_block").orderBy(*order)
     return rows.withColumn("_block", block).withColumn("_at", F.row_number().over(inside) - 1).join(base, "_block").withColumn("row_id", F.col("_base") + F.col("_at")).drop("_block", "_base", "_at")
 
 
 def lines(spark: SparkSession, sf_dir: str, workers: int = 4) -> DataFrame:
     """LINES, the large set: a query per part, its documents the lines that sold it; 14 features."""
-    rows = _numbered(_lines_rows(spark, sf_dir), LINE_KEY).withColumn("query_id", F.col("l_partkey"))
+    rows = _lines_rows(spark, sf_dir).withColumn("query_id", F.col("l_partkey"))
     return _split(rows.select("row_id", "query_id", "label", *(f"f_{k}" for k in range(len(LINES_FEATURES)))), workers)
 
 
 def wide(spark: SparkSession, sf_dir: str, workers: int = 4) -> DataFrame:
     """WIDE, many documents a query: rows of LINES by supplier, return flag and line status, for five folds."""
-    rows = _numbered(_lines_rows(spark, sf_dir), LINE_KEY)
+    rows = _lines_rows(spark, sf_dir)
     flag = F.array_position(F.array(*map(F.lit, "ANR")), F.col("l_returnflag")) - 1
     status = F.array_position(F.array(*map(F.lit, "FO")), F.col("l_linestatus")) - 1
     rows = rows.withColumn("query_id", (6 * F.col("l_suppkey") + 2 * flag + status).cast("long"))

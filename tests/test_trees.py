@@ -50,10 +50,126 @@ def test_exact_tree_matches_local_growth(atoms):
 
 def test_kernels_without_loss_agree(atoms):
     """With room for every value all kernels and worker counts see the same data: one and the same tree."""
-    shapes = [shape(grow.HistogramGrower(2, 50, kernel=k, workers=w).grow(atoms)) for k in ("micro", "sequential") for w in (1, 5)]
+    shapes = [shape(grow.HistogramGrower(2, 50, kernel=k, workers=w).grow(atoms)) for k in ("micro", "sequential", "batched") for w in (1, 5)]
     assert all(s == shapes[0] for s in shapes) and len(shapes[0]) == 3
     exact = grow.ExactGrower(2).grow(atoms)
     assert {f for f, _ in shapes[0].values()} == {f for f, _ in shape(exact).values()}
+    for w in (1, 5):  # fixed bins that hold every value score the exact splits: the same rows on either side
+        fixed = grow.HistogramGrower(2, 50, kernel="global", workers=w).grow(atoms)
+        assert {v: (f, np.floor(s)) for v, (f, s) in shape(fixed).items()} == {v: (f, np.floor(s)) for v, (f, s) in shape(exact).items()}
+        assert all(fixed.gain[v] == pytest.approx(exact.gain[v]) and fixed.size[v] == exact.size[v] for v in exact.feature)
+
+
+def test_fine_bins_match_a_reference(spark):
+    """The default kernel against plain arithmetic: fine bins by sorting, nearest bins joined one at a time."""
+    rng = np.random.default_rng(11)
+    n, fine, bins = 3000, 40, 12
+    x, r = np.column_stack([rng.standard_normal(n), rng.integers(0, 9, n).astype(float), rng.exponential(1, n)]), rng.standard_normal(n)
+    pdf = pd.DataFrame({"row_id": range(n), "query_id": 0, "worker_id": 0, "r": r + (x[:, 0] > 0.3), **{f"f_{k}": x[:, k] for k in range(3)}})
+    g = grow.HistogramGrower(1, bins, workers=3, fine=fine)
+    df = spark.createDataFrame(pdf)
+    edges = grow.fine_edges(df, ["f_0", "f_1", "f_2"], fine)
+    for row in g.summaries(g.prepare(df), Tree()).collect():
+        mine = np.arange(n) % 3 == row["worker_id"]
+        v, y = x[mine, row["feature"]], pdf["r"].to_numpy()[mine]
+        code = np.array([sum(e < a for e in edges[row["feature"]]) for a in v])
+        h = [(v[code == c].mean(), (code == c).sum(), y[code == c].sum()) for c in np.unique(code)]
+        while len(h) > bins:
+            k = min(range(len(h) - 1), key=lambda i: h[i + 1][0] - h[i][0])
+            (p, m, s), (q, o, t) = h[k], h[k + 1]
+            h[k : k + 2] = [((m * p + o * q) / (m + o), m + o, s + t)]
+        assert row["leaf"] == [0] and row["rows"] == [mine.sum()] and row["size"] == [len(h)]
+        assert all(row[c] == pytest.approx([b[k] for b in h]) for k, c in enumerate("pmr"))
+
+
+def test_splits_from_histograms_are_nearly_the_best(train):
+    regret = {k: experiments.split_regret(train, grow.HistogramGrower(1, 25, kernel=k, workers=4)).first()["regret"] for k in ("sequential", "micro", "batched", "global")}
+    assert all(-1e-9 <= x < 0.06 for x in regret.values())  # thresholds of equal mass do not fall on the best midpoint
+    assert max(regret["micro"], regret["batched"]) <= regret["sequential"] + 0.01 and regret["global"] < 0.01
+
+
+def test_a_worker_is_a_task_however_the_table_is_split(spark, train):
+    from histboost.operators.blocks import bucketed_scans, worker_slots
+
+    assert len(set(worker_slots(spark, 37))) == 37
+    spark.conf.set("spark.sql.files.maxPartitionBytes", "20000")
+    try:
+        for workers in (1, 5, 16):
+            blocks = grow.HistogramGrower(1, 10, workers=workers).prepare(train)
+            with bucketed_scans(spark):
+                seen = blocks.filter("block >= 0").select("worker_id", F.spark_partition_id().alias("part")).distinct().collect()
+                assert len(seen) == workers == len({r["part"] for r in seen})
+            assert len(grow.HistogramGrower(1, 10, workers=workers).summaries(blocks, Tree()).filter("feature = 0").collect()) == workers
+            assert blocks.agg(F.sum("n")).first()[0] == train.count()
+    finally:
+        spark.conf.unset("spark.sql.files.maxPartitionBytes")
+
+
+def test_responses_return_to_their_blocks_without_moving_features(lines):
+    from histboost.operators.blocks import bucketed_scans, unpacked
+
+    df = lines.filter("split = 'train'")
+    g, loss = grow.HistogramGrower(3, 25, workers=5, leaf_values="newton"), losses.PairwiseHinge()
+    blocks = g.prepare(df.withColumn("h", F.lit(0.5) * F.col("f_0")))
+    t = g.grow(g.with_responses(blocks, grow.State(), loss), grow.State())
+    state = grow.State((t,), 0.3)
+    work = g.with_responses(blocks, state, loss)
+    with bucketed_scans(df.sparkSession):
+        plans.assert_plan(work, exchanges=0)
+        got = {r["row_id"]: (r["r"], r["w"]) for r in unpacked(work, ["r", "w"], lambda b: {"z": b.column("r")}, "z double", []).collect()}
+    scored = boost.BoostModel([t], 0.3).predict(df, ["row_id", "query_id", "label", "f_0"]).withColumn("h", F.lit(0.5) * F.col("f_0") + F.col("score"))
+    want = {r["row_id"]: (r["r"], r["w"]) for r in loss.second(scored).collect()}
+    assert len(got) == len(want) and all(got[k] == pytest.approx(v) for k, v in want.items())
+    sums = {}
+    tree = g.grow(work)
+    rows = {r["row_id"]: r["leaf"] for r in routed(df, tree).select("row_id", "leaf").collect()}
+    for k, (a, b) in want.items():
+        s = sums.setdefault(rows[k], [0.0, 0.0])
+        s[0], s[1] = s[0] + a, s[1] + b
+    assert all(tree.value[v] == pytest.approx(a / b if b else 0.0) for v, (a, b) in sums.items())
+
+
+def test_queries_are_optional(lines):
+    df = lines.filter("split = 'train'")
+    with_, without = (boost.fit(x, n_trees=2, grower=grow.HistogramGrower(2, 10, workers=2)) for x in (df, df.drop("query_id")))
+    assert [shape(t) for t in with_.trees] == [shape(t) for t in without.trees]
+
+
+def test_unknown_grades_raise(spark):
+    df = spark.createDataFrame([(0, 0, 7, 0.0), (0, 1, 1, 0.0)], "query_id long, row_id long, label int, h double")
+    for run in (lambda: losses.PairwiseHinge().gradient(df), lambda: metrics.pairwise_loss(df, "h")):
+        with pytest.raises(Exception, match="a grade is not one of"):
+            run().collect()
+
+
+def test_pair_measures_without_pairs(spark):
+    rng = np.random.default_rng(4)
+    rows = [(int(q), k, int(g), float(h)) for k, (q, g, h) in enumerate(zip(rng.integers(0, 5, 90), rng.integers(0, 5, 90), rng.choice([-1.0, 0.0, 0.25, 0.5, 2.0], 90)))]
+    df = spark.createDataFrame(rows, "query_id long, row_id long, label int, score double")
+    for margin in (0.5, 1.0):
+        got, want = metrics.pairwise_loss(df, margin=margin).first(), metrics.pairwise_loss_listed(df, margin=margin).first()
+        assert got["pairs"] == want["pairs"] and (got["loss"], got["accuracy"]) == pytest.approx((want["loss"], want["accuracy"]))
+    assert metrics.pairwise_loss(df.limit(0)).first()["pairs"] == 0
+
+
+def test_subtrees_by_rows(train):
+    want = grow.ExactGrower(4).grow(train)
+    for rows in (0, 200, 10**9):
+        got = grow.SubtreeParallelGrower(4, switch_rows=rows).grow(train)
+        assert shape(got) == shape(want) and all(got.value[v] == pytest.approx(want.value[v]) for v in want.leaves())
+
+
+def test_class_trees(spark):
+    rng = np.random.default_rng(7)
+    x = rng.uniform(0, 1, (2000, 3))
+    cls = np.where(x[:, 0] < 0.5, np.where(x[:, 1] < 0.3, 0, 1), 2)
+    pdf = pd.DataFrame({"row_id": range(2000), "worker_id": 0, "label": cls, **{f"f_{k}": x[:, k] for k in range(3)}})
+    for criterion in ("gini", "entropy"):
+        t = grow.ClassHistogramGrower(2, 32, 3, criterion, workers=4).grow(spark.createDataFrame(pdf))
+        assert (t.feature[0], t.feature[1]) == (0, 1) and abs(t.threshold[0] - 0.5) < 0.05 and abs(t.threshold[1] - 0.3) < 0.05
+        assert np.mean(t.predict(x) == cls) > 0.95 and sum(t.size[v] for v in t.leaves()) == 2000
+    with pytest.raises(ValueError, match="twoing"):
+        grow.ClassHistogramGrower(criterion="twoing")
 
 
 @pytest.mark.parametrize("settings", [{}, {"kernel": "sequential", "bins": 10}, {"merge": "tree", "fan_in": 2, "workers": 12}, {"leaf_values": "interpolated"}, {"feature_fraction": 0.5, "workers": 6}, {"missing": "left", "fill": None}])
@@ -188,7 +304,7 @@ def test_text_format_and_row_ids(spark, sf):
     assert list(ids["row_id"]) == list(range(len(ids))) and ids["o_totalprice"].is_monotonic_increasing
 
 
-@pytest.mark.parametrize("unknown", [{"kernel": "global"}, {"kernel": "batched"}, {"merge": "ring"}, {"leaf_values": "newton"}, {"missing": "best"}])
+@pytest.mark.parametrize("unknown", [{"kernel": "exact"}, {"kernel": "native"}, {"merge": "ring"}, {"leaf_values": "median"}, {"missing": "best"}])
 def test_growers_refuse_what_they_do_not_do(unknown):
     with pytest.raises(ValueError, match=next(iter(unknown.values()))):
         grow.HistogramGrower(3, 25, **unknown)
