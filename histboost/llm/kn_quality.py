@@ -11,8 +11,8 @@ Where texts are read, a chunk of documents of one language becomes lists - each
 that hold it and how often - cut into ``SHARDS`` by the symbol before the last one.  All that an n-gram
 needs (its probability, the shorter ones, the weights of their contexts) lies in the same shard of the
 language's table, so a list meets its probabilities in one join by shard and sums per document are all that
-goes on.  Parts of the corpus are joined side by side (``GROUP_PARTS`` input partitions a group), each with
-its copy of the shards, so a join task is bounded however large the corpus or a language is.
+goes on.  Parts of the corpus are joined side by side (``GROUP_CHARS`` characters a group), each with its copy
+of the shards, so a join task is bounded however large the corpus or a language is.
 
 A document is rejected when its perplexity under its language's model exceeds its language's threshold.
 The pooled model and threshold stand in only for languages without their own, and for null languages.
@@ -34,7 +34,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ._support import column_of, materialise, small, texts_of
+from ._support import column_of, matching, materialise, small, texts_of
 
 ORDER, SYMBOLS = 4, 1024
 POOLED = "*"
@@ -42,10 +42,10 @@ POOLED = "*"
 LEAST_DOCS = 30
 #: Languages whose counts a task holds at a time; more are handed on in between.
 COUNTED_LANGS = 8
-#: Shards of a language's table, and input partitions that share a copy of them.
-SHARDS, GROUP_PARTS = 16, 16
+#: Shards of a language's table, and characters of the corpus that share a copy of them.
+SHARDS, GROUP_CHARS = 16, 1 << 29
 #: A chunk: at most so many documents, and closed once it has so many characters; and characters taken at a time.
-CHUNK_DOCS, CHUNK_CHARS, SLICE = 1024, 1 << 20, 1 << 20
+CHUNK_DOCS, CHUNK_CHARS, SLICE = 1024, 1 << 21, 1 << 20
 #: Quantile of the trusted documents' log perplexity, and the slack over it (in log perplexity).
 QUANTILE, SLACK = 0.99, 0.1
 PRIOR_CHARS = 40
@@ -234,8 +234,9 @@ def _thawed(raw: bytes, size: int, kinds: list[str]) -> list[np.ndarray]:
     return out
 
 
-#: What meets in a join task: ``kind`` 0 is a shard of a language's table, 1 the lists of a chunk.
-JOINED = "group int, shard int, kind int, chunk long, lang string, docs int, size long, body binary"
+#: What meets in a join task: ``kind`` 0 is a shard of a language's table, 1 the lists of a chunk, 2 a chunk's
+#: documents, which only pass through (their ids, marks and numbers of characters).
+JOINED = "chunk long, shard int, kind int, lang string, docs int, size long, body binary, ids array<long>, marks array<string>, n array<long>"
 _TABLE, _LISTS = ["<i8", "<f4"] * (2 * ORDER), ["<i8", "<u2", "<u1", "<u1", "<u1", "<i8"]
 
 
@@ -252,16 +253,14 @@ def sharded_tables(rows: DataFrame, groups: int) -> DataFrame:
         return pd.DataFrame({"shard": [pdf["shard"].iloc[0]], "lang": [pdf["lang"].iloc[0]], "size": [sum(8 + a.nbytes for a in arrays)], "body": [_frozen(arrays)]})
 
     packed = materialise(placed.groupBy("lang", "shard").applyInPandas(pack, "shard int, lang string, size long, body binary"), "model-shards")
-    return packed.select(F.explode(F.sequence(F.lit(0), F.lit(groups - 1))).alias("group"), "shard", F.lit(0).alias("kind"), F.lit(-1).cast("long").alias("chunk"), "lang", F.lit(0).alias("docs"), "size", "body")
-
-
-#: A chunk's documents, and (with ``shard`` not null) the lists of one of its shards.
-LISTED = "chunk long, part int, lang string, ids array<long>, marks array<string>, n array<long>, shard int, docs int, size long, body binary"
+    none = [F.lit(None).cast(t).alias(c) for c, t in (("ids", "array<long>"), ("marks", "array<string>"), ("n", "array<long>"))]
+    every = F.explode(F.sequence(F.lit(0), F.lit(groups - 1))).alias("group")
+    return packed.select(every, F.lit(-1).cast("long").alias("chunk"), "shard", F.lit(0).alias("kind"), "lang", F.lit(0).alias("docs"), "size", "body", *none)
 
 
 def _lists(id_col: str):
-    names = [c.split()[0] for c in LISTED.split(", ")]
-    kinds = [pa.int64(), pa.int32(), pa.string(), pa.list_(pa.int64()), pa.list_(pa.string()), pa.list_(pa.int64()), pa.int32(), pa.int32(), pa.int64(), pa.binary()]
+    names = [c.split()[0] for c in JOINED.split(", ")]
+    kinds = [pa.int64(), pa.int32(), pa.int32(), pa.string(), pa.int32(), pa.int64(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.string()), pa.list_(pa.int64())]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part = TaskContext.get().partitionId()
@@ -271,7 +270,7 @@ def _lists(id_col: str):
         def closed(lang: str | None) -> pa.RecordBatch:
             nonlocal chunk
             now, rows = open_.pop(lang), []
-            rows.append((chunk, part, lang, now["ids"], now["marks"], now["n"], None, len(now["ids"]), 0, None))
+            rows.append((chunk, chunk % SHARDS, 2, lang, len(now["ids"]), 0, None, now["ids"], now["marks"], now["n"]))
             key, times = np.concatenate([k for k, _ in now["keys"]] or [np.zeros(0, np.int64)]), np.concatenate([t for _, t in now["keys"]] or [np.zeros(0, np.int64)])
             if len(key):
                 key, at = np.unique(key, return_inverse=True)
@@ -282,8 +281,10 @@ def _lists(id_col: str):
                 mine = shard == k
                 g, first, each = np.unique(gram[mine], return_index=True, return_counts=True)
                 d, t = doc[mine], times[mine]
+                d = np.diff(d, prepend=np.uint16(0))  # steps from document to document of an n-gram
+                d[first] = doc[mine][first]
                 arrays = [np.diff(g, prepend=0), each.astype(np.uint16), (d & 255).astype(np.uint8), (d >> 8).astype(np.uint8), np.minimum(t, 255).astype(np.uint8), t[t >= 255]]
-                rows.append((chunk, part, lang, None, None, None, int(k), len(now["ids"]), sum(8 + a.nbytes for a in arrays), _frozen(arrays)))
+                rows.append((chunk, int(k), 1, lang, len(now["ids"]), sum(8 + a.nbytes for a in arrays), _frozen(arrays), None, None, None))
             chunk += 1
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=names)
 
@@ -307,27 +308,39 @@ def _lists(id_col: str):
     return run
 
 
+#: A chunk's documents (``shard`` null), or the sums of one of its shards.
+SUMMED = "chunk long, shard int, lang string, ids array<long>, marks array<string>, n array<long>, own binary, pooled binary"
+
+
 def _joined(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Sorted by group, shard and kind: tables, then lists.  Sums of log probabilities per chunk and document."""
+    """Sorted by group, shard and kind: tables, then lists.  Sums of log probabilities per chunk and document, and the
+    chunks' documents as they came."""
     at, tables = None, {}
+    kinds = [pa.int64(), pa.int32(), pa.string(), pa.list_(pa.int64()), pa.list_(pa.string()), pa.list_(pa.int64()), pa.binary(), pa.binary()]
     for batch in batches:
         out: list[tuple] = []
         for row in range(batch.num_rows):
-            group, shard, kind, chunk, lang, docs, size, body = (c[row].as_py() for c in batch.columns)
+            group, chunk, shard, kind, lang, docs, size, body, ids, marks, n = (c[row].as_py() for c in batch.columns)
             if (group, shard) != at:
                 at, tables = (group, shard), {}
+            if kind == 2:
+                out.append((chunk, None, lang, ids, marks, n, None, None))
+                continue
             if kind == 0:
                 found = _thawed(body, size, _TABLE)
                 tables[lang] = tuple({k: (found[(which * ORDER + k - 1) * 2], found[(which * ORDER + k - 1) * 2 + 1]) for k in range(1, ORDER + 1)} for which in (0, 1))
                 continue
             gap, each, low, high, times, over = _thawed(body, size, _LISTS)
-            gram, doc, times = np.cumsum(gap), low.astype(np.int64) + 256 * high.astype(np.int64), times.astype(np.int64)
+            gram, step, times = np.cumsum(gap), low.astype(np.int64) + 256 * high.astype(np.int64), times.astype(np.int64)
+            first = np.cumsum(each.astype(np.int64)) - each
+            doc = np.cumsum(step)
+            doc -= np.repeat(doc[first] - step[first], each)
             times[times == 255] = over
             sums = []
             for name in ((lang, POOLED) if lang in tables and lang != POOLED else (POOLED,)):
                 sums.append(np.bincount(doc, np.repeat(log_probabilities(tables[name], gram), each) * times, minlength=docs))
-            out.append((chunk, shard, sums[0].tobytes(), sums[-1].tobytes()))
-        yield pa.RecordBatch.from_arrays([pa.array([o[k] for o in out], t) for k, t in enumerate((pa.int64(), pa.int32(), pa.binary(), pa.binary()))], names=["chunk", "shard", "own", "pooled"])
+            out.append((chunk, shard, None, None, None, None, sums[0].tobytes(), sums[-1].tobytes()))
+        yield pa.RecordBatch.from_arrays([pa.array([o[k] for o in out], t) for k, t in enumerate(kinds)], names=[c.split()[0] for c in SUMMED.split(", ")])
 
 
 def _summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -362,9 +375,9 @@ def trusted_rows(labels: DataFrame) -> Column:
 def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The model as rows of ``train``, from all trusted documents; languages with too few of them are only in the pool."""
     good = labels.filter(trusted_rows(labels)).select(F.col("doc_id").alias("_id")).filter("_id is not null").distinct()
-    good = materialise(good, "trusted-ids")  # its size is known then: broadcast while small, else texts are shuffled to the ids
+    good = materialise(good, "trusted-ids")
     texts = docs.select(F.col(id_col).alias("_id"), F.coalesce("lang", F.lit("")).alias("lang"), F.col(text_col).alias("text")).filter("length(text) > 0")
-    rows = train(texts.join(good, "_id", "left_semi").select("lang", "text"))
+    rows = train(matching(texts, "_id", good).select("lang", "text"))
     enough = docs.select(F.col(id_col).alias("_id"), F.coalesce("lang", F.lit("")).alias("lang")).filter(F.length(text_col) > 0).join(good, "_id", "left_semi").groupBy("lang").count()
     enough = materialise(enough.filter(F.col("count") >= LEAST_DOCS).select("lang"), "languages")  # one row a language
     return materialise(rows.join(F.broadcast(enough), "lang", "left_semi").unionByName(rows.filter(F.col("lang") == POOLED)), "model")
@@ -377,17 +390,11 @@ def perplexities(docs: DataFrame, model: DataFrame, id_col: str, text_col: str,
     """Log perplexity of every row of ``docs`` under its language's model (the pooled one without) and the pooled model:
     columns of ``SCORES``; null for empty texts.  Only counts and sums are shuffled."""
     rows = docs.select(F.col(id_col).cast("long").alias("id"), (F.lit(None).cast("string") if mark is None else mark).alias("mark"), "lang", F.col(text_col).alias("text"))
-    listed = materialise(rows.mapInArrow(_lists("id"), LISTED), "gram-lists")
-    parts = listed.filter("shard is null").agg(F.max("part")).first()[0]
-    if parts is None:
-        return materialise(docs.sparkSession.createDataFrame([], SCORES), "perplexities")
-    lists = listed.filter("shard is not null").select(F.floor(F.col("part") / GROUP_PARTS).cast("int").alias("group"), "shard", F.lit(1).alias("kind"), "chunk", "lang", "docs", "size", "body")
-    both = lists.unionByName(sharded_tables(model, parts // GROUP_PARTS + 1))
-    sums = both.repartition("group", "shard").sortWithinPartitions("group", "shard", "kind", "chunk").mapInArrow(_joined, "chunk long, shard int, own binary, pooled binary")
-    none = lambda t: F.lit(None).cast(t)
-    heads = listed.filter("shard is null").select("chunk", "shard", "lang", "ids", "marks", "n", none("binary").alias("own"), none("binary").alias("pooled"))
-    tails = sums.select("chunk", "shard", none("string").alias("lang"), none("array<long>").alias("ids"), none("array<string>").alias("marks"), none("array<long>").alias("n"), "own", "pooled")
-    return materialise(heads.unionByName(tails).repartition("chunk").sortWithinPartitions("chunk", F.col("shard").asc_nulls_first()).mapInArrow(_summed, SCORES), "perplexities")
+    groups = max(1, -(-(docs.agg(F.sum(F.length(text_col))).first()[0] or 0) // GROUP_CHARS))
+    lists = rows.mapInArrow(_lists("id"), JOINED).select(F.pmod(F.xxhash64("chunk"), F.lit(groups)).cast("int").alias("group"), "*")
+    both = lists.unionByName(sharded_tables(model, groups))
+    sums = both.repartition("group", "shard").sortWithinPartitions("group", "shard", "kind", "chunk").mapInArrow(_joined, SUMMED)
+    return materialise(sums.repartition("chunk").sortWithinPartitions("chunk", F.col("shard").asc_nulls_first()).mapInArrow(_summed, SCORES), "perplexities")
 
 
 def thresholds(scored: DataFrame, labels: DataFrame, quantile: float = QUANTILE, slack: float = SLACK) -> DataFrame:
@@ -465,4 +472,4 @@ def quality_filter(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", t
         return docs.filter(F.length(text_col) > 0)
     rejected = materialise(found[0].filter(~found[1].columns()[1]).select("mark").distinct(), "rejected")
     row = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")
-    return docs.filter(F.length(text_col) > 0).select(row, mark.alias("mark")).join(rejected, "mark", "left_anti").select("row.*")
+    return matching(docs.filter(F.length(text_col) > 0).select(row, mark.alias("mark")), "mark", rejected, anti=True).select("row.*")

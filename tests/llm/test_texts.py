@@ -548,6 +548,20 @@ def test_quality_judges_a_language_beyond_latin(spark):
     assert all(got[k] for k in range(80)) and not any(got[100 + k] for k in range(20))
 
 
+def test_rows_that_match_a_set_of_keys(spark, monkeypatch):
+    from histboost.llm import _support
+
+    df = spark.range(3000).select(F.when(F.col("id") % 7 > 0, F.col("id") % 1000).alias("k"), F.col("id").alias("_bits"))
+    keys = spark.range(0, 5000, 3).select(F.col("id").alias("k"))
+    for bits in (_support.FILTER_BITS, 1 << 16):
+        monkeypatch.setattr(_support, "FILTER_BITS", bits)
+        rows = sorted((r["k"] if r["k"] is not None else -1, r["n"]) for r in df.withColumnRenamed("_bits", "n").collect())
+        for anti in (False, True):
+            got = _support.matching(df.withColumnRenamed("_bits", "n"), "k", keys, anti)
+            assert got.columns == ["k", "n"] and sorted((r["k"] if r["k"] is not None else -1, r["n"]) for r in got.collect()) == [x for x in rows if (x[0] >= 0 and x[0] % 3 == 0) != anti]
+    assert _support.matching(df.select("k"), "k", keys.limit(0)).count() == 0 and _support.matching(df.select("k"), "k", keys.limit(0), True).count() == 3000
+
+
 def test_quality_of_odd_tables(spark):
     """Clashing columns, repeated rows, a very long text."""
     rng = np.random.default_rng(3)
