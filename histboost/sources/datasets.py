@@ -151,6 +151,13 @@ def order_pairs(spark: SparkSession, sf_dir: str, workers: int = 4) -> DataFrame
     return _split(o.select(F.col("o_orderkey").alias("row_id"), F.col("o_custkey").alias("query_id"), label.alias("label"), *(c.cast("double").alias(f"f_{k}") for k, c in enumerate(features))), workers)
 
 
+def crossed(df: DataFrame) -> DataFrame:
+    """The set with the products of all pairs of its features as more features: as wide as published ranking sets."""
+    names = feature_columns(df)
+    pairs = [(a, b) for k, a in enumerate(names) for b in names[k + 1 :]]
+    return df.select("*", *((F.col(a) * F.col(b)).alias(f"f_{len(names) + k}") for k, (a, b) in enumerate(pairs)))
+
+
 def inject_missing(df: DataFrame, percent: int) -> DataFrame:
     """Feature j of row i is null when (31 i + 17 j) mod 100 is below ``percent``."""
     hole = lambda k: F.pmod(31 * F.col("row_id") + 17 * k, F.lit(100)) < percent
