@@ -5,6 +5,10 @@ that come back as one token form the proven set.  A text is cut into pre-tokens
 own pattern; proven ones count as one token without any merging, and only the rest - each distinct
 string once per worker as long as its cache has room - goes through the library's merges.  A pre-token
 never takes notice of its neighbours, so the counts add up to the library's own.
+
+A space between two characters that are no white space always begins a pre-token, so what lies between
+two such spaces is cut and counted by itself, once per worker: a word that came before costs one look-up.
+The proof is done once, by the driver.
 """
 
 from __future__ import annotations
@@ -23,6 +27,8 @@ from ._support import column_of, small, texts_of
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 #: Entries that a worker remembers of what it had to merge; past that it starts afresh.
 CACHE_ENTRIES = 1_000_000
+#: The longest stretch between spaces that is remembered; and where a count of tokens is held beside that of whole ones.
+LONGEST, WHOLE = 64, 1 << 48
 
 
 def _byte_letters() -> dict[int, str]:
@@ -54,6 +60,7 @@ class PreTokenCounter:
         self.special = regex.compile("|".join(map(regex.escape, sorted(special, key=len, reverse=True)))) if special else None
         self.proven = self.prove() if proven is None else proven
         self.known: dict[str, int] = dict.fromkeys(self.proven, 1)
+        self.words: dict[str, int] = {}
 
     def prove(self) -> frozenset[str]:
         """The vocabulary strings that are one pre-token and that the library encodes alone as one token."""
@@ -76,22 +83,62 @@ class PreTokenCounter:
         for s, e in zip(strings, self.tokenizer.encode_batch_fast(strings, add_special_tokens=False)):
             self.known[s] = len(e.ids)
 
+    def stretches(self, texts: list[str]) -> list[int]:
+        """For each text without special tokens: its tokens, and WHOLE for each that the shortcut counted."""
+        cuts = list(map(self.find, texts))
+        if new := {s for cut in cuts for s in cut if s not in self.known}:
+            self.merge(list(new))
+        known, out = self.known, []
+        for cut in cuts:
+            counts = [known[s] if s in known else self.alone(s) for s in cut]
+            out.append(sum(counts) + WHOLE * counts.count(1))
+        return out
+
+    def alone(self, string: str) -> int:
+        """A pre-token that was forgotten when the cache was emptied."""
+        self.known[string] = len(self.tokenizer.encode(string, add_special_tokens=False).ids)
+        return self.known[string]
+
+    @staticmethod
+    def _open(part: str) -> bool:
+        """Whether the space before or after a part may belong to a longer run of white space."""
+        return not part or part[0].isspace() or part[-1].isspace()
+
+    def piece(self, text: str) -> int:
+        """``stretch`` of a whole piece, by its parts between spaces."""
+        parts = text.split(" ")
+        counts = list(map(self.words.get, parts[1:]))
+        total, at = 0, 0
+        if None in counts:
+            if len(self.words) > CACHE_ENTRIES:
+                self.words = {}
+            new = list({p for p, n in zip(parts[1:], counts) if n is None and not self._open(p)})
+            found = dict(zip(new, self.stretches([" " + p for p in new])))
+            counts = [found.get(p) if n is None else n for p, n in zip(parts[1:], counts)]
+            self.words.update((p, n) for p, n in found.items() if len(p) <= LONGEST)
+        # The first part, and open ones with the closed part on either side, are cut together.
+        counts.insert(0, None if self._open(parts[0]) else self.stretches([parts[0]])[0])
+        while None in counts[at:]:
+            first = last = counts.index(None, at)
+            while last + 1 < len(counts) and counts[last + 1] is None:
+                last += 1
+            a, b = max(at, first - 1), min(len(parts) - 1, last + 1)
+            while b + 1 < len(counts) and counts[b + 1] is None:  # the closed part between two open ones
+                b += 1
+                while b + 1 < len(counts) and counts[b + 1] is None:
+                    b += 1
+                b = min(len(parts) - 1, b + 1)
+            total += sum(counts[at:a]) + self.stretches([(" " if a else "") + " ".join(parts[a : b + 1])])[0]
+            at = b + 1
+        return total + sum(counts[at:])
+
     def count(self, text: str) -> tuple[int, int]:
         """(tokens, those of them that the shortcut counted)."""
         pieces, special = [text], 0
         if self.special and self.special.search(text):
             special = len(self.special.findall(text))
             pieces = self.special.split(text)
-        total = fast = 0
-        for piece in pieces:
-            cut = self.find(piece)
-            counts = list(map(self.known.get, cut))
-            if None in counts:
-                self.merge(list({s for s, n in zip(cut, counts) if n is None}))
-                lookup = self.known
-                counts = [lookup[s] for s in cut]
-            total += sum(counts)
-            fast += counts.count(1)
+        fast, total = divmod(sum(map(self.piece, pieces)), WHOLE)
         return total + special, fast
 
 
@@ -105,11 +152,13 @@ def token_counts(df: DataFrame, path: str, limit: int = 512, id_col: str = "doc_
 
     A null text counts as the empty one (no bytes, no tokens); ids are passed through, null and repeated
     ones too; other columns are not read.  Special tokens that occur inside a text count as one token
-    each, as the library does by default.  Map-only: one scan, no shuffle.
+    each, as the library does by default.  Repeated rows are counted each time, texts of any length whole; an
+    empty table gives no rows.  Map-only: one scan, no shuffle.
     """
+    proven = df.sparkSession.sparkContext.broadcast(counter(path).proven)  # at most the vocabulary
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        count = counter(path).count
+        count = counter(path, proven.value).count
         for batch in small(batches):
             texts = texts_of(batch, text_col)
             found = [count(t) for t in texts]
