@@ -27,7 +27,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ._support import column_of, materialise
-from .near_vectors import finite_vectors
+from .near_vectors import finite_vectors, precision
 
 BASE_TYPE = "vec_id long, dim int, vector binary"
 CODE_TYPE = "vec_id long, dim int, code binary, norm double, cosine float, vector binary, row long"
@@ -159,7 +159,7 @@ def code_search(
     more and miss less.
     """
     spark = df.sparkSession
-    kind = "<f4" if df.schema[vec_col].dataType.simpleString() == "array<float>" else "<f8"
+    kind = precision(df, vec_col)
     base = materialise(df.filter(F.col(id_col).isNotNull()).select(id_col, vec_col).mapInArrow(_vectors(id_col, vec_col, kind), BASE_TYPE).withColumn("row", F.monotonically_increasing_id()), "search-vectors")
     parts = base.select("dim", "vector").mapInArrow(_sums(kind), "dim int, part int, total double, rows long").groupBy("dim", "part").agg((F.sum("total") / F.sum("rows")).alias("mean"), F.sum("rows").alias("n"))
     means = sorted(parts.collect())  # one number per coordinate

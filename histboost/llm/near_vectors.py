@@ -11,8 +11,10 @@ order they are summed in.  A block's range join is a grid join on its first few
 lives in its own cell and visits the forward neighbour cells that its range reaches, so a pair meets
 once per block.  A pair that meets in several blocks belongs to the first of them - any task can
 tell - so links are counted where they are found and never listed: a task returns one row per vector
-it linked, with the count and one spanning link.  Copies are folded to one row with a weight first.
-Crowded cells are cut into chunks by hash, and chunk pairs are the tasks.
+it linked, with the count and one spanning link.  For that a row takes its whole vector along, in the
+column's own precision: pairs that only a later join could verify would have to be listed, all pairs of a
+crowd among them.  Copies are folded to one row with a weight first.  Crowded cells are cut into chunks by
+hash, and chunk pairs are the tasks.
 """
 
 from __future__ import annotations
@@ -79,11 +81,16 @@ def measurable(x: np.ndarray) -> np.ndarray:
     return x if 1e-200 < square < 1e200 else x / np.abs(x).max()
 
 
-def _digest_rows(id_col: str, vec_col: str):
+def precision(df: DataFrame, vec_col: str) -> str:
+    """How the column's numbers are stored without loss."""
+    return "<f4" if df.schema[vec_col].dataType.simpleString() == "array<float>" else "<f8"
+
+
+def _digest_rows(id_col: str, vec_col: str, kind: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ok, vectors = finite_vectors(column_of(batch, vec_col))
-            raw = [measurable(x).tobytes() for x in vectors]
+            raw = [measurable(x).astype(kind).tobytes() for x in vectors]
             found = iter(raw)
             data = [next(found) if k else None for k in ok]
             yield pa.RecordBatch.from_arrays(
@@ -94,7 +101,7 @@ def _digest_rows(id_col: str, vec_col: str):
     return run
 
 
-def _cells(block_dim: int, cosine: float, grid_dims: int, seed: int):
+def _cells(block_dim: int, cosine: float, grid_dims: int, seed: int, kind: str):
     """Rows (block, cell, probe, sid, weight, vector): one home per block, and the neighbour cells in range."""
 
     def of(x: np.ndarray):
@@ -122,7 +129,7 @@ def _cells(block_dim: int, cosine: float, grid_dims: int, seed: int):
             sizes = np.array([len(v) for v in column_of(batch, "vector").to_pylist()], np.int64)
             for size in np.unique(sizes):
                 rows = batch.take(pa.array(np.nonzero(sizes == size)[0]))
-                x = np.frombuffer(b"".join(column_of(rows, "vector").to_pylist()), np.float64).reshape(rows.num_rows, -1)
+                x = np.frombuffer(b"".join(column_of(rows, "vector").to_pylist()), kind).astype(np.float64).reshape(rows.num_rows, -1)
                 for block, code, probe, at in of(x):
                     part = rows.take(pa.array(at))
                     yield pa.RecordBatch.from_arrays(
@@ -151,11 +158,11 @@ class _Forest:
                 self.label = up
 
 
-def _tile(block_dim: int, cosine: float, seed: int, rows_at_once: int = 512, pairs_at_once: int = 65_536):
+def _tile(block_dim: int, cosine: float, seed: int, kind: str, rows_at_once: int = 512, pairs_at_once: int = 65_536):
     """The pairs of one task: those of its left rows among themselves (diagonal tasks) or left with right rows."""
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        x = np.frombuffer(b"".join(pdf["vector"]), np.float64).reshape(len(pdf), -1)
+        x = np.frombuffer(b"".join(pdf["vector"]), kind).astype(np.float64).reshape(len(pdf), -1)
         steps, exact = rotated_steps(x, seed), x
         norm = np.sqrt(np.add.reduce(x * x, axis=1))
         plan = block_plan(x.shape[1], block_dim, cosine)
@@ -210,14 +217,14 @@ def near_vectors(
     selectivity against its range; ``grid_dims`` (coordinates of a block that form the grid) follows
     the number of distinct vectors unless given.  An empty table gives an empty result.
     """
-    spark = df.sparkSession
-    raw = materialise(df.select(id_col, vec_col).mapInArrow(_digest_rows(id_col, vec_col), "vec_id long, digest binary, vector binary"), "vectors")
+    spark, kind = df.sparkSession, precision(df, vec_col)
+    raw = materialise(df.select(id_col, vec_col).mapInArrow(_digest_rows(id_col, vec_col, kind), "vec_id long, digest binary, vector binary"), "vectors")
     groups = raw.filter("digest is not null").groupBy("digest").agg(F.min("vec_id").alias("least_id"), F.count("*").alias("weight"), F.first("vector").alias("vector"))
     groups = materialise(groups.withColumn("sid", F.monotonically_increasing_id()), "distinct-vectors")
     n = groups.count()
     g = grid_dims or min(block_dim, 2 + max(0, math.ceil(math.log(max(n, 1) / 200_000, 6))))
     homes = groups.select("sid", "weight", "vector").repartition(max(spark.sparkContext.defaultParallelism, n // 20_000)).mapInArrow(
-        _cells(block_dim, cosine, g, seed), "block int, cell long, probe boolean, sid long, weight long, vector binary"
+        _cells(block_dim, cosine, g, seed, kind), "block int, cell long, probe boolean, sid long, weight long, vector binary"
     )
     homes = materialise(homes, "cells")
     counts = homes.groupBy("block", "cell").agg(
@@ -230,7 +237,7 @@ def near_vectors(
     tasks = placed.withColumn("t", F.explode(F.when(F.col("probe"), probe_tasks).otherwise(home_tasks))).select(
         "block", "cell", "t.i", "t.j", "t.side", (F.col("t.i") == F.col("t.j")).alias("diagonal"), "sid", "weight", "vector"
     )
-    found = materialise(tasks.groupBy("block", "cell", "i", "j").applyInPandas(_tile(block_dim, cosine, seed), "sid long, hub long, links long"), "vector-links")
+    found = materialise(tasks.groupBy("block", "cell", "i", "j").applyInPandas(_tile(block_dim, cosine, seed, kind), "sid long, hub long, links long"), "vector-links")
     label = connected_components(found, "sid", "hub")
     links = found.groupBy("sid").agg(F.sum("links").alias("links"))
     named = groups.drop("vector").join(label, groups["sid"] == label["node"], "left").withColumn("label", F.coalesce("label", "sid")).drop("node")
