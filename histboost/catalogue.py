@@ -4,6 +4,7 @@ operators around them.  ``ORACLES`` has the statement that DuckDB must agree wit
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import partial, reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -677,11 +678,23 @@ def leaderboard(spark: SparkSession, d: str) -> DataFrame:
 # --- experiments --------------------------------------------------------------------------------------------------
 
 
+#: Trees of the registered experiments; the functions take any number.
+TREES = {"curve": 10, "sweep": 6, "folds": 6}
+
+
+def _both(spark: SparkSession, d: str) -> dict[str, dict[str, DataFrame]]:
+    return {"LINES": sets_of(datasets.lines(spark, d)), "EVENTS": sets_of(datasets.events(spark, d))}
+
+
+def _by_set(found: dict[str, DataFrame]) -> DataFrame:
+    return reduce(DataFrame.unionByName, [df.withColumn("name", F.lit(name)) for name, df in found.items()])
+
+
 @query()
 def staged_curve(spark: SparkSession, d: str) -> DataFrame:
-    """Metric against iteration, histogram and exact, several depths."""
-    s = sets_of(datasets.lines(spark, d))
-    return experiments.curves(s, experiments.accuracy_growers(50, (3, 4), (3,)), 4, 0.06, 2, ("test",))
+    """Metric against iteration, histogram and exact, several depths: b = 50 on the large set, 25 on the small one."""
+    runs = {name: (s, experiments.accuracy_growers(50 if name == "LINES" else 25, (4, 5, 6), (4, 5))) for name, s in _both(spark, d).items()}
+    return _by_set({name: experiments.curves(s, growers, TREES["curve"], 0.06, 2, ("test",)) for name, (s, growers) in runs.items()})
 
 
 @query()
@@ -693,48 +706,90 @@ def iterations_to_target(spark: SparkSession, d: str) -> DataFrame:
 
 @query()
 def select_by_validation(spark: SparkSession, d: str) -> DataFrame:
-    return experiments.select(sets_of(datasets.events(spark, d)), {"depth": [3, 4], "bins": [25]}, 4, 0.3, 2)
+    """Depth, bins and trees by validation."""
+    return experiments.select(sets_of(datasets.events(spark, d)), {"depth": [4, 5, 6], "bins": [25, 50]}, TREES["sweep"], 0.3, 1)
 
 
 @query()
 def final_test_table(spark: SparkSession, d: str) -> DataFrame:
-    s = sets_of(datasets.events(spark, d))
-    return experiments.selected(experiments.curves(s, experiments.accuracy_growers(25, (3, 4), (3,)), 4, 0.3, 2))
+    """Histograms at depths 4 to 6 and exact trees at 4, trees by validation, on every set but the folds."""
+    return _by_set({name: experiments.selected(experiments.curves(s, experiments.accuracy_growers(25, (4, 5, 6), (4,)), TREES["sweep"], 0.3, 1)) for name, s in _both(spark, d).items()})
 
 
 @query()
 def five_folds(spark: SparkSession, d: str) -> DataFrame:
-    return experiments.folds(datasets.wide(spark, d), {"hist d=3 b=100": grow.HistogramGrower(3, 100)}, 1, 0.1, 5, 1)
+    growers = {"hist d=6 b=100": grow.HistogramGrower(6, 100), "exact d=4": grow.ExactGrower(4)}
+    return experiments.folds(datasets.wide(spark, d), growers, TREES["folds"], 0.1, 5, 1)
 
 
 @query()
 def bins_sweep_scaled(spark: SparkSession, d: str) -> DataFrame:
-    return experiments.bins_sweep(sets_of(datasets.events(spark, d)), (5, 15, 25, 50), 3, 2, 0.3)
+    return _by_set({name: experiments.bins_sweep(s, n_trees=TREES["sweep"], step=0.3) for name, s in _both(spark, d).items()})
 
 
 @query()
 def workers_sweep(spark: SparkSession, d: str) -> DataFrame:
-    return experiments.workers_sweep(sets_of(datasets.events(spark, d)), (1, 4, 16), 3, 25, 2, 0.3)
+    return experiments.workers_sweep(sets_of(datasets.lines(spark, d)), n_trees=TREES["sweep"], step=0.3)
+
+
+@query()
+def feature_sampling_ablation(spark: SparkSession, d: str) -> DataFrame:
+    """All features, half of them by chance, half by what they gained before, and merging without a master."""
+    s = sets_of(datasets.events(spark, d))
+    weights = experiments.gain_weights(boost.fit(s["train"], n_trees=2, step=0.3, grower=grow.HistogramGrower(3, 25)), 10)
+    half = {"workers": 8, "feature_fraction": 0.5}
+    growers = {
+        "plain": grow.HistogramGrower(4, 25, workers=8), "half, uniform": grow.HistogramGrower(4, 25, **half), "half, by gain": grow.HistogramGrower(4, 25, feature_weights=weights, **half),
+        "pairwise merging": grow.HistogramGrower(4, 25, workers=8, merge="tree", fan_in=2),
+    }
+    return experiments.sweep(s, growers, TREES["sweep"], 0.3, 1)
 
 
 @query()
 def depth_sweep(spark: SparkSession, d: str) -> DataFrame:
-    return experiments.depth_factor(spark, sets_of(datasets.events(spark, d))["train"], (3, 4, 5), 25, 1)
+    return experiments.depth_factor(spark, sets_of(datasets.lines(spark, d))["train"])
 
 
 @query()
 def compensation(spark: SparkSession, d: str) -> DataFrame:
-    return experiments.compensation(sets_of(datasets.events(spark, d)), 3, 25, 2, 0.3)
+    return experiments.compensation(sets_of(datasets.events(spark, d)), 4, 25, TREES["sweep"], 0.3)
 
 
 @query()
 def worker_speedup(spark: SparkSession, d: str) -> DataFrame:
-    return experiments.worker_speedup(spark, sets_of(datasets.lines(spark, d))["train"], (1, 4), 3, 25, 1)
+    return experiments.worker_speedup(spark, sets_of(datasets.lines(spark, d))["train"], n_trees=1)
 
 
 @query()
 def exact_ratio(spark: SparkSession, d: str) -> DataFrame:
-    return experiments.exact_ratio(spark, sets_of(datasets.events(spark, d))["train"], 1)
+    return _by_set({name: experiments.exact_ratio(spark, s["train"], 1) for name, s in _both(spark, d).items()})
+
+
+def _grid(spark: SparkSession, d: str) -> DataFrame:
+    rows = materialise(train_rows(spark, d), "train")
+    layers = [trees.Tree(), trees.Tree(), _FIXED]
+    layers[1].split(0, 0, 20.5, 0.0)
+
+    def one(workers: int, bins: int) -> DataFrame:
+        g = grow.HistogramGrower(3, bins, workers=workers)
+        blocks = g.prepare(rows)
+        return reduce(DataFrame.unionByName, [experiments.communication(blocks, t, g) for t in layers]).select(F.lit(workers).alias("workers"), F.lit(bins).alias("bins_max"), "*")
+
+    return reduce(DataFrame.unionByName, experiments.together([partial(one, p, b) for p in (2, 4, 8) for b in (10, 25, 50)]))
+
+
+@query(f"""{sql.WITH} {sql.lines_cte()}, part AS (SELECT *, row_id % p AS worker, CASE depth WHEN 0 THEN 0 WHEN 1 THEN CASE WHEN f_0 < 20.5e0 THEN 1 ELSE 2 END ELSE {_ROUTE} END AS leaf
+  FROM lines, (SELECT unnest([2, 4, 8]) AS p), (SELECT unnest([0, 1, 2]) AS depth) WHERE split = 'train'), sent AS (SELECT DISTINCT p, depth, worker, leaf, unnest(range(0, 14)) AS f FROM part)
+SELECT p::INTEGER AS workers, b::INTEGER AS bins_max, depth::INTEGER AS depth, count(DISTINCT leaf * 100 + f) AS histograms, count(DISTINCT worker * 100 + f) AS messages FROM sent, (SELECT unnest([10, 25, 50]) AS b) GROUP BY ALL""")
+def communication_grid(spark: SparkSession, d: str) -> DataFrame:
+    """Histograms grow with the layer, messages do not: over workers, layers and bins."""
+    return _grid(spark, d).select("workers", "bins_max", "depth", "histograms", "messages")
+
+
+@query()
+def communication_bytes(spark: SparkSession, d: str) -> DataFrame:
+    """Bytes of a layer's histograms over workers, layers and bins."""
+    return _grid(spark, d).select("workers", "bins_max", "depth", "bins", "bytes")
 
 
 def _layer_costs(spark: SparkSession, d: str) -> DataFrame:

@@ -29,6 +29,8 @@ CODES, MISSING = 256, 255
 #: Bytes of a block at most, and of the codes that a kernel counts at a time.
 BLOCK_BYTES, COUNT_BYTES = 1 << 20, 8 << 20
 KEY = "slot int, worker_id int, block int, n int"
+#: What a scan must read for a bucket to stay one task.
+BUCKET = ["slot", "worker_id"]
 #: The block that holds the counts and sums of a worker's fine bins, and the thresholds that end them.
 SUMS = -1
 
@@ -187,6 +189,16 @@ def blocks_of(batches: Iterator[pa.RecordBatch], rows: int = 1) -> Iterator[tupl
         yield held[0]["worker_id"], Block(held[0]["worker_id"], held)
 
 
+def one_worker(found: Iterator[tuple[int, Block | np.ndarray]]) -> Iterator[tuple[int, Block | np.ndarray]]:
+    """``blocks_of``, refused if a task sees two workers: their summaries must not run into one another."""
+    first = None
+    for worker, b in found:
+        if first not in (None, worker):
+            raise ValueError(f"workers {first} and {worker} in one task")
+        first = worker
+        yield worker, b
+
+
 def unpacked(df: DataFrame, columns: list[str], make: Callable[[Block], dict[str, np.ndarray]], schema: str, needs: list[str]) -> DataFrame:
     """Narrow rows (worker_id, slot, block, at, row_id, query_id, ``columns``) of a table of blocks; ``make`` adds
     the columns of ``schema`` from those that it ``needs``."""

@@ -8,14 +8,16 @@ from functools import partial, reduce
 from itertools import product
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import metrics
 from ..sources import datasets, materialise
+from .blocks import blocks_of, features_of, worker_slots
 from .boost import BoostModel, fit, staged_eval
-from .grow import ExactGrower, HistogramGrower, State
-from .tree import Tree
+from .grow import ExactGrower, HistogramGrower, State, grow_locally
+from .tree import NODE_SCHEMA, Tree
 
 CURVE = "config string, split string, iter int, err double, ndcg double, rmse double"
 
@@ -37,13 +39,63 @@ def together(runs: list) -> list:  # noqa: ANN401
 
 def curves(sets: dict[str, DataFrame], growers: dict[str, object], n_trees: int, step: float, every: int, splits: tuple[str, ...] = ("valid", "test")) -> DataFrame:
     """Metric against iteration for each grower; the trainings run side by side."""
-
-    def one(name: str, grower: object) -> list[DataFrame]:
-        model = fit(sets["train"], n_trees=n_trees, step=step, grower=grower)
-        return [materialise(staged_eval(model, sets[s], every, config=name, split=s), "curve") for s in splits]
-
-    found = together([partial(one, name, grower) for name, grower in growers.items()])
-    return reduce(DataFrame.unionByName, [df for some in found for df in some])
+    models = fitted(sets["train"], growers, n_trees, step)
+    one = lambda name, s: materialise(staged_eval(models[name], sets[s], every, config=name, split=s), "curve")
+    return reduce(DataFrame.unionByName, together([partial(one, name, s) for name in growers for s in splits]))
+
+
+#: Bytes of a training set up to which a configuration trains in one task, and the configurations are what runs in parallel.
+IN_TASK_BYTES = 64 << 20
+
+
+def fitted(train: DataFrame, growers: dict[str, object], n_trees: int, step: float) -> dict[str, BoostModel]:
+    """A model per configuration, squared loss.  Sets that fit one task are trained there, one configuration a task, by
+    the same worker and master roles; larger ones on the whole cluster each, submitted side by side."""
+    features = datasets.feature_columns(train)
+    if train.count() * len(features) * 9 > IN_TASK_BYTES or not all(type(g) in (HistogramGrower, ExactGrower) for g in growers.values()):
+        models = together([partial(fit, train, n_trees=n_trees, step=step, grower=g) for g in growers.values()])
+        return dict(zip(growers, models))
+    layouts: dict[tuple, list[str]] = {}
+    for name, g in growers.items():
+        key = (g.workers, g.fine, g.fill, g.kernel in ("micro", "global")) if isinstance(g, HistogramGrower) else (1, 255, 0.0, False)
+        layouts.setdefault(key, []).append(name)
+    found = together([partial(_in_tasks, train, {n: growers[n] for n in names}, n_trees, step) for names in layouts.values()])
+    return {name: model for some in found for name, model in some.items()}
+
+
+def _in_tasks(train: DataFrame, growers: dict[str, object], n_trees: int, step: float) -> dict[str, BoostModel]:
+    """Configurations that read the same blocks, each in a task of its own."""
+    spark, names = train.sparkSession, list(growers)
+    some = next(iter(growers.values()))
+    layout = some if isinstance(some, HistogramGrower) else HistogramGrower(workers=1, kernel="sequential")
+    blocks = layout.prepare(train.withColumn("h", F.lit(0.0)))
+    features, slots = len(features_of(blocks)), worker_slots(spark, len(names))
+    kept = {slot: growers[name] for slot, name in zip(slots, names)}
+
+    def run(key: tuple, table: pa.Table) -> pa.Table:
+        grower, slot = kept[key[0].as_py()], key[0].as_py()
+        records = table.drop_columns(["run"]).sort_by([("worker_id", "ascending"), ("block", "ascending")]).to_batches(max_chunksize=1)
+        if isinstance(grower, HistogramGrower):
+            frames: dict[int, list[pa.RecordBatch]] = {}
+            for one in records:
+                frames.setdefault(one.column("worker_id")[0].as_py(), []).append(one)
+            trees = grower.boosted_in_memory(frames, features, n_trees, step)
+        else:
+            b = next(b for _, b in blocks_of(iter(records), 1 << 62))
+            x, h, trees = np.column_stack([b.value(f) for f in range(features)]), np.zeros(b.n), []
+            for _ in range(n_trees):
+                trees.append(grow_locally(x, b.column("label") - h, grower.max_depth))
+                h = h + step * trees[-1].predict(x)
+        rows = [(slot, *row) for k, t in enumerate(trees) for row in t.rows(k)]
+        return pa.table([pa.array(c, t) for c, t in zip(zip(*rows), (pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.float64(), pa.float64(), pa.float64(), pa.float64(), pa.bool_()))], names=["run", *(c.split()[0] for c in NODE_SCHEMA.split(", "))])
+
+    runs = spark.createDataFrame([(s,) for s in slots], "run int")
+    dealt = blocks.drop("slot").crossJoin(F.broadcast(runs)).repartition(len(names), "run")  # configurations times a set that fits a task
+    rows = dealt.groupBy("run").applyInArrow(run, f"run int, {NODE_SCHEMA}").collect()  # the models: configurations, trees, nodes
+    by_tree: dict[tuple[int, int], list] = {}
+    for r in rows:
+        by_tree.setdefault((r["run"], r["tree"]), []).append(r)
+    return {name: BoostModel([Tree.of_rows(by_tree[slot, k]) for k in range(n_trees)], step) for slot, name in zip(slots, names)}
 
 
 def accuracy_growers(bins: int, depths: tuple[int, ...], exact_depths: tuple[int, ...]) -> dict[str, object]:

@@ -26,7 +26,7 @@ from ..functions.histogram import Histogram, joined, shrink_rows
 from ..functions.interp import cum_at, uniform_thresholds
 from ..sources import materialise, materialise_bucketed
 from ..sources.datasets import feature_columns, unpivoted
-from .blocks import CODES, COUNT_BYTES, MISSING, Block, blocks_of, bucketed_scans, features_of, is_blocks, packed, unpacked, with_column
+from .blocks import BUCKET, CODES, COUNT_BYTES, MISSING, Block, blocks_of, bucketed_scans, features_of, is_blocks, one_worker, packed, unpacked, with_column
 from .tree import Tree, leaf_values, routed
 
 
@@ -115,7 +115,7 @@ def summaries_of(features: int, tree: Tree, leaves: list[int], state: State, bin
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Counts and sums of fine bins; ``micro`` brings them down to adaptive bins, ``global`` hands them on."""
         worker, fine, total = None, None, np.zeros((2, features, len(leaves) * CODES))
-        for worker, b in blocks_of(batches, max(16_384, COUNT_BYTES // max(1, features))):
+        for worker, b in one_worker(blocks_of(batches, max(16_384, COUNT_BYTES // max(1, features)))):
             if not isinstance(b, Block):
                 fine = b
                 continue
@@ -140,7 +140,7 @@ def summaries_of(features: int, tree: Tree, leaves: list[int], state: State, bin
     def inserted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Values one by one in row order (``sequential``), or block by block (``batched``)."""
         worker, kept = None, {}
-        for worker, b in blocks_of(batches):
+        for worker, b in one_worker(blocks_of(batches)):
             leaf, r, rows = routed_rows(b)
             for f in map(int, chosen(worker)):
                 x = b.value(f)[rows]
@@ -226,22 +226,27 @@ def _scored(bins: int, candidates: int, kernel: str, whole: dict[int, float]):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         top: dict[int, tuple] = {}
         for feature, _, some in grouped(batches):
-            for leaf, (rows, p, m, r) in merged_message(some, bins, kernel).items():
-                scale = whole.get(leaf, rows) / rows if whole else 1.0
-                if kernel == "global":  # bins end at the thresholds: cumulative counts are exact
-                    best = _best(p[:-1], np.cumsum(m)[:-1] * scale, np.cumsum(r)[:-1] * scale, m.sum() * scale, r.sum() * scale)
-                else:
-                    best = best_of_histogram(p, m, r, candidates, scale) if len(p) > 1 else None
-                if best:
-                    row = (leaf, feature, best[1], best[0], best[2], best[3], m.sum() * scale, r.sum() * scale)
-                    if leaf not in top or _rank(row) > _rank(top[leaf]):
-                        top[leaf] = row
+            _score(feature, merged_message(some, bins, kernel), candidates, kernel, whole, top)
         kinds = [pa.int32(), pa.int32()] + [pa.float64()] * 6
         yield pa.RecordBatch.from_arrays([pa.array([row[k] for row in top.values()], t) for k, t in enumerate(kinds)], names=names)
 
     return run
 
 
+def _score(feature: int, message: Message, candidates: int, kernel: str, whole: dict[int, float], top: dict[int, tuple]) -> None:
+    """Puts the feature's best split of each leaf into ``top`` where it is better than what is there."""
+    for leaf, (rows, p, m, r) in message.items():
+        scale = whole.get(leaf, rows) / rows if whole else 1.0
+        if kernel == "global":  # bins end at the thresholds: cumulative counts are exact
+            best = _best(p[:-1], np.cumsum(m)[:-1] * scale, np.cumsum(r)[:-1] * scale, m.sum() * scale, r.sum() * scale)
+        else:
+            best = best_of_histogram(p, m, r, candidates, scale) if len(p) > 1 else None
+        if best:
+            row = (leaf, feature, best[1], best[0], best[2], best[3], m.sum() * scale, r.sum() * scale)
+            if leaf not in top or _rank(row) > _rank(top[leaf]):
+                top[leaf] = row
+
+
 def _rank(row) -> tuple[float, int, float]:  # noqa: ANN001
     """Order of splits: gain, then the lowest feature, then the lowest threshold."""
     return round(row[3], splits.GAIN_DIGITS), -row[1], -row[2]
@@ -308,7 +313,7 @@ class HistogramGrower:
         leaves = sorted(v for v in tree.leaves() if (v + 1).bit_length() - 1 == tree.depth()) if leaves is None else leaves
         inserts = self.kernel in ("sequential", "batched")
         raw = set(features) if inserts else tree.used() | (set() if "r" in df.columns else state.used())
-        need = ["worker_id", "block", "n", *(["r"] if "r" in df.columns else ["label", "h"]), *([] if inserts else ["codes"]), *(f"v_{f}" for f in sorted(raw))]
+        need = [*BUCKET, "block", "n", *(["r"] if "r" in df.columns else ["label", "h"]), *([] if inserts else ["codes"]), *(f"v_{f}" for f in sorted(raw))]
         kernel = summaries_of(len(features), tree, leaves, state, self.bins, self.kernel, self.feature_fraction, number, self.seed, self.feature_weights)
         return (df.filter("block >= 0") if inserts else df).select(*need).mapInArrow(kernel, SUMMARY)
 
@@ -345,21 +350,25 @@ class HistogramGrower:
             return self._grow(df, state, number)
 
     def _grow(self, df: DataFrame, state: State, number: int) -> Tree:
+        parts = self._parts(df) if self.merge == "tree" else None
+        layer = lambda tree, open_: self._layer(df, tree, state, number, open_, parts).collect()  # noqa: E731  a row per task and leaf at most
+        return self.assembled(layer, lambda tree: leaf_sums(df, tree, state, self.leaf_values == "newton"))
+
+    def assembled(self, layer, sums) -> Tree:  # noqa: ANN001
+        """A tree from ``layer(tree, leaves)``, rows of BEST, and at the end ``sums(tree)``, (leaf, sum, rows, weight)."""
         tree, open_ = Tree(missing=self.missing), [0]
         estimate: dict[int, tuple[float, float]] = {}
-        parts = self._parts(df) if self.merge == "tree" else None
         for _ in range(self.max_depth):
-            top: dict[int, object] = {}
-            for r in self._layer(df, tree, state, number, open_, parts).collect():  # a row per task and leaf at most
-                if r["leaf"] not in top or _rank(r[:3] + (r["gain"],)) > _rank(top[r["leaf"]][:3] + (top[r["leaf"]]["gain"],)):
-                    top[r["leaf"]] = r
+            top: dict[int, tuple] = {}
+            for r in layer(tree, open_):
+                if r[0] not in top or _rank(r) > _rank(top[r[0]]):
+                    top[r[0]] = r
             open_ = []
-            for v, r in sorted(top.items()):  # at most 2 ** depth leaves
-                if r["gain"] > self.min_gain and min(r["m"], r["m_all"] - r["m"]) >= self.min_rows:
-                    tree.split(v, r["feature"], r["s"], r["gain"])
-                    tree.size[v] = r["m_all"]
-                    estimate[2 * v + 1] = (r["l"], r["m"])
-                    estimate[2 * v + 2] = (r["l_all"] - r["l"], r["m_all"] - r["m"])
+            for v, (_, feature, s, gain, m, l, m_all, l_all) in sorted(top.items()):  # noqa: E741  at most 2 ** depth leaves
+                if gain > self.min_gain and min(m, m_all - m) >= self.min_rows:
+                    tree.split(v, feature, s, gain)
+                    tree.size[v] = m_all
+                    estimate[2 * v + 1], estimate[2 * v + 2] = (l, m), (l_all - l, m_all - m)
                     open_ += [2 * v + 1, 2 * v + 2]
             if not open_:
                 break
@@ -368,20 +377,56 @@ class HistogramGrower:
                 total, n = estimate[v]
                 tree.value[v], tree.size[v] = (total / n if n else 0.0), n
         else:
-            for v, total, n, weight in leaf_sums(df, tree, state, self.leaf_values == "newton"):
+            for v, total, n, weight in sums(tree):
                 tree.value[v], tree.size[v] = (total / weight if weight else 0.0), n
         return tree
 
+    def boosted_in_memory(self, frames: dict[int, list[pa.RecordBatch]], features: int, n_trees: int, step: float) -> list[Tree]:
+        """Boosting with squared loss in one task that holds the blocks of all workers (``frames`` by worker, a record
+        each): the same roles as on the cluster, called one after the other."""
+        trees: list[Tree] = []
+        for number in range(n_trees):
+
+            def layer(tree: Tree, open_: list[int]) -> list[tuple]:
+                kernel = summaries_of(features, tree, open_, State(), self.bins, self.kernel, self.feature_fraction, number, self.seed, self.feature_weights)  # noqa: B023
+                found: dict[int, list[tuple[int, Message]]] = {}
+                for w in sorted(frames):
+                    for f, _, one in (x for batch in kernel(iter(frames[w])) for x in read_messages(batch)):
+                        found.setdefault(f, []).append((w, one))
+                most: dict[tuple[int, int], float] = {}
+                for w, v, n in ((w, v, h[0]) for some in found.values() for w, one in some for v, h in one.items()):
+                    most[w, v] = max(n, most.get((w, v), 0.0))
+                whole = {v: sum(n for (_, u), n in most.items() if u == v) for v in open_} if self.feature_fraction < 1 else {}
+                top: dict[int, tuple] = {}
+                for f, some in sorted(found.items()):
+                    parts = max(frames) + 1
+                    while self.merge == "tree" and parts > self.fan_in:
+                        groups: dict[int, list[Message]] = {}
+                        for w, one in some:
+                            groups.setdefault(w // self.fan_in, []).append(one)
+                        some, parts = [(w, merged_message(ones, self.bins, self.kernel)) for w, ones in sorted(groups.items())], -(-parts // self.fan_in)
+                    _score(f, merged_message([one for _, one in some], self.bins, self.kernel), self.candidates or self.bins, self.kernel, whole, top)
+                return list(top.values())
+
+            rows = [b for some in frames.values() for _, b in blocks_of(iter(some), 65_536) if isinstance(b, Block)]
+
+            def sums(tree: Tree) -> list[tuple[int, float, float, float]]:
+                size = max(tree.leaves()) + 1
+                total = sum(np.stack([np.bincount(leaf, State().response(b), minlength=size), np.bincount(leaf, minlength=size)]) for b in rows for leaf in [tree.route_columns(b.value, b.n)])  # noqa: B023
+                return [(int(v), total[0, v], total[1, v], total[1, v]) for v in np.nonzero(total[1])[0]]
+
+            trees.append(self.assembled(layer, sums))
+            frames = {w: [_rescored(one, State((trees[-1],), step)) for one in some] for w, some in frames.items()}
+        return trees
+
     def advanced(self, df: DataFrame, state: State) -> DataFrame:
         """The blocks with ``h`` brought up to date, where they are."""
-        workers, names = self._parts(df), df.columns
+        workers = self._parts(df)
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for frame in batches:
                 for k in range(frame.num_rows):
-                    one = {c: frame.column(i)[k].as_py() for i, c in enumerate(names)}
-                    new = state.scores(Block(one["worker_id"], [one])).tobytes() if one["block"] >= 0 else b""
-                    yield pa.RecordBatch.from_arrays([pa.array([new], pa.binary()) if c == "h" else frame.column(i).slice(k, 1) for i, c in enumerate(names)], names=names)
+                    yield _rescored(frame.slice(k, 1), state)
 
         with bucketed_scans(df.sparkSession):
             return materialise_bucketed(df.mapInArrow(run, df.schema), "blocks", workers, "slot")
@@ -400,6 +445,14 @@ class HistogramGrower:
             return df
 
 
+def _rescored(frame: pa.RecordBatch, state: State) -> pa.RecordBatch:
+    """One record with its ``h`` brought up to date."""
+    names = frame.schema.names
+    one = {c: frame.column(i)[0].as_py() for i, c in enumerate(names)}
+    new = state.scores(Block(one["worker_id"], [one])).tobytes() if one["block"] >= 0 else b""
+    return pa.RecordBatch.from_arrays([pa.array([new], pa.binary()) if c == "h" else frame.column(i) for i, c in enumerate(names)], names=names)
+
+
 def leaf_sums(df: DataFrame, tree: Tree, state: State, weighted: bool = False) -> list[tuple[int, float, float, float]]:
     """Exact (leaf, response sum, rows, weight): summed per part where the rows are, at most 2 ** depth rows a part.
     The weight is the sum of second derivatives if asked for and known, else the number of rows."""
@@ -490,17 +543,24 @@ def responded(df: DataFrame, state: State) -> DataFrame:
     return df.withColumn("r", F.col("label") - h)
 
 
+def exact_best(x: np.ndarray, r: np.ndarray) -> tuple[float, float, float, float, float, float] | None:
+    """(s, gain, m, l, m_all, l_all) of the best midpoint between distinct values of one feature in memory."""
+    order = np.argsort(x, kind="stable")
+    x, l = x[order], np.cumsum(r[order])  # noqa: E741
+    cut = np.nonzero(x[1:] > x[:-1])[0]
+    if not len(cut):
+        return None
+    n, total, m = len(x), l[-1], cut + 1.0
+    g = l[cut] ** 2 / m + (total - l[cut]) ** 2 / (n - m) - total**2 / n
+    k = int(np.argmax(np.round(g, splits.GAIN_DIGITS)))
+    return (x[cut[k]] + x[cut[k] + 1]) / 2, g[k], m[k], l[cut[k]], float(n), total
+
+
 def _feature_best(pdf: pd.DataFrame) -> pd.DataFrame:
     out = []
     for leaf, part in pdf.dropna(subset=["x"]).groupby("leaf"):
-        part = part.sort_values("x", kind="stable")
-        x, m, l = part["x"].to_numpy(), np.arange(1, len(part) + 1), part["r"].cumsum().to_numpy()  # noqa: E741
-        cut = np.nonzero(np.diff(x) > 0)[0]
-        if len(cut):
-            n, total = len(part), l[-1]
-            g = l[cut] ** 2 / m[cut] + (total - l[cut]) ** 2 / (n - m[cut]) - total**2 / n
-            k = int(np.argmax(np.round(g, splits.GAIN_DIGITS)))
-            out.append([leaf, int(part["feature"].iloc[0]), (x[cut[k]] + x[cut[k] + 1]) / 2, g[k], float(m[cut[k]]), l[cut[k]], float(n), total])
+        if found := exact_best(part["x"].to_numpy(float), part["r"].to_numpy(float)):
+            out.append([leaf, int(part["feature"].iloc[0]), *found])
     return pd.DataFrame(out, columns=["leaf", "feature", "s", "gain", "m", "l", "m_all", "l_all"])
 
 
@@ -519,13 +579,14 @@ def grow_locally(x: np.ndarray, r: np.ndarray, depth: int, root: int = 0, tree:
     best = None
     if depth > 0 and len(r) > 1:
         for f in range(x.shape[1]):
-            found = _feature_best(pd.DataFrame({"leaf": root, "feature": f, "x": x[:, f], "r": r}))
-            if len(found) and found["gain"][0] > 0 and (best is None or round(found["gain"][0], splits.GAIN_DIGITS) > round(best["gain"], splits.GAIN_DIGITS)):
-                best = found.iloc[0]
+            known = ~np.isnan(x[:, f])
+            found = exact_best(x[known, f], r[known])
+            if found and found[1] > 0 and (best is None or round(found[1], splits.GAIN_DIGITS) > round(best[2], splits.GAIN_DIGITS)):
+                best = (f, *found)
     tree.value[root], tree.size[root] = float(r.mean()) if len(r) else 0.0, float(len(r))
     if best is not None:
-        tree.split(root, int(best["feature"]), float(best["s"]), float(best["gain"]))
-        left = x[:, int(best["feature"])] < best["s"]
+        tree.split(root, best[0], float(best[1]), float(best[2]))
+        left = x[:, best[0]] < best[1]
         grow_locally(x[left], r[left], depth - 1, 2 * root + 1, tree)
         grow_locally(x[~left], r[~left], depth - 1, 2 * root + 2, tree)
     return tree
@@ -582,7 +643,7 @@ def class_messages(features: int, tree: Tree, leaves: list[int], classes: int, b
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         worker, sums, groups = None, None, len(leaves) * classes
         total = np.zeros((features, groups * CODES))
-        for worker, b in blocks_of(batches, 16_384):
+        for worker, b in one_worker(blocks_of(batches, 16_384)):
             if not isinstance(b, Block):
                 sums = b
                 continue
@@ -648,7 +709,7 @@ class ClassHistogramGrower:
 
     def layer(self, df: DataFrame, tree: Tree, leaves: list[int]) -> DataFrame:
         n = len(features_of(df))
-        found = df.select("worker_id", "block", "n", "label", "codes", *(f"v_{f}" for f in sorted(tree.used()))).mapInArrow(class_messages(n, tree, leaves, self.classes, self.bins), SUMMARY)
+        found = df.select(*BUCKET, "block", "n", "label", "codes", *(f"v_{f}" for f in sorted(tree.used()))).mapInArrow(class_messages(n, tree, leaves, self.classes, self.bins), SUMMARY)
         dealt = found.repartition("feature").sortWithinPartitions("feature", "worker_id")
         return dealt.mapInArrow(_class_scored(self.bins, self.classes, self.criterion), CLASS_BEST)
 

@@ -92,17 +92,17 @@ def test_a_worker_is_a_task_however_the_table_is_split(spark, train):
     from histboost.operators.blocks import bucketed_scans, worker_slots
 
     assert len(set(worker_slots(spark, 37))) == 37
-    spark.conf.set("spark.sql.files.maxPartitionBytes", "20000")
-    try:
-        for workers in (1, 5, 16):
+    for size, workers in (("20000", 1), ("20000", 5), ("128m", 1), ("128m", 9), ("128m", 16)):
+        spark.conf.set("spark.sql.files.maxPartitionBytes", size)
+        try:
             blocks = grow.HistogramGrower(1, 10, workers=workers).prepare(train)
             with bucketed_scans(spark):
-                seen = blocks.filter("block >= 0").select("worker_id", F.spark_partition_id().alias("part")).distinct().collect()
+                seen = blocks.filter("block >= 0").select("slot", "worker_id", F.spark_partition_id().alias("part")).distinct().collect()
                 assert len(seen) == workers == len({r["part"] for r in seen})
-            assert len(grow.HistogramGrower(1, 10, workers=workers).summaries(blocks, Tree()).filter("feature = 0").collect()) == workers
-            assert blocks.agg(F.sum("n")).first()[0] == train.count()
-    finally:
-        spark.conf.unset("spark.sql.files.maxPartitionBytes")
+            found = {r["worker_id"]: sum(r["m"]) for r in grow.HistogramGrower(1, 10, workers=workers).summaries(blocks, Tree()).filter("feature = 0").collect()}
+            assert found == {r["w"]: r["n"] for r in train.groupBy((F.col("row_id") % workers).cast("int").alias("w")).agg(F.count("*").cast("double").alias("n")).collect()}
+        finally:
+            spark.conf.unset("spark.sql.files.maxPartitionBytes")
 
 
 def test_responses_return_to_their_blocks_without_moving_features(lines):
@@ -129,6 +129,20 @@ def test_responses_return_to_their_blocks_without_moving_features(lines):
     assert all(tree.value[v] == pytest.approx(a / b if b else 0.0) for v, (a, b) in sums.items())
 
 
+def test_training_in_one_task_is_the_same_training(lines, monkeypatch):
+    df = lines.filter("split = 'train'")
+    growers = {
+        "plain": grow.HistogramGrower(3, 25, workers=3), "pairwise": grow.HistogramGrower(2, 10, workers=9, merge="tree", fan_in=2), "sampled": grow.HistogramGrower(2, 25, workers=3, feature_fraction=0.5),
+        "global": grow.HistogramGrower(2, 25, kernel="global"), "interpolated": grow.HistogramGrower(2, 25, leaf_values="interpolated"), "exact": grow.ExactGrower(3),
+    }
+    near = experiments.fitted(df, growers, 3, 0.3)
+    monkeypatch.setattr(experiments, "IN_TASK_BYTES", 0)
+    far = experiments.fitted(df, growers, 3, 0.3)
+    for name in growers:
+        for a, b in zip(near[name].trees, far[name].trees, strict=True):
+            assert shape(a) == shape(b) and all(a.value[v] == pytest.approx(b.value[v]) for v in b.leaves()), name
+
+
 def test_queries_are_optional(lines):
     df = lines.filter("split = 'train'")
     with_, without = (boost.fit(x, n_trees=2, grower=grow.HistogramGrower(2, 10, workers=2)) for x in (df, df.drop("query_id")))
