@@ -599,3 +599,23 @@ def test_pipeline_stages(spark, sf):
     empty = first.limit(0)
     for _, stage in corpus_pipeline.STAGES:
         assert stage(spark, empty, sf).count() == 0
+
+
+def test_pipeline_of_odd_tables(spark, sf):
+    """Columns named like internal ones, repeated rows, null and empty texts, and runs of two million white-space characters."""
+    import corpus_pipeline
+    from histboost.llm._support import materialise
+
+    real = spark.read.parquet(f"{sf}/documents.parquet")
+    prose = [r["text"] for r in real.filter("lang = 'en' and length(text) between 800 and 3000").orderBy("doc_id").limit(3).collect()]
+    odd = [(10**6, prose[0] + " " * 2_000_000 + "end", "en", "src1", 0), (10**6 + 1, prose[1] + " \n\t" * 700_000, "en", "src2", 0), (10**6 + 2, None, None, None, None), (10**6 + 3, "", "en", "src1", 0), (None, prose[2], "en", "src1", 1)]
+    names = ["row", "mark", "id", "_id", "_slot", "_bits", "_range", "_hit", "own", "pooled", "keep", "chunk", "shard", "key", "sid", "band", "size", "whole", "last", "domain", "n_tokens", "tokens", "share", "rest", "bucket", "word", "docs", "place", "length", "number", "piece", "start", "base"]
+    now = real.limit(80).unionByName(spark.createDataFrame(odd, DOCS)).unionByName(spark.createDataFrame(odd[:1], DOCS)).select("*", *(F.lit(k).alias(n) for k, n in enumerate(names)))
+    columns, seen = now.columns, {}
+    for name, stage in corpus_pipeline.STAGES:
+        now = materialise(stage(spark, now, sf), f"odd-{name}")
+        seen[name] = now.select(*(["doc_id"] if name == "packing" else columns)).select("doc_id").collect()
+        assert name == "packing" or now.columns == columns
+    ids = lambda name: [r["doc_id"] for r in seen[name]]
+    assert 10**6 + 2 not in ids("quality") and 10**6 + 3 not in ids("quality") and len(ids("near_duplicates")) == len(set(ids("near_duplicates")))
+    assert set(ids("secrets")) == set(ids("near_duplicates")) and set(ids("packing")) == set(ids("mixing")) <= set(ids("secrets"))
