@@ -679,7 +679,7 @@ def leaderboard(spark: SparkSession, d: str) -> DataFrame:
 
 
 #: Trees of the registered experiments; the functions take any number.
-TREES = {"curve": 10, "sweep": 6, "folds": 6}
+TREES = {"curve": 20, "sweep": 12, "folds": 10}
 
 
 def _both(spark: SparkSession, d: str) -> dict[str, dict[str, DataFrame]]:
@@ -694,7 +694,7 @@ def _by_set(found: dict[str, DataFrame]) -> DataFrame:
 def staged_curve(spark: SparkSession, d: str) -> DataFrame:
     """Metric against iteration, histogram and exact, several depths: b = 50 on the large set, 25 on the small one."""
     runs = {name: (s, experiments.accuracy_growers(50 if name == "LINES" else 25, (4, 5, 6), (4, 5))) for name, s in _both(spark, d).items()}
-    return _by_set({name: experiments.curves(s, growers, TREES["curve"], 0.06, 2, ("test",)) for name, (s, growers) in runs.items()})
+    return _by_set({name: experiments.curves(s, growers, TREES["curve"], 0.06, 5, ("test",)) for name, (s, growers) in runs.items()})
 
 
 @query()
@@ -707,19 +707,19 @@ def iterations_to_target(spark: SparkSession, d: str) -> DataFrame:
 @query()
 def select_by_validation(spark: SparkSession, d: str) -> DataFrame:
     """Depth, bins and trees by validation."""
-    return experiments.select(sets_of(datasets.events(spark, d)), {"depth": [4, 5, 6], "bins": [25, 50]}, TREES["sweep"], 0.3, 1)
+    return experiments.select(sets_of(datasets.events(spark, d)), {"depth": [4, 5, 6], "bins": [25, 50]}, TREES["sweep"], 0.3, 3)
 
 
 @query()
 def final_test_table(spark: SparkSession, d: str) -> DataFrame:
     """Histograms at depths 4 to 6 and exact trees at 4, trees by validation, on every set but the folds."""
-    return _by_set({name: experiments.selected(experiments.curves(s, experiments.accuracy_growers(25, (4, 5, 6), (4,)), TREES["sweep"], 0.3, 1)) for name, s in _both(spark, d).items()})
+    return _by_set({name: experiments.selected(experiments.curves(s, experiments.accuracy_growers(25, (4, 5, 6), (4,)), TREES["sweep"], 0.3, 3)) for name, s in _both(spark, d).items()})
 
 
 @query()
 def five_folds(spark: SparkSession, d: str) -> DataFrame:
     growers = {"hist d=6 b=100": grow.HistogramGrower(6, 100), "exact d=4": grow.ExactGrower(4)}
-    return experiments.folds(datasets.wide(spark, d), growers, TREES["folds"], 0.1, 5, 1)
+    return experiments.folds(datasets.wide(spark, d), growers, TREES["folds"], 0.1, 5, 5)
 
 
 @query()
@@ -742,7 +742,7 @@ def feature_sampling_ablation(spark: SparkSession, d: str) -> DataFrame:
         "plain": grow.HistogramGrower(4, 25, workers=8), "half, uniform": grow.HistogramGrower(4, 25, **half), "half, by gain": grow.HistogramGrower(4, 25, feature_weights=weights, **half),
         "pairwise merging": grow.HistogramGrower(4, 25, workers=8, merge="tree", fan_in=2),
     }
-    return experiments.sweep(s, growers, TREES["sweep"], 0.3, 1)
+    return experiments.sweep(s, growers, TREES["sweep"], 0.3, 3)
 
 
 @query()
