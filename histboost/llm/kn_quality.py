@@ -152,12 +152,14 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield from _counted(found)
 
 
-def train(trusted: DataFrame) -> DataFrame:
+def train(trusted: DataFrame, languages: DataFrame | None = None) -> DataFrame:
     """(lang, order, gram, logp, back): interpolated log probabilities of seen n-grams, and with ``logp`` null
-    the log backoff weights of seen contexts (``gram`` is then the context, of ``order`` - 1 symbols)."""
+    the log backoff weights of seen contexts (``gram`` is then the context, of ``order`` - 1 symbols).  With
+    ``languages`` (one column), others are only in the pooled model."""
     counts = trusted.select("lang", "text").mapInArrow(_count, "lang string, gram long, n long")
     counts = materialise(counts.groupBy("lang", "gram").agg(F.sum("n").alias("n")), "gram-counts")
-    level = materialise(counts.unionByName(counts.groupBy(F.lit(POOLED).alias("lang"), "gram").agg(F.sum("n").alias("n"))), "gram-counts")
+    own = counts if languages is None else counts.join(F.broadcast(languages), "lang", "left_semi")  # one row a language
+    level = materialise(own.unionByName(counts.groupBy(F.lit(POOLED).alias("lang"), "gram").agg(F.sum("n").alias("n"))), "gram-counts")
     levels = {ORDER: level}
     for k in range(ORDER - 1, 0, -1):  # how many different symbols come before the shorter n-gram
         levels[k] = materialise(levels[k + 1].groupBy("lang", (F.col("gram") % SYMBOLS**k).alias("gram")).agg(F.count("*").alias("n")), "gram-counts")
@@ -176,6 +178,7 @@ def train(trusted: DataFrame) -> DataFrame:
         of = of.select("lang", *(discount(c).alias(f"d{c}") for c in (1, 2, 3)))
         context = each.groupBy("lang", "context").agg(F.sum("n").alias("total"), *(F.count_if(F.col("n") >= c if c == 3 else F.col("n") == c).alias(f"k{c}") for c in (1, 2, 3)))
         context = context.join(of, "lang").withColumn("back", (F.col("d1") * F.col("k1") + F.col("d2") * F.col("k2") + F.col("d3") * F.col("k3")) / F.col("total"))
+        context = materialise(context, "gram-contexts")
         off = F.when(F.col("n") == 1, F.col("d1")).when(F.col("n") == 2, F.col("d2")).otherwise(F.col("d3"))
         seen = each.join(context, ["lang", "context"]).withColumn("own", (F.col("n") - off) / F.col("total")).withColumn("suffix", F.col("gram") % SYMBOLS ** (k - 1))
         if lower is None:
@@ -377,10 +380,9 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     good = labels.filter(trusted_rows(labels)).select(F.col("doc_id").alias("_id")).filter("_id is not null").distinct()
     good = materialise(good, "trusted-ids")
     texts = docs.select(F.col(id_col).alias("_id"), F.coalesce("lang", F.lit("")).alias("lang"), F.col(text_col).alias("text")).filter("length(text) > 0")
-    rows = train(matching(texts, "_id", good).select("lang", "text"))
     enough = docs.select(F.col(id_col).alias("_id"), F.coalesce("lang", F.lit("")).alias("lang")).filter(F.length(text_col) > 0).join(good, "_id", "left_semi").groupBy("lang").count()
     enough = materialise(enough.filter(F.col("count") >= LEAST_DOCS).select("lang"), "languages")  # one row a language
-    return materialise(rows.join(F.broadcast(enough), "lang", "left_semi").unionByName(rows.filter(F.col("lang") == POOLED)), "model")
+    return materialise(train(matching(texts, "_id", good).select("lang", "text"), enough), "model")
 
 
 SCORES = "id long, mark string, lang string, n_chars long, own double, pooled double"

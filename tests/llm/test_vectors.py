@@ -118,7 +118,7 @@ def test_a_far_centroid_costs_neither_recall_nor_exact_scores(spark):
             assert list(part["rank"]) == list(range(1, 21)) and (part["vec_id"] != q).all()
             every = [(-(x[v] @ x[q]), v) for v, *_ in rows if v != q]
             hit += len(set(v for _, v in sorted(every)[:20]) & set(part["vec_id"]))
-        assert got["query_id"].nunique() == 50 and hit / len(got) >= 0.99 - 0.05 * (len(got) != 1000)
+        assert got["query_id"].nunique() == 50 and len(got) == 1000 and hit >= 990
         share.append(got.groupby("query_id")["scored"].max().mean())
     assert max(share) <= 1.3 * share[0]
 
