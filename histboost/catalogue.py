@@ -679,7 +679,7 @@ def leaderboard(spark: SparkSession, d: str) -> DataFrame:
 
 
 #: Trees of the registered experiments; the functions take any number.
-TREES = {"curve": 20, "sweep": 12, "folds": 10}
+TREES = {"curve": 12, "sweep": 12, "folds": 6}
 
 
 def _both(spark: SparkSession, d: str) -> dict[str, dict[str, DataFrame]]:
