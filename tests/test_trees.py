@@ -358,3 +358,17 @@ def test_entry_and_registry(spark):
 
     assert e.entry(spark).count() > 0
     assert set(e.oracle_sql()) <= set(e.queries()) and len(e.queries()) > 120
+
+
+def test_streams_leave_their_rows_in_the_shared_folder(spark, sf):
+    """No row of a stream's result is held by the driver (a table in memory would be): the result is files."""
+    from histboost import catalogue_relational as queries
+
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    got, want = queries.stream_join_static(spark, sf), events.join(events.groupBy("user_id").agg(F.count("*").alias("n")), "user_id").select("event_id", "n")
+    assert got.inputFiles() and got.exceptAll(want).count() == want.exceptAll(got).count() == 0
+    stream = streaming.event_stream(spark, sf)
+    for mode in ("complete", "update"):
+        got = streaming.run_once(stream.groupBy("event_type").agg(F.count("*").alias("n")), "by_type", mode)
+        assert got.inputFiles() and sorted(map(tuple, got.collect())) == sorted(map(tuple, events.groupBy("event_type").agg(F.count("*").alias("n")).collect()))
+    assert streaming.run_once(stream.filter("false"), "nothing").count() == 0
