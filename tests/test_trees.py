@@ -372,3 +372,10 @@ def test_streams_leave_their_rows_in_the_shared_folder(spark, sf):
         got = streaming.run_once(stream.groupBy("event_type").agg(F.count("*").alias("n")), "by_type", mode)
         assert got.inputFiles() and sorted(map(tuple, got.collect())) == sorted(map(tuple, events.groupBy("event_type").agg(F.count("*").alias("n")).collect()))
     assert streaming.run_once(stream.filter("false"), "nothing").count() == 0
+
+
+def test_stream_dedup_leaves_files(spark, sf):
+    from histboost import catalogue_relational as queries
+
+    got = queries.stream_dedup(spark, sf)
+    assert got.inputFiles() and got.count() == got.distinct().count() == spark.read.parquet(f"{sf}/events.parquet").count()
