@@ -379,3 +379,10 @@ def test_stream_dedup_leaves_files(spark, sf):
 
     got = queries.stream_dedup(spark, sf)
     assert got.inputFiles() and got.count() == got.distinct().count() == spark.read.parquet(f"{sf}/events.parquet").count()
+
+
+def test_stream_score_leaves_files(spark, sf):
+    from histboost import catalogue_relational as queries
+
+    got, want = queries.stream_score(spark, sf), spark.read.parquet(f"{sf}/events.parquet").select("event_id", F.when(F.col("value") < 50, 0.1).otherwise(0.3))
+    assert got.inputFiles() and got.exceptAll(want).count() == want.exceptAll(got).count() == 0
