@@ -139,3 +139,23 @@ def test_merging_flat_and_pairwise(spark):
     lossless = histogram.merge(histogram.build(df, ["g", "worker_id"], "x", "r", 500, ["n"]), ["g"], 500)
     assert lossless.count() == len({x for *_, x, _ in rows})
     assert histogram.merge(histogram.build(df.filter("worker_id = 0"), ["g", "worker_id"], "x", "r", 8, ["n"]), ["g"], 8).exceptAll(histogram.build(df.filter("worker_id = 0"), ["g"], "x", "r", 8, ["n"])).count() == 0
+
+
+def test_histograms_abreast_are_the_sequential_ones(spark, monkeypatch):
+    """Many keys side by side, a few long ones, a key over several chunks, missing keys and values: bit by bit the same."""
+    rng = np.random.default_rng(5)
+    rows = [(g, n, float(rng.choice([rng.integers(9), rng.normal()])) if n % 7 else None, float(n % 3)) for g, size in [(None, 5), *((g, int(rng.integers(1, 40))) for g in range(60)), (60, 900)] for n in range(size)]
+    df = spark.createDataFrame(rows, "g int, n int, x double, r double")
+    for chunk in (64, 1 << 18):
+        monkeypatch.setattr(histogram, "ABREAST_ROWS", chunk)
+        one, other = (histogram.build(df, ["g"], "x", "r", 5, ["n"], k) for k in ("abreast", "native"))
+        assert one.count() == other.count() > 200 and one.exceptAll(other).count() == 0
+    assert histogram.build(df.limit(0), ["g"], "x", "r", 5, ["n"], "abreast").count() == 0
+
+
+def test_parts_have_their_histograms_abreast(spark, sf, monkeypatch):
+    """The fold in Catalyst takes some ten microseconds a value: the query of all parts must not run on it."""
+    from histboost import catalogue
+
+    monkeypatch.setattr(histogram, "fold", lambda *a: (_ for _ in ()).throw(AssertionError("folded in Catalyst")))
+    assert catalogue.hist_build_part(spark, sf).agg({"m": "sum"}).first()[0] == spark.read.parquet(f"{sf}/lineitem.parquet").count()
