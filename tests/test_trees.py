@@ -386,3 +386,53 @@ def test_stream_score_leaves_files(spark, sf):
 
     got, want = queries.stream_score(spark, sf), spark.read.parquet(f"{sf}/events.parquet").select("event_id", F.when(F.col("value") < 50, 0.1).otherwise(0.3))
     assert got.inputFiles() and got.exceptAll(want).count() == want.exceptAll(got).count() == 0
+
+
+def test_feature_columns_are_streamed(train, monkeypatch):
+    """No task holds a column: splits are found over batches, with prefix sums that run on; missing values included."""
+    holed = datasets.inject_missing(train, 30)
+    monkeypatch.setattr(grow, "exact_best", None)
+    train.sparkSession.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    try:
+        for rows in (train, holed.fillna(-1.0, datasets.feature_columns(train))):
+            got, want = (g.grow(rows) for g in (grow.FeatureParallelGrower(2), grow.ExactGrower(2, ranged=False)))
+            assert got.feature == want.feature and got.threshold == pytest.approx(want.threshold) and got.gain == pytest.approx(want.gain)
+        known = grow.FeatureParallelGrower().layer(holed, Tree()).first()
+        assert known["m_all"] < holed.count() and 0 < known["m"] < known["m_all"]
+    finally:
+        train.sparkSession.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
+def test_subtrees_that_do_not_fit_a_task_go_on_by_layers(train, monkeypatch):
+    want, sizes, local = grow.ExactGrower(3).grow(train), [], grow.ExactGrower.layer
+    fits = 8 * (len(datasets.feature_columns(train)) + 1) * 900
+    monkeypatch.setattr(grow, "SUBTREE_BYTES", fits)
+    monkeypatch.setattr(grow.ExactGrower, "layer", lambda self, df, tree: sizes.append(tree.depth()) or local(self, df, tree))
+    got = grow.SubtreeParallelGrower(3, switch_depth=1).grow(train)
+    assert got.feature == want.feature and got.threshold == want.threshold and [got.value[v] for v in got.leaves()] == pytest.approx([want.value[v] for v in want.leaves()])
+    assert sizes == [0, 1, 2] or (sizes == [0, 1] and max(n for v, n in want.size.items() if v > 2) <= 900)
+
+
+def test_bins_share_a_layout(spark, sf, monkeypatch):
+    """The grid of workers and bins lays the rows out once for each number of workers and takes the fine bins once."""
+    from histboost import catalogue
+
+    calls = {"packed": 0, "fine_edges": 0}
+    for name in calls:
+        real = getattr(grow, name)
+        monkeypatch.setattr(grow, name, lambda *a, _real=real, _name=name: calls.update({_name: calls[_name] + 1}) or _real(*a))
+    assert catalogue.communication_bytes(spark, sf).count() == 27 and calls == {"packed": 3, "fine_edges": 1}
+
+
+@pytest.mark.parametrize("name", ["join_cross", "leaderboard"])
+def test_these_queries_read_their_tables_by_spark(spark, sf, name):
+    from histboost import catalogue, catalogue_relational
+
+    got = catalogue_relational.QUERIES[name](spark, sf)
+    assert any(f.endswith(("lineitem.parquet", "events.parquet")) for f in got.inputFiles())
+    import duckdb
+
+    con = duckdb.connect()
+    for t in ("lineitem", "events"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    assert sorted(map(tuple, got.collect())) == sorted(con.execute(catalogue.ORACLES[name]).fetchall())
