@@ -436,3 +436,29 @@ def test_these_queries_read_their_tables_by_spark(spark, sf, name):
     for t in ("lineitem", "events"):
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
     assert sorted(map(tuple, got.collect())) == sorted(con.execute(catalogue.ORACLES[name]).fetchall())
+
+
+def test_training_on_ranks_is_the_same_training(lines, monkeypatch):
+    df = lines.filter("split = 'train'")
+    growers = {"three": grow.HistogramGrower(3, 25, workers=3), "as laid out": grow.HistogramGrower(4, 50), "interpolated": grow.HistogramGrower(2, 10, workers=1, leaf_values="interpolated"), "exact": grow.ExactGrower(3)}
+    near = experiments.fitted(df, growers, 3, 0.3)
+    monkeypatch.setattr(experiments, "RANKS_BYTES", 0)
+    monkeypatch.setattr(experiments, "IN_TASK_BYTES", 0)
+    far = experiments.fitted(df, growers, 3, 0.3)
+    for name in growers:
+        for a, b in zip(near[name].trees, far[name].trees, strict=True):
+            assert shape(a) == shape(b) and all(a.value[v] == pytest.approx(b.value[v]) for v in b.leaves()), name
+
+
+def test_models_are_evaluated_in_one_pass(lines, monkeypatch):
+    """Whole queries across chunks, cuts, missing values: the figures of ``staged_eval``, one shuffle for all models."""
+    train, test = (lines.filter(f"split = '{s}'") for s in ("train", "test"))
+    models = experiments.fitted(train, {"a": grow.HistogramGrower(2, 10), "b": grow.HistogramGrower(3, 25)}, 4, 0.3)
+    test = datasets.inject_missing(test, 20)
+    for rows in (64, 1 << 16):
+        monkeypatch.setattr(experiments, "EVALUATED_ROWS", rows)
+        got = {(r["config"], r["iter"]): r for r in experiments.evaluated(models, test, 3, "test").collect()}
+        assert sorted(got) == [("a", 3), ("a", 4), ("b", 3), ("b", 4)]
+        for name, model in models.items():
+            for want in boost.staged_eval(model, test, 3, config=name, split="test").collect():
+                assert [got[name, want["iter"]][c] for c in ("err", "ndcg", "rmse")] == pytest.approx([want[c] for c in ("err", "ndcg", "rmse")], rel=1e-9)
