@@ -388,6 +388,22 @@ def test_stream_score_leaves_files(spark, sf):
     assert got.inputFiles() and got.exceptAll(want).count() == want.exceptAll(got).count() == 0
 
 
+def events_folder(spark, tmp_path) -> str:
+    """Events as a folder of files, with missing values, a repeated identifier and a time before 1970."""
+    rows = [(1, None, 1, "click", None, "{}"), (2, "1960-01-01", 1, "click", 60.0, "{}"), (3, "2024-01-01", 1, "click", float("nan"), "{}"), (3, "2024-01-09", 1, "click", 49.0, "{}"), (None, "2024-01-01", 1, "click", 50.0, "{}")]
+    df = spark.createDataFrame(rows, streaming.EVENTS.replace("timestamp_ntz", "string"))
+    df.withColumn("ts", F.col("ts").cast("timestamp_ntz")).repartition(3).write.parquet(f"{tmp_path}/events.parquet")
+    return str(tmp_path)
+
+
+def test_stream_score_of_a_folder_and_missing_values(spark, tmp_path):
+    """A table may be a folder of files; a missing value is not below the threshold, as in SQL."""
+    from histboost import catalogue_relational as queries
+
+    got = queries.stream_score(spark, events_folder(spark, tmp_path)).collect()
+    assert sorted(map(tuple, got), key=str) == sorted([(1, 0.3), (2, 0.3), (3, 0.3), (3, 0.1), (None, 0.3)], key=str)
+
+
 def test_feature_columns_are_streamed(train, monkeypatch):
     """No task holds a column: splits are found over batches, with prefix sums that run on; missing values included."""
     holed = datasets.inject_missing(train, 30)
