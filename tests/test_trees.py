@@ -404,6 +404,15 @@ def test_stream_score_of_a_folder_and_missing_values(spark, tmp_path):
     assert sorted(map(tuple, got), key=str) == sorted([(1, 0.3), (2, 0.3), (3, 0.3), (3, 0.1), (None, 0.3)], key=str)
 
 
+def test_stream_dedup_of_a_folder_and_old_times(spark, tmp_path):
+    """Nothing is late in a run's first batch, and only the identifiers are written."""
+    from histboost import catalogue_relational as queries
+
+    got = queries.stream_dedup(spark, events_folder(spark, tmp_path))
+    assert sorted((r[0] for r in got.collect()), key=str) == [1, 2, 3, None]
+    assert {c for f in got.inputFiles() for c in spark.read.parquet(f).columns} == {"event_id"}
+
+
 def test_feature_columns_are_streamed(train, monkeypatch):
     """No task holds a column: splits are found over batches, with prefix sums that run on; missing values included."""
     holed = datasets.inject_missing(train, 30)
